@@ -7,11 +7,9 @@ Plan, for ``n`` documents:
 2. equal sets are one class: a partially aggregated minimum finds its smallest id, which stands for it;
 3. representatives that share a band key with another one are candidates. Only these have their full
    sets made, once;
-4. in each bucket a pivot is compared with the other members, never all pairs. With Jaccard distance a metric,
-   members farther than twice the allowed distance from the pivot can't be linked to its partners, and are
-   dealt with apart; partners stay only if a member at a middling distance could be linked to them. Rounds go
-   on with more pivots until no bucket holds two components whose members are still to be compared, so no link
-   that joins components is lost and no bucket is capped;
+4. in each bucket one pivot is compared with the other members, never all pairs; what other pairs can share follows
+   from their overlaps with the pivot (see ``links``), and pairs that could be links between components are compared
+   until none is left, so no link that joins components is lost and no bucket is capped;
 5. components of the links by alternating stars, carried to all documents by class.
 
 With 5 rows and 40 bands a pair at the threshold 0.8 is missed with probability 1.3e-7.
@@ -145,52 +143,98 @@ def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return both.select("p", "x", common.alias("common"), (F.size("items") + F.size("p_items")).cast("long").alias("sum")).select("p", "x", "common", (F.col("sum") - F.col("common")).alias("total"))
 
 
-def links(docs: DataFrame, reps: DataFrame, k: int, percent: int = 80) -> DataFrame:
-    """Components (id, component) of the representatives ``reps`` (id, n_shingles, bands) that have links."""
-    spark = docs.sparkSession
+#: Buckets of so many members have their members' own shingles counted and are led by central pivots.
+LARGE = 12
+
+
+def _buckets(reps: DataFrame) -> DataFrame:
+    """(key, id, n) of the buckets with two members at least; of buckets with the same members only one."""
     coded = reps.select("id", F.explode("bands").alias("key"))
-    shared = coded.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key")
-    act = cut(coded.join(shared, "key").select("key", "id"))
-    ids = act.select("id").distinct()
-    unique = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    sets = cut(full_sets(unique.join(ids, unique["doc_id"] == ids["id"], "left_semi"), k).dropDuplicates(["id"]))
-    near = 1 - percent / 100
-    labels = spark.createDataFrame([], "id long, component long")
-    edges, seen = None, None
-    pivots = 1
+    h = F.xxhash64("id")
+    sized = coded.groupBy("key").agg(F.count("*").alias("n"), F.bit_xor(h).alias("x"), F.sum(h.bitwiseAND(F.lit((1 << 40) - 1))).alias("s")).where("n > 1")
+    keys = sized.groupBy("n", "x", "s").agg(F.min("key").alias("key")).select("key", "n")
+    return cut(coded.join(keys, "key").select("key", "id", "n"))
+
+
+def _common_part(act: DataFrame, sets: DataFrame) -> DataFrame:
+    """(id, w, a): the set's size and how many of its shingles another member of a large bucket holds too (for members
+    of large buckets; all of them for others)."""
+    ids = act.where(f"n >= {LARGE}").select("id").distinct()
+    own = sets.join(ids, "id", "left_semi").select("id", F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("c"), F.min("id").alias("id")).where("c = 1")
+    alone = own.groupBy("id").agg(F.count("*").alias("u"))
+    return sets.select("id", F.size("items").alias("w")).join(alone, "id", "left").select("id", "w", (F.col("w") - F.coalesce("u", F.lit(0))).alias("a"))
+
+
+def _open(act: DataFrame, labels: DataFrame) -> DataFrame:
+    """``act`` with components, without the buckets that lie in one component."""
+    now = act.join(labels, "id", "left").withColumn("component", F.coalesce("component", "id"))
+    spread = now.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
+    return now.join(spread, "key", "left_semi")
+
+
+def _settle(act: DataFrame, labels: DataFrame, sets: DataFrame, percent: int, apart: bool) -> DataFrame:
+    """Components after all links inside the buckets of ``act`` (key, id, w, a, c) that can join two of them.
+
+    Only pairs of different components whose bound reaches the threshold are compared. ``apart``: the two share nothing
+    but parts of the bucket's pivot, so the lesser ``c`` bounds what they share; else what both have beside it is added.
+    The first round takes neighbours by size, the next ones more and more pivots, small components first; a pivot
+    leaves its bucket, and a bucket of one component is done, so the rounds end.
+    """
+    pivots, mine, theirs = 0, ("id", "component", "w", "a", "c"), ("p", "pm", "pw", "pa", "pc")
+    shared = F.least("c", "pc") + (F.lit(0) if apart else F.greatest(F.lit(0), F.least(F.col("a") - F.col("c"), F.col("pa") - F.col("pc"))))
+    able = (F.col("component") != F.col("pm")) & (100 * shared >= percent * (F.col("w") + F.col("pw") - shared))
     while True:
-        now = act.join(labels, "id", "left").select("key", "id", F.coalesce("component", "id").alias("component"))
-        spread = now.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("n")).where("lo < hi")
-        now = now.join(spread.select("key"), "key")
-        if pivots == 1:
-            chosen = now.groupBy("key").agg(F.min("id").alias("p")).withColumn("pc", F.lit(None).cast("long"))
-        else:  # the smallest components last joined come first: those have the highest numbers
-            order = Window.partitionBy("key").orderBy(F.desc("component"), F.desc("id"))
-            chosen = now.withColumn("r", F.row_number().over(order)).where(F.col("r") <= pivots).select("key", F.col("id").alias("p"), F.col("component").alias("pc"))
-        met = now.join(chosen, "key").where("id <> p and (pc is null or component <> pc)")
-        pairs = met.select(F.least("id", "p").alias("p"), F.greatest("id", "p").alias("x")) if pivots > 1 else met.select("p", F.col("id").alias("x"))
-        pairs = pairs.distinct()
-        if seen is not None:
-            pairs = pairs.join(seen, ["p", "x"], "left_anti")
-        found = cut(_verified(pairs, sets))
-        seen = found.select("p", "x") if seen is None else seen.union(found.select("p", "x"))
-        new = found.where(f"100 * common >= {percent} * total").select(F.col("p").alias("a"), F.col("x").alias("b"))
-        edges = new if edges is None else labels.select(F.col("id").alias("a"), F.col("component").alias("b")).union(new)
-        labels = components(edges)
-        if pivots == 1:  # deal each bucket into what may still hold links
-            like = F.col("common") / F.col("total")
-            seat = now.join(chosen.drop("pc"), "key").join(found.select("p", F.col("x").alias("id"), like.alias("like")), ["p", "id"]).select("key", "id", "like")
-            limit = seat.where(f"like >= {1 - 2 * near} and like < {1 - near}").groupBy("key").agg(F.max("like").alias("middling"))
-            seat = seat.join(limit, "key", "left")
-            linked = seat.where(f"like >= {1 - near} and like <= middling + {near} + 1e-9 or like >= {1 - 2 * near} - 1e-9 and like < {1 - near}")
-            apart = seat.where(f"like < {1 - near}")
-            act = cut(linked.select("key", "id").union(apart.select(F.xxhash64("key", F.lit("apart")).alias("key"), "id")))
-        else:
-            act = cut(now.join(chosen.select("key", F.col("p").alias("id")), ["key", "id"], "left_anti").select("key", "id"))
-        pivots *= 4
-        left = act.join(labels, "id", "left").groupBy("key").agg(F.min(F.coalesce("component", "id")).alias("lo"), F.max(F.coalesce("component", "id")).alias("hi")).where("lo < hi")
-        if left.isEmpty():
+        now = cut(_open(act, labels))
+        if now.isEmpty():
             return labels
+        if not pivots:
+            order = Window.partitionBy("key").orderBy("w", "id")
+            chosen, met = None, now.select(*mine, *(F.lead(c).over(order).alias(o) for c, o in zip(mine, theirs))).where("p is not null")
+        else:
+            order = Window.partitionBy("key").orderBy(F.desc("component"), F.desc("id"))
+            chosen = now.withColumn("r", F.row_number().over(order)).where(F.col("r") <= pivots).select("key", *(F.col(c).alias(o) for c, o in zip(mine, theirs)))
+            met = now.join(chosen, "key")
+        pairs = met.where(able).select(F.least("id", "p").alias("p"), F.greatest("id", "p").alias("x")).distinct()
+        found = cut(_verified(pairs, sets).where(f"100 * common >= {percent} * total"))
+        if not found.isEmpty():
+            labels = components(labels.select(F.col("id").alias("a"), F.col("component").alias("b")).union(found.select(F.col("p").alias("a"), F.col("x").alias("b"))))
+        act = now.drop("component") if chosen is None else now.join(chosen.select("key", F.col("p").alias("id")), ["key", "id"], "left_anti").drop("component")
+        pivots = 16 * pivots or 16
+
+
+def links(docs: DataFrame, reps: DataFrame, k: int, percent: int = 80) -> DataFrame:
+    """Components (id, component) of the representatives ``reps`` (id, bands) that have links.
+
+    Each bucket's pivot, the member with the fewest shingles of its own, is compared with all its members. What two
+    other members share lies in the pivot or beside it. If nothing beside it is shared, the lesser of their overlaps
+    with the pivot bounds their likeness, which leaves few pairs; if something is, they meet again in the bucket of
+    that shingle. Both kinds are settled, so every link that joins components is found without all pairs.
+    """
+    least = percent / 100
+    act = _buckets(reps)
+    ids = act.select("id").distinct()
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    sets = cut(full_sets(texts.join(ids, texts["doc_id"] == ids["id"], "left_semi"), k).groupBy("id").agg(F.min("items").alias("items")))
+    # what a member of a large bucket shares with members of small ones isn't counted, so it binds only in large ones
+    act = act.join(_common_part(act, sets), "id").withColumn("a", F.when(F.col("n") >= LARGE, F.col("a")).otherwise(F.col("w")))
+    narrow = act.groupBy("key").agg(F.min("w").alias("narrow"))
+    act = cut(act.join(narrow, "key").where(F.col("a") >= (least - 1e-9) * (F.col("w") + F.col("narrow") - F.col("a"))).drop("narrow", "n"))
+    chosen = act.groupBy("key").agg(F.min(F.struct((F.col("w") - F.col("a")).alias("u"), "id")).alias("c")).select("key", F.col("c.id").alias("p"))
+    led = act.join(chosen, "key").where("id <> p").groupBy("p", "id").agg(F.first("w").alias("w"), F.max("a").alias("a"))
+    found = cut(_verified(led.select("p", F.col("id").alias("x")), sets))
+    linked = found.where(f"100 * common >= {percent} * total")
+    labels = components(linked.select(F.col("p").alias("a"), F.col("x").alias("b")))
+    led = led.join(found.select("p", F.col("x").alias("id"), F.col("common").alias("c")), ["p", "id"]).withColumnRenamed("p", "key")
+    led = cut(_open(led, labels).drop("component"))
+    labels = _settle(led, labels, sets, percent, apart=True)
+    # members of groups that are still open, by each shingle that they have beside the pivot
+    rest = _open(led, labels).drop("component")
+    beside = rest.join(sets, "id").join(sets.select(F.col("id").alias("key"), F.col("items").alias("p_items")), "key")
+    beside = beside.select("id", "w", "a", "c", "key", F.explode(F.array_except("items", "p_items")).alias("item")).select(F.xxhash64("key", "item").alias("key"), "id", "w", "a", "c")
+    h = F.xxhash64("id")
+    sized = beside.groupBy("key").agg(F.count("*").alias("n"), F.bit_xor(h).alias("x"), F.sum(h.bitwiseAND(F.lit((1 << 40) - 1))).alias("s")).where("n > 1")
+    keys = sized.groupBy("n", "x", "s").agg(F.min("key").alias("key")).select("key")
+    return _settle(cut(beside.join(keys, "key")), labels, sets, percent, apart=False)
 
 
 def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, rows: int = ROWS, bands: int = BANDS) -> DataFrame:
