@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sgmatch.llm.common import cut
+from sgmatch.llm.common import cut, release
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
@@ -44,6 +44,8 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
         after = cut(_small_star(_large_star(now).distinct()).distinct())
         new = _mark(after)
         now, (same, mark) = after, (new == mark, new)
+        del after
+        release(edges.sparkSession)
         if same:
             break
     else:

@@ -194,9 +194,9 @@ def _settle(act: DataFrame, labels: DataFrame, sets: DataFrame, percent: int, ap
             order = Window.partitionBy("key").orderBy(F.desc("component"), F.desc("id"))
             chosen = now.withColumn("r", F.row_number().over(order)).where(F.col("r") <= pivots).select("key", *(F.col(c).alias(o) for c, o in zip(mine, theirs)))
             met = now.join(chosen, "key")
-        pairs = met.where(able).select(F.least("id", "p").alias("p"), F.greatest("id", "p").alias("x")).distinct()
-        found = cut(_verified(pairs, sets).where(f"100 * common >= {percent} * total"))
-        if not found.isEmpty():
+        pairs = cut(met.where(able).select(F.least("id", "p").alias("p"), F.greatest("id", "p").alias("x")).distinct())
+        if not pairs.isEmpty():
+            found = _verified(pairs, sets).where(f"100 * common >= {percent} * total")
             labels = components(labels.select(F.col("id").alias("a"), F.col("component").alias("b")).union(found.select(F.col("p").alias("a"), F.col("x").alias("b"))))
         act = now.drop("component") if chosen is None else now.join(chosen.select("key", F.col("p").alias("id")), ["key", "id"], "left_anti").drop("component")
         pivots = 16 * pivots or 16
@@ -225,7 +225,7 @@ def links(docs: DataFrame, reps: DataFrame, k: int, percent: int = 80) -> DataFr
     linked = found.where(f"100 * common >= {percent} * total")
     labels = components(linked.select(F.col("p").alias("a"), F.col("x").alias("b")))
     led = led.join(found.select("p", F.col("x").alias("id"), F.col("common").alias("c")), ["p", "id"]).withColumnRenamed("p", "key")
-    led = cut(_open(led, labels).drop("component"))
+    led = cut(led)
     labels = _settle(led, labels, sets, percent, apart=True)
     # members of groups that are still open, by each shingle that they have beside the pivot
     rest = _open(led, labels).drop("component")
