@@ -138,13 +138,13 @@ def _top(w, n, col="r"):
 
 
 on("win_top_degree_per_label", lambda g: _top(Window.partitionBy("vlabel").orderBy(F.desc("degree"), "vid"), 5)(_deg(g)), DEG + " SELECT vid, vlabel, degree FROM (SELECT *, row_number() OVER (PARTITION BY vlabel ORDER BY degree DESC, vid) r FROM dl) WHERE r <= 5")
-_w = Window.partitionBy("vlabel").orderBy("degree")
-on("win_rank_family", lambda g: _deg(g).select("vid", F.rank().over(_w).alias("rk"), F.dense_rank().over(_w).alias("dr"), F.round(F.percent_rank().over(_w), 6).alias("pr")), DEG + " SELECT vid, CAST(rank() OVER w AS INT) rk, CAST(dense_rank() OVER w AS INT) dr, round(percent_rank() OVER w, 6) pr FROM dl WINDOW w AS (PARTITION BY vlabel ORDER BY degree)")
+_w = lambda: Window.partitionBy("vlabel").orderBy("degree")
+on("win_rank_family", lambda g: _deg(g).select("vid", F.rank().over(_w()).alias("rk"), F.dense_rank().over(_w()).alias("dr"), F.round(F.percent_rank().over(_w()), 6).alias("pr")), DEG + " SELECT vid, CAST(rank() OVER w AS INT) rk, CAST(dense_rank() OVER w AS INT) dr, round(percent_rank() OVER w, 6) pr FROM dl WINDOW w AS (PARTITION BY vlabel ORDER BY degree)")
 tab("win_lead_users", "events", lambda t: t.select("event_id", F.lead("event_type").over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("next_type")), "SELECT event_id, lead(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id) next_type FROM events")
 tab("win_running_edges", "orders", lambda t: t.select("o_orderkey", F.count("*").over(Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey").rowsBetween(Window.unboundedPreceding, 0)).alias("n")), "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING) n FROM orders")
 tab("win_range_events", "events", lambda t: t.select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-3_600_000_000, 0)).alias("n")), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) n FROM events")
-_o = Window.partitionBy("l_orderkey").orderBy("l_partkey").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-tab("win_first_last", "lineitem", lambda t: t.select("l_orderkey", F.first("l_partkey").over(_o).alias("first_part"), F.last("l_partkey").over(_o).alias("last_part")).distinct(), "SELECT l_orderkey, min(l_partkey) first_part, max(l_partkey) last_part FROM lineitem GROUP BY 1")
+_o = lambda: Window.partitionBy("l_orderkey").orderBy("l_partkey").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+tab("win_first_last", "lineitem", lambda t: t.select("l_orderkey", F.first("l_partkey").over(_o()).alias("first_part"), F.last("l_partkey").over(_o()).alias("last_part")).distinct(), "SELECT l_orderkey, min(l_partkey) first_part, max(l_partkey) last_part FROM lineitem GROUP BY 1")
 
 # ---- top-k, limits, sets
 on("topk_overlap_pairs", lambda g: ix.build_index(g).orderBy(F.desc("oc_triangle"), "a", "b").limit(20).select("a", "b", "oc_triangle"), sql.index(2, 2) + " SELECT a, b, oc_triangle FROM idx ORDER BY oc_triangle DESC, a, b LIMIT 20")
