@@ -117,7 +117,7 @@ def agg_grouping_sets(s, d):
     return s.sql("SELECT l_returnflag, l_linestatus, count(*) n FROM _lines GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())")
 
 
-tab("agg_pivot", "orders", lambda t: t.groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count("*")).na.fill(0), "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') F, count(*) FILTER (WHERE o_orderstatus = 'O') O, count(*) FILTER (WHERE o_orderstatus = 'P') P FROM orders GROUP BY 1")
+tab("agg_pivot", "orders", lambda t: t.groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count(F.lit(1))).na.fill(0), "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') F, count(*) FILTER (WHERE o_orderstatus = 'O') O, count(*) FILTER (WHERE o_orderstatus = 'P') P FROM orders GROUP BY 1")
 on("agg_filter_clause", lambda g: ix.build_index(g).groupBy(F.col("dist").cast("int").alias("dist")).agg(*(F.count_if(F.col(f"oc_{s}") > 0).alias(s) for s in ("triangle", "cycle4", "star3"))), sql.index(2, 2) + " SELECT dist, count(*) FILTER (WHERE oc_triangle > 0) triangle, count(*) FILTER (WHERE oc_cycle4 > 0) cycle4, count(*) FILTER (WHERE oc_star3 > 0) star3 FROM idx GROUP BY 1")
 on("agg_bit_or_mask", lambda g: g.links().join(g.vertices.toDF("b", "l"), "b").groupBy("a").agg(F.bit_or(F.when(F.col("l") == "ECONOMY", 1).when(F.col("l") == "LARGE", 2).otherwise(4).cast("long")).alias("mask")), " SELECT a, CAST(bit_or(CASE vlabel WHEN 'ECONOMY' THEN 1 WHEN 'LARGE' THEN 2 ELSE 4 END) AS BIGINT) mask FROM x JOIN v ON vid = b GROUP BY 1")
 on("agg_minmax_by", lambda g: ix.both_ways(ix.build_index(g)).groupBy("a").agg(F.max(F.struct("oc_triangle", (-F.col("b")).alias("nb"))).alias("m")).select("a", (-F.col("m.nb")).alias("partner"), "m.oc_triangle"), sql.index(2, 2) + sql.both() + " SELECT a, b partner, oc_triangle FROM (SELECT *, row_number() OVER (PARTITION BY a ORDER BY oc_triangle DESC, b) r FROM ib) WHERE r = 1")
@@ -165,7 +165,7 @@ on("set_multiset", lambda g: _labelled(g).select("la").intersectAll(_labelled(g)
 tab("fn_string_labels", "part", lambda t: t.select("p_partkey", F.upper("p_name").alias("u"), F.substring("p_brand", 1, 3).alias("b"), F.levenshtein("p_name", F.lit("widget")).alias("lev"), F.size(F.split("p_name", " ")).alias("words")), "SELECT p_partkey, upper(p_name) u, substring(p_brand, 1, 3) b, CAST(levenshtein(p_name, 'widget') AS INT) lev, CAST(len(string_split(p_name, ' ')) AS INT) words FROM part")
 tab("fn_page_links", "pages", lambda t: t.select("page_id", F.regexp_extract("url", "^[a-z]+://([^/]*)", 1).alias("host"), F.size(F.regexp_extract_all("html", F.lit('href="([^"]*)"'))).alias("n")), "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/]*)', 1) host, CAST(len(regexp_extract_all(html, 'href=\"([^\"]*)\"')) AS INT) n FROM pages")
 tab("fn_doc_lines", "documents", lambda t: t.select("doc_id", F.explode(F.split("text", "\n")).alias("l")).where(F.length(F.trim("l")) >= 20).groupBy("doc_id").agg(F.countDistinct(F.trim("l")).alias("n")), "SELECT doc_id, count(DISTINCT trim(l, ' ')) n FROM (SELECT doc_id, unnest(string_split(text, chr(10))) l FROM documents) WHERE length(trim(l, ' ')) >= 20 GROUP BY 1")
-tab("fn_date_edges", "orders", lambda t: t.groupBy(F.year("o_orderdate").alias("y"), F.quarter("o_orderdate").alias("q")).agg(count(), F.max(F.datediff("o_orderdate", F.lit("1992-01-01"))).alias("days")), "SELECT CAST(year(o_orderdate) AS INT) y, CAST(quarter(o_orderdate) AS INT) q, count(*) n, CAST(max(datediff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE))) AS INT) days FROM orders GROUP BY 1, 2")
+tab("fn_date_edges", "orders", lambda t: t.groupBy(F.year("o_orderdate").alias("y"), F.quarter("o_orderdate").alias("q")).agg(count(), F.max(F.datediff("o_orderdate", F.lit("1992-01-01"))).alias("n_days")), "SELECT CAST(year(o_orderdate) AS INT) y, CAST(quarter(o_orderdate) AS INT) q, count(*) n, CAST(max(datediff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE))) AS INT) n_days FROM orders GROUP BY 1, 2")
 tab("fn_decimal_orders", "orders", lambda t: t.groupBy("o_custkey").agg(F.sum(F.col("o_totalprice").cast("decimal(18,2)")).cast("string").alias("total")), "SELECT o_custkey, CAST(sum(CAST(o_totalprice AS DECIMAL(18,2))) AS VARCHAR) total FROM orders GROUP BY 1")
 on("fn_math_binomial", lambda g: degrees(g).select("vid", *(sh._c("degree", r).alias(f"c{r}") for r in (2, 3, 4))), " SELECT vid, CAST(degree * (degree - 1) // 2 AS BIGINT) c2, CAST(degree * (degree - 1) * (degree - 2) // 6 AS BIGINT) c3, CAST(degree * (degree - 1) * (degree - 2) * (degree - 3) // 24 AS BIGINT) c4 FROM deg")
 on("fn_array_overlap", lambda g: g.edges.join(g.adjacency().toDF("src", "na"), "src").join(g.adjacency().toDF("dst", "nb"), "dst").select("src", "dst", F.size(F.array_intersect("na", "nb")).alias("n")), " SELECT src, dst, (SELECT CAST(count(*) AS INT) FROM x p JOIN x q ON p.b = q.b WHERE p.a = src AND q.a = dst) n FROM e")

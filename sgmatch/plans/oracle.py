@@ -19,7 +19,7 @@ def pairs(r: int) -> str:
     out = ", h1 AS (SELECT a, b FROM x)"
     for d in range(2, r + 1):
         out += f", h{d} AS (SELECT DISTINCT p.a, q.b FROM h{d - 1} p JOIN x q ON p.b = q.a WHERE p.a <> q.b)"
-    return out + ", pr AS (SELECT a, b, min(d) dist FROM (" + " UNION ALL ".join(f"SELECT a, b, {d} d FROM h{d}" for d in range(1, r + 1)) + ") GROUP BY 1, 2)"
+    return out + ", pr AS MATERIALIZED (SELECT a, b, min(d) dist FROM (" + " UNION ALL ".join(f"SELECT a, b, {d} d FROM h{d}" for d in range(1, r + 1)) + ") GROUP BY 1, 2)"
 
 
 def balls(k: int) -> str:
@@ -29,11 +29,11 @@ def balls(k: int) -> str:
 def regions(reach: int, union: bool = False) -> str:
     p = f"(SELECT a, b, dist FROM pr WHERE a < b AND dist <= {reach})"
     if union:
-        return f", reg AS (SELECT DISTINCT p.a, p.b, q.m x FROM {p} p JOIN ball q ON q.v = p.a OR q.v = p.b)"
-    return f", reg AS (SELECT p.a, p.b, q.m x FROM {p} p JOIN ball q ON q.v = p.a JOIN ball r ON r.v = p.b AND r.m = q.m)"
+        return f", reg AS MATERIALIZED (SELECT DISTINCT p.a, p.b, q.m x FROM {p} p JOIN ball q ON q.v = p.a OR q.v = p.b)"
+    return f", reg AS MATERIALIZED (SELECT p.a, p.b, q.m x FROM {p} p JOIN ball q ON q.v = p.a JOIN ball r ON r.v = p.b AND r.m = q.m)"
 
 
-ARCS = ", ra AS (SELECT r.a, r.b, r.x, s.x y FROM reg r JOIN x ON x.a = r.x JOIN reg s ON s.a = r.a AND s.b = r.b AND s.x = x.b)"
+ARCS = ", ra AS MATERIALIZED (SELECT r.a, r.b, r.x, s.x y FROM reg r JOIN x ON x.a = r.x JOIN reg s ON s.a = r.a AND s.b = r.b AND s.x = x.b)"
 
 #: Occurrences of a shape in a relation of arcs {t}(keys, x, y), by enumeration; {k}: equality of the keys, {g}: the keys.
 ENUMERATED = {
@@ -52,10 +52,10 @@ def index(k: int = 2, reach: int = 2, shapes=DEFAULT_SHAPES, union: bool = False
     """idx(a, b, dist, label_a, label_b, oc_...)."""
     out = pairs(max(k, reach)) + balls(k) + regions(reach, union) + ARCS
     for s in shapes:
-        out += f", n_{s} AS ({counted(s, 'ra', ('a', 'b'))})"
+        out += f", n_{s} AS MATERIALIZED ({counted(s, 'ra', ('a', 'b'))})"
     cols = ", ".join(f"CAST(coalesce(n_{s}.n, 0) AS BIGINT) oc_{s}" for s in shapes)
     join = " ".join(f"LEFT JOIN n_{s} ON n_{s}.a = pr.a AND n_{s}.b = pr.b" for s in shapes)
-    return out + f", idx AS (SELECT pr.a, pr.b, CAST(pr.dist AS INT) dist, va.vlabel label_a, vb.vlabel label_b, {cols} FROM pr JOIN v va ON va.vid = pr.a JOIN v vb ON vb.vid = pr.b {join} WHERE pr.a < pr.b AND pr.dist <= {reach})"
+    return out + f", idx AS MATERIALIZED (SELECT pr.a, pr.b, CAST(pr.dist AS INT) dist, va.vlabel label_a, vb.vlabel label_b, {cols} FROM pr JOIN v va ON va.vid = pr.a JOIN v vb ON vb.vid = pr.b {join} WHERE pr.a < pr.b AND pr.dist <= {reach})"
 
 
 def both(shapes=DEFAULT_SHAPES) -> str:
