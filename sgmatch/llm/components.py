@@ -22,9 +22,10 @@ def _small_star(edges: DataFrame) -> DataFrame:
     return moved.union(least.select("u", "m"))
 
 
-def _mark(edges: DataFrame) -> tuple:
-    row = edges.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("s")).first()
-    return row["n"], row["s"]
+def _settled(edges: DataFrame) -> bool:
+    """Whether the edges are stars: every upper end has one root, and no root is an upper end."""
+    ends = edges.select(F.col("u").alias("id"), F.lit(1).alias("up"), F.lit(0).alias("root")).union(edges.select("v", F.lit(0), F.lit(1)))
+    return ends.groupBy("id").agg(F.sum("up").alias("up"), F.max("root").alias("root")).where("up > 1 or up = 1 and root = 1").isEmpty()
 
 
 def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
@@ -32,21 +33,15 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
 
     Each step is one partially aggregated minimum and one join, whose hot keys adaptive execution can
     split; lineage is cut each round. The number of rounds is logarithmic in practice; the loop ends
-    when a round changes nothing. Nothing but a count and a checksum reaches the driver. Null ends and
+    when the edges are stars. No edges reach the driver. Null ends and
     loops are dropped; an empty table gives an empty result.
     """
     now = edges.where(f"{a} is not null and {b} is not null and {a} <> {b}").select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct()
     now = cut(now)
-    mark = _mark(now)
     for _ in range(max_rounds):
-        if not mark[0]:
-            break
-        after = cut(_small_star(_large_star(now).distinct()).distinct())
-        new = _mark(after)
-        now, (same, mark) = after, (new == mark, new)
-        del after
-        if same:
+        if _settled(now):
             break
+        now = cut(_small_star(_large_star(now).distinct()).distinct())
     else:
         raise RuntimeError("connected components did not settle")
     release(edges.sparkSession)

@@ -1,0 +1,229 @@
+"""The training-data operators against brute force on small fixtures, and their special cases."""
+
+import hashlib
+import random
+import re
+from collections import defaultdict
+
+import numpy as np
+import pytest
+
+from sgmatch.llm import chat, decontam, fingerprint as fp, mixing, neardup, quality, secret_scan, sharding, toxicity, urls
+from sgmatch.llm.components import components
+
+DOC = "doc_id long, text string, lang string, source string, n_chars long, p string, size string, key string"
+
+
+def docs(spark, rows):
+    return spark.createDataFrame([(i, t, "en", s, len(t or ""), "p", "size", "key") for i, t, s in rows], DOC)
+
+
+def words(rng, n):
+    return " ".join(rng.choice("alpha beta gamma delta eps zeta eta theta iota kappa".split()) + str(rng.randrange(40)) for _ in range(n))
+
+
+@pytest.fixture(scope="module")
+def corpus(spark):
+    rng = random.Random(5)
+    rows = [(i, words(rng, rng.randrange(3, 60)), f"s{i % 3}") for i in range(60)]
+    base = words(rng, 80).split()
+    for i in range(60, 100):  # a family of near copies, more and more changed
+        own = list(base)
+        for _ in range((i - 60) // 4):
+            own[rng.randrange(80)] = f"x{rng.randrange(9)}"
+        rows.append((i, " ".join(own[: 80 - i % 7]), "s0"))
+    rows += [(100, None, None), (101, "", "s1"), (102, " \n ", "s1"), (103, rows[0][1], "s2"), (104, rows[0][1].upper(), "s2"), (None, rows[1][1], "s2"), (5, rows[5][1], "s0"), (105, "long " * 40_000, "s1")]
+    return rows
+
+
+def test_chat_round_trip(spark):
+    rows = [(1, 1, "assistant", "b <|im_end|> <\\|x <|"), (1, 0, "user", None), (None, 0, "user", "n"), (2, 0, "user", "t"), (2, 0, "user", "t"), (2, 1, None, "é" * 5000)]
+    c = spark.createDataFrame([(*r, 1) for r in rows], "conv_id long, turn long, role string, text string, chars int")
+    got = {r["conv_id"]: r for r in chat.read_back(chat.format_turns(chat.with_probe(c))).collect()}
+    assert got[1]["turns_sha256"] == hashlib.sha256("user\n\nassistant\nb <|im_end|> <\\|x <|\n".encode()).hexdigest()
+    assert got[1]["loss_chars"] == len("b <|im_end|> <\\|x <|") and got[2]["n_turns"] == 3 and got[None]["n_turns"] == 1
+    assert got[-1]["loss_sha256"] == hashlib.sha256(b"<|im_end|><|im_start|>assistant ok").hexdigest()
+    assert all(chat.unescape(chat.escape(t)) == t for t in ("<|", "<\\|", "<\\\\|<|", "<", "|", "<||>"))
+    assert chat.read_back(chat.format_turns(c.limit(0))).count() == 0
+
+
+def test_secrets():
+    text = 'password = "hunter2hunter2" Token:aZ9+/k3LmQ8xT2vB7 AKIAABCDEFGHIJKL token: secret: longvalue1 ' + "ab" * 20
+    got = [(k, text[a:b]) for a, b, k, _ in secret_scan.scan(text)]
+    assert ("access", "AKIAABCDEFGHIJKL") in got and ("hex", "ab" * 20) in got and ("guess", "aZ9+/k3LmQ8xT2vB7") in got
+    assert sum(k == "assign" for k, _ in got) == 2  # the third match has a short value, and takes the fourth's name
+    assert secret_scan.guess_cost("password123") < secret_scan.guess_cost("qzvkwxjpytr") < 17
+    assert secret_scan.guess_cost("20240131") < 6 > secret_scan.guess_cost("qwertyuiop") and secret_scan.guess_cost("") == 0
+    assert secret_scan.scan("ſecret=abcdefgh1 é") == []
+
+
+def test_fingerprints(spark, corpus):
+    a, b = fp.of_text("one\ntwo\nthree"), fp.of_text("three\none\ntwo")
+    assert fp.hexed(a) == fp.hexed(b) != fp.hexed(fp.of_text("one\ntwo"))
+    assert fp.hexed(fp.combine(a, fp.of_text("three"), -1)) == fp.hexed(fp.of_text("two\none")) and fp.hexed(fp.unhexed(fp.hexed(a))) == fp.hexed(a)
+    rows = [r for r in corpus if r[0] != 5]
+    got = {r["doc_id"]: r for r in fp.fingerprint_edits(docs(spark, rows)).collect()}
+    order = sorted((r[0], r[1] or "") for r in rows if r[0] is not None)
+    for i, (doc, text) in enumerate(order):
+        new = fp.edited(text, order[(i + 1) % len(order)][1])
+        assert got[doc]["edited_sha256"] == hashlib.sha256(new.encode()).hexdigest() and got[doc]["n_chars"] == len(text)
+    assert len(got) == len(rows) and got[0]["fingerprint"] == got[103]["fingerprint"]
+    assert fp.fingerprint_edits(docs(spark, [])).count() == 0
+
+
+def test_near_duplicates_equal_brute_force(spark, corpus):
+    rows = [r for r in corpus if r[0] is not None]
+    sets = {}
+    for i, t, _ in rows:
+        w = (t or "").encode().lower().split()
+        k = min(4, len(w))
+        sets[i] = {tuple(w[j : j + k]) for j in range(len(w) - k + 1)} if w else set()
+    root = {i: i for i in sets}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for a in sets:
+        for b in sets:
+            if a < b and sets[a] and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+                x, y = find(a), find(b)
+                root[max(x, y)] = min(x, y)
+    got = neardup.near_duplicates(docs(spark, corpus), k=4).collect()
+    assert len(got) == len(corpus)
+    for r in got:
+        if r["doc_id"] is None:
+            assert r["kept"] and r["component_id"] is None
+        else:
+            assert (r["component_id"], r["n_shingles"], r["kept"]) == (find(r["doc_id"]), len(sets[r["doc_id"]]), find(r["doc_id"]) == r["doc_id"])
+    assert neardup.near_duplicates(docs(spark, [])).count() == 0
+
+
+def test_components(spark):
+    rng = random.Random(1)
+    edges = [(rng.randrange(200), rng.randrange(200)) for _ in range(150)] + [(i, i + 1) for i in range(300, 340)]
+    near = defaultdict(set)
+    for a, b in edges:
+        near[a].add(b), near[b].add(a)
+    for r in components(spark.createDataFrame(edges + [(None, 1)], "a long, b long")).collect():
+        seen, todo = set(), [r["id"]]
+        while todo:
+            x = todo.pop()
+            if x not in seen:
+                seen.add(x)
+                todo += near[x]
+        assert r["component"] == min(seen)
+
+
+def test_tiling_catches_reordered_passages(spark):
+    item = " ".join(f"w{i}" for i in range(40))
+    moved = " ".join(f"w{i}" for i in [*range(20, 40), *range(20)]).upper() + "!"
+    rows = [(1, f"a b c {item} d e", "s"), (2, f"x {moved} y", "s"), (3, "w1 w2 w3 w4 and no more w9", "s"), (4, None, "s"), (5, "", "s"), (None, item, "s")]
+    bench = spark.createDataFrame([(7, item), (8, None), (9, "two words")], "item_id long, text string")
+    got = {r["doc_id"]: r for r in decontam.contaminated(docs(spark, rows), bench).collect()}
+    assert set(got) == {1, 2, None} and got[2]["n_tiles"] == 2 and got[1]["coverage"] == 1.0
+    assert decontam.contaminated(docs(spark, rows), bench.limit(0)).count() == 0
+    split = {r["doc_id"] for r in decontam.contaminated(docs(spark, rows), bench, block_words=1).collect()}
+    assert split == set(got)
+
+
+def test_tiles_against_brute_force():
+    rng = random.Random(3)
+    for _ in range(40):
+        p, t = (np.array([rng.randrange(4) for _ in range(rng.randrange(1, 30))]) for _ in range(2))
+        found = decontam.tiles(p, t, 3)
+        assert all((p[a : a + n] == t[b : b + n]).all() for a, b, n in found)
+        assert sum(n for _, _, n in found) == len({i for a, _, n in found for i in range(a, a + n)}) == len({i for _, b, n in found for i in range(b, b + n)})
+        longest = max((n for a in range(len(p)) for b in range(len(t)) for n in range(3, 31) if a + n <= len(p) and b + n <= len(t) and (p[a : a + n] == t[b : b + n]).all()), default=0)
+        assert (found[0][2] if found else 0) == longest
+
+
+def test_segments_against_brute_force():
+    rng = random.Random(2)
+    for _ in range(200):
+        s = np.array([rng.choice([-3, -1, -0.5, 1, 2, 4]) for _ in range(rng.randrange(1, 14))], float)
+        best = max((s[a:b].sum() for a in range(len(s)) for b in range(a + 1, len(s) + 1)), default=0)
+        found = toxicity.segments(s)
+        assert max((v for _, _, v in found), default=0) == pytest.approx(max(best, 0))
+        assert all(a[1] <= b[0] for a, b in zip(found, found[1:])) and all(v == pytest.approx(s[a:b].sum()) for a, b, v in found)
+
+
+@pytest.mark.parametrize("op, column, held", [("op8_toxicity", "toxic", 0.95), ("op2_quality", "quality", 0.97)])
+def test_held_out_accuracy(spark, op, column, held):
+    from sgmatch.llm.entries import QUERIES
+
+    sf = "/root/testdata/sf0.1"
+    labels = {r["doc_id"]: r[column] for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}
+    rows = [r for r in QUERIES[op](spark, sf).collect() if r["held_out"] and r["doc_id"] in labels]
+    assert sum(r["predicted"] == labels[r["doc_id"]] for r in rows) / len(rows) >= held
+    assert all(0 <= r["score"] <= 1 for r in rows)
+
+
+def test_models_without_labels(spark, corpus):
+    d = docs(spark, corpus)
+    none = d.selectExpr("text", "1 label").limit(0)
+    assert toxicity.score(d, toxicity.fit(none)).count() == len(corpus)
+    assert quality.fit(quality.features(d).selectExpr("x", "1 label")).share == 1.0
+
+
+def test_mix(spark, corpus):
+    got = mixing.mix(docs(spark, corpus)).collect()
+    assert len(got) == len(corpus) and all(r["taken"] <= 3 * r["size"] for r in got)
+    size = {r[0]: len(re.findall(r"[^\x20\x09-\x0D]+", r[1] or "")) for r in corpus}
+    assert all(r["size"] == size[r["doc_id"]] for r in got)
+    by = defaultdict(list)
+    for r in got:
+        by[r["source"]].append(r)
+    for rows in by.values():
+        assert abs(sum(r["taken"] for r in rows) - rows[0]["target"]) <= max(r["size"] for r in rows) / 2 + 1
+    assert sum(r[0]["target"] for r in by.values()) == pytest.approx(sum(size[r[0]] for r in corpus))
+    assert mixing.shares([10, 1, 1], [1, 1, 1], 12) == pytest.approx([6, 3, 3])
+    assert mixing.mix(docs(spark, [])).count() == 0
+
+
+def test_balance_meets_moments(spark):
+    g = spark.createDataFrame([("a" if i % 2 else "b", 10.0 + i % 7, float(i % 5)) for i in range(200)], "source string, size double, z double")
+    total = {r["source"]: r["t"] for r in g.groupBy("source").agg({"size": "sum"}).toDF("source", "t").collect()}
+    targets = {"a": 1.5 * total["a"], "b": 0.5 * total["b"]}
+    lam, mu = mixing.balance(g, targets, {"z": 2.5})
+    w = [(r["size"] * np.exp(lam[r["source"]] + mu[0] * r["z"]), r["source"], r["z"]) for r in g.collect()]
+    assert sum(x for x, s, _ in w if s == "a") == pytest.approx(targets["a"], rel=1e-6)
+    assert sum(x * z for x, _, z in w) / sum(x for x, _, _ in w) == pytest.approx(2.5, rel=1e-6)
+
+
+def test_shards(spark, corpus):
+    rows = [r for r in corpus if r[0] != 105] + [(1000 + i, "hot copy", "s0") for i in range(300)]
+    out = sharding.stage(spark, docs(spark, rows), "").collect()
+    assert len(out) == len(rows)
+    slots = defaultdict(list)
+    for r in out:
+        slots[r["shard"]].append(r["slot"])
+    assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+    assert sharding.stage(spark, docs(spark, []), "").count() == 0
+
+
+def test_urls(spark):
+    page = lambda tag: f"<html><head>{tag}</head></html>"
+    rows = [
+        (1, "http://A.Example.com/en/7?x=1", None), (2, "https://q.example.com/en/8", ""), (3, "http://x.org/a", page('<link rel="canonical" href="http://y.org/es/1">')),
+        (4, "http://z.org/b", page('<meta http-equiv="refresh" content="0; url=http://x.org/a">')), (5, None, None), (6, "no scheme", None), (7, "http://x.net/de/1", None),
+        (8, "http://k.org/c", page('<link rel=canonical href=http://x.net/de/1>')), (9, "https://www.x.org/a/?utm_source=f#t", None), (9, "https://www.x.org/a/?utm_source=f#t", None),
+        (10, "http://m.org/d", page('<link rel="canonical" href="http://y.org/es/1"><link rel="canonical" href="http://x.net/de/9">')),
+    ]
+    got = {r["page_id"]: (r["host"], r["path"], r["rule"], r["verdict"]) for r in urls.judge(spark.createDataFrame([(*r, "h") for r in rows], "page_id long, url string, html string, host string")).collect()}
+    assert got[1] == ("a.example.com", "/en/7", "example.com/en/7", "allow") and got[2][2:] == ("com/en/", "block")
+    assert got[5] == ("", "", None, "allow") == got[6] and got[7][3] == "allow" and got[8][3] == "allow"
+    assert got[10][3] == "allow"  # its component holds an allowed and a blocked page
+
+
+def test_pipeline_stages(spark):
+    import corpus_pipeline
+
+    sf = "/root/testdata/sf0.001"
+    before = spark.read.parquet(f"{sf}/documents.parquet")
+    out = corpus_pipeline.run(spark, sf)
+    assert set(before.columns) < set(out.columns) and 0 < out.select("doc_id").distinct().count() < before.count()
+    left = out.select("doc_id", "text").distinct()
+    assert decontam.contaminated(left, spark.read.parquet(f"{sf}/benchmark.parquet")).count() == 0
+    assert neardup.near_duplicates(left.dropDuplicates(["doc_id"])).where("not kept").count() == 0
