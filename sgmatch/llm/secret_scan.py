@@ -7,8 +7,7 @@ brute-force runs such that the product of the parts' guess counts is least; valu
 
 Spans count code points, with exclusive ends. Defined results: a null text counts as empty, an empty
 table gives an empty result, repeated rows are scanned each, extra columns are ignored. Texts are
-scanned whole; a value longer than ``MAX_DP`` characters has its first ``MAX_DP`` priced, a lower bound
-of its cost that is far above the threshold already unless it is one long repeat.
+scanned whole and values priced whole.
 """
 
 from __future__ import annotations
@@ -35,7 +34,7 @@ HINT = re.compile(r"(?ai:passw|secret|token|api_?key|pwd|pass|credential|auth|be
 STEMS = "password admin welcome letmein login master hello dragon monkey shadow sunshine princess football baseball superman batman trustno iloveyou secret summer winter spring autumn test user guest root pass love money freedom ninja flower cheese computer internet server database changeme default access qwerty example sample demo token key".split()
 WALKS = ("qwertyuiop", "asdfghjkl", "zxcvbnm", "1234567890", "qazwsxedcrfvtgbyhnujmikolp", "1qaz2wsx3edc4rfv5tgb6yhn7ujm8ik9ol0p")
 LEET = str.maketrans("430157$@", "aeoistsa")
-MAX_DP = 256
+PIECE = 256
 MIN_LOG10 = 12.0
 
 
@@ -70,13 +69,15 @@ def _walks(low: str) -> Iterator[tuple[int, int, float]]:
                 i += 1
 
 
-@lru_cache(maxsize=65536)
 def guess_cost(value: str) -> float:
-    """log10 of the guesses of the cheapest segmentation. Empty: 0."""
-    value = value[:MAX_DP]
+    """log10 of the guesses of the cheapest segmentation. Empty: 0. Values beyond ``PIECE`` characters are priced piece by
+    piece, all of them, with a cut at each piece's end: that bounds the work on a long repeat."""
+    return sum(_piece_cost(value[i : i + PIECE]) for i in range(0, len(value), PIECE))
+
+
+@lru_cache(maxsize=65536)
+def _piece_cost(value: str) -> float:
     n, low = len(value), value.lower()
-    if not n:
-        return 0.0
     plain = low.translate(LEET)
     parts: list[list[tuple[int, float]]] = [[] for _ in range(n + 1)]  # by end: (start, cost)
     for rank, stem in enumerate(STEMS, 1):
