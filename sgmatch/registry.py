@@ -7,7 +7,7 @@ from dataclasses import replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sgmatch.operators import baselines, index as ix, match as mt, measures, relational, shapes as sh
+from sgmatch.operators import baselines, index as ix, match as mt, measures, relational, shapes as sh, workloads
 from sgmatch.operators.graph import LabeledGraph, all_pairs_distances, balls, component_of, degrees, graph_stats, induced, pair_distances, weighted_distances
 from sgmatch.plans import oracle as sql
 from sgmatch.plans.query import CATALOGUE, DEFAULT_SHAPES, TYPED, QueryGraph, parse
@@ -293,3 +293,7 @@ for _name, (_f, _sql) in relational.ALL.items():
     query(_name, _sql)(_f)
 on_graph("all_pairs", lambda g: all_pairs_distances(g).where("a < b").select("a", "b", "dist"), TINY + ", w(a, b, d) AS (SELECT a, b, 1 FROM x UNION SELECT w.a, x.b, d + 1 FROM w JOIN x ON w.b = x.a WHERE w.a <> x.b AND d < 30) SELECT a, b, CAST(min(d) AS INT) dist FROM w WHERE a < b GROUP BY 1, 2", max_part=120)
 on_graph("agg_degree", degrees, G + " SELECT vid, degree FROM deg")
+
+# ---- experiment sweeps
+for _w in workloads.MAKE:
+    query(f"bench_{_w}")(lambda s, d, w=_w: workloads.sweep(s, d, w))
