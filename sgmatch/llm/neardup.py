@@ -165,11 +165,16 @@ def _common_part(act: DataFrame, sets: DataFrame) -> DataFrame:
     return sets.select("id", F.size("items").alias("w")).join(alone, "id", "left").select("id", "w", (F.col("w") - F.coalesce("u", F.lit(0))).alias("a"))
 
 
+#: Members of a bucket that one task sorts or compares with its pivots, about; larger buckets are dealt into parts.
+PART_ROWS = 1000
+
+
 def _open(act: DataFrame, labels: DataFrame) -> DataFrame:
-    """``act`` with components, without the buckets that lie in one component."""
+    """``act`` with components and, in ``parts``, how many parts its bucket is dealt into; without the buckets that lie
+    in one component."""
     now = act.join(labels, "id", "left").withColumn("component", F.coalesce("component", "id"))
-    spread = now.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
-    return now.join(spread, "key", "left_semi")
+    spread = now.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("n")).where("lo < hi")
+    return now.join(spread.select("key", F.expr(f"cast((n - 1) / {PART_ROWS} as int) + 1").alias("parts")), "key")
 
 
 def _settle(act: DataFrame, labels: DataFrame, sets: DataFrame, percent: int, apart: bool) -> DataFrame:
@@ -178,27 +183,33 @@ def _settle(act: DataFrame, labels: DataFrame, sets: DataFrame, percent: int, ap
     Only pairs of different components whose bound reaches the threshold are compared. ``apart``: the two share nothing
     but parts of the bucket's pivot, so the lesser ``c`` bounds what they share; else what both have beside it is added.
     The first round takes neighbours by size, the next ones more and more pivots, small components first; a pivot
-    leaves its bucket, and a bucket of one component is done, so the rounds end.
+    leaves its bucket, and a bucket of one component is done, so the rounds end. A large bucket is dealt into parts by
+    a hash of the id: neighbours are taken inside a part, pivots are the first of the parts' first ones, and each part
+    gets a copy of them.
     """
     pivots, mine, theirs = 0, ("id", "component", "w", "a", "c"), ("p", "pm", "pw", "pa", "pc")
     shared = F.least("c", "pc") + (F.lit(0) if apart else F.greatest(F.lit(0), F.least(F.col("a") - F.col("c"), F.col("pa") - F.col("pc"))))
     able = (F.col("component") != F.col("pm")) & (100 * shared >= percent * (F.col("w") + F.col("pw") - shared))
     while True:
-        now = cut(_open(act, labels))
+        now = cut(_open(act, labels).withColumn("part", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int")))
         if now.isEmpty():
             return labels
         if not pivots:
-            order = Window.partitionBy("key").orderBy("w", "id")
+            order = Window.partitionBy("key", "part").orderBy("w", "id")
             chosen, met = None, now.select(*mine, *(F.lead(c).over(order).alias(o) for c, o in zip(mine, theirs))).where("p is not null")
         else:
-            order = Window.partitionBy("key").orderBy(F.desc("component"), F.desc("id"))
-            chosen = now.withColumn("r", F.row_number().over(order)).where(F.col("r") <= pivots).select("key", *(F.col(c).alias(o) for c, o in zip(mine, theirs)))
-            met = now.join(chosen, "key")
+            chosen = now
+            for scope in (("key", "part"), ("key",)):
+                order = Window.partitionBy(*scope).orderBy(F.desc("component"), F.desc("id"))
+                chosen = chosen.withColumn("r", F.row_number().over(order)).where(F.col("r") <= pivots)
+            chosen = chosen.select("key", "parts", *(F.col(c).alias(o) for c, o in zip(mine, theirs)))
+            met = now.drop("parts").join(chosen.withColumn("part", F.explode(F.expr("sequence(0, parts - 1)"))), ["key", "part"])
         pairs = cut(met.where(able).select(F.least("id", "p").alias("p"), F.greatest("id", "p").alias("x")).distinct())
         if not pairs.isEmpty():
             found = _verified(pairs, sets).where(f"100 * common >= {percent} * total")
             labels = components(labels.select(F.col("id").alias("a"), F.col("component").alias("b")).union(found.select(F.col("p").alias("a"), F.col("x").alias("b"))))
-        act = now.drop("component") if chosen is None else now.join(chosen.select("key", F.col("p").alias("id")), ["key", "id"], "left_anti").drop("component")
+        left = now if chosen is None else now.join(chosen.select("key", F.col("p").alias("id")), ["key", "id"], "left_anti")
+        act = left.drop("component", "parts", "part")
         pivots = 16 * pivots or 16
 
 
@@ -228,7 +239,7 @@ def links(docs: DataFrame, reps: DataFrame, k: int, percent: int = 80) -> DataFr
     led = cut(led)
     labels = _settle(led, labels, sets, percent, apart=True)
     # members of groups that are still open, by each shingle that they have beside the pivot
-    rest = _open(led, labels).drop("component")
+    rest = _open(led, labels).drop("component", "parts")
     beside = rest.join(sets, "id").join(sets.select(F.col("id").alias("key"), F.col("items").alias("p_items")), "key")
     beside = beside.select("id", "w", "a", "c", "key", F.explode(F.array_except("items", "p_items")).alias("item")).select(F.xxhash64("key", "item").alias("key"), "id", "w", "a", "c")
     h = F.xxhash64("id")

@@ -71,7 +71,9 @@ def test_fingerprints(spark, corpus):
     assert fp.fingerprint_edits(docs(spark, [])).count() == 0
 
 
-def test_near_duplicates_equal_brute_force(spark, corpus):
+@pytest.mark.parametrize("part_rows", [neardup.PART_ROWS, 3])
+def test_near_duplicates_equal_brute_force(spark, corpus, part_rows, monkeypatch):
+    monkeypatch.setattr(neardup, "PART_ROWS", part_rows)
     rows = [r for r in corpus if r[0] is not None]
     sets = {}
     for i, t, _ in rows:
