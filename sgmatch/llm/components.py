@@ -32,16 +32,16 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
     """(id, component) of every node of ``edges``; the component is its least node.
 
     Each step is one partially aggregated minimum and one join, whose hot keys adaptive execution can
-    split; lineage is cut each round. The number of rounds is logarithmic in practice; the loop ends
-    when the edges are stars. No edges reach the driver. Null ends and
-    loops are dropped; an empty table gives an empty result.
+    split; repeated edges go once a round, when lineage is cut. The number of rounds is logarithmic in
+    practice; the loop ends when the edges are stars. No edges reach the driver. Null ends and loops are
+    dropped; an empty table gives an empty result.
     """
     now = edges.where(f"{a} is not null and {b} is not null and {a} <> {b}").select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct()
     now = cut(now)
     for _ in range(max_rounds):
         if _settled(now):
             break
-        now = cut(_small_star(_large_star(now).distinct()).distinct())
+        now = cut(_small_star(_large_star(now)).distinct())
     else:
         raise RuntimeError("connected components did not settle")
     release(edges.sparkSession)

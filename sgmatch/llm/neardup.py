@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from sgmatch.llm.common import cut
+from sgmatch.llm.common import cut, release
 from sgmatch.llm.components import components
 
 ROWS, BANDS = 5, 40
@@ -210,7 +210,8 @@ def _settle(act: DataFrame, labels: DataFrame, sets: DataFrame, percent: int, ap
             labels = components(labels.select(F.col("id").alias("a"), F.col("component").alias("b")).union(found.select(F.col("p").alias("a"), F.col("x").alias("b"))))
         left = now if chosen is None else now.join(chosen.select("key", F.col("p").alias("id")), ["key", "id"], "left_anti")
         act = left.drop("component", "parts", "part")
-        pivots = 16 * pivots or 16
+        pivots = 64 * pivots or 64
+        release(act.sparkSession)
 
 
 def links(docs: DataFrame, reps: DataFrame, k: int, percent: int = 80) -> DataFrame:
