@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -67,17 +69,44 @@ def pair_distances(g: LabeledGraph, r: int) -> DataFrame:
     return known
 
 
-def all_pairs_distances(g: LabeledGraph, max_iter: int = 64) -> DataFrame:
-    """Distances of all connected pairs, until a hop adds none. Quadratic output: for small graphs."""
-    arcs = g.links()
-    level = known = cut(arcs.withColumn("dist", F.lit(1)))
-    for d in range(2, max_iter + 1):
-        step = level.select("a", F.col("b").alias("m")).join(arcs.select(F.col("a").alias("m"), "b"), "m").where("a <> b").select("a", "b").distinct()
-        level = cut(step.join(known, ["a", "b"], "left_anti").withColumn("dist", F.lit(d)))
-        if level.isEmpty():
-            break
-        known = cut(known.union(level))
-    return known
+#: Pairs that one task of ``all_pairs_distances`` holds at once.
+BLOCK_PAIRS = 1 << 21
+
+
+def _distances_from(blocks: int):
+    def run(key, arcs):
+        ids, ends = np.unique(arcs[["a", "b"]].to_numpy(), return_inverse=True)
+        ends = ends.reshape(-1, 2)
+        ends = ends[np.argsort(ends[:, 1], kind="stable")]
+        tail, head = ends[:, 0], ends[:, 1]
+        first = np.flatnonzero(np.r_[True, head[1:] != head[:-1]])
+        sources = np.unique(tail)[key[0] :: blocks]
+        bits = np.zeros((len(ids), len(sources)), bool)
+        bits[sources, np.arange(len(sources))] = True
+        front = np.packbits(bits, axis=1, bitorder="little")
+        seen, out, d = front.copy(), [], 0
+        while front.any():
+            d += 1
+            new = np.zeros_like(front)
+            new[head[first]] = np.bitwise_or.reduceat(front[tail], first, axis=0)
+            front = new & ~seen
+            seen |= front
+            v, s = np.nonzero(np.unpackbits(front, axis=1, count=len(sources), bitorder="little"))
+            out.append((ids[sources[s]], ids[v], np.full(len(v), d, np.int32)))
+        a, b, dist = (np.concatenate(x) for x in zip(*out)) if out else (np.zeros(0, np.int64),) * 3
+        return pd.DataFrame({"a": a, "b": b, "dist": dist.astype(np.int32)})
+
+    return run
+
+
+def all_pairs_distances(g: LabeledGraph) -> DataFrame:
+    """Distances of all connected pairs, until a hop adds none. Quadratic output. A task takes the arcs and a block of
+    sources, as many as make ``BLOCK_PAIRS`` pairs, and goes on from the frontier of all of them at once."""
+    arcs = cut(g.links())
+    n = arcs.select("a").distinct().count()
+    blocks = max(1, -(-n * n // BLOCK_PAIRS))
+    dealt = arcs.select(F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"), "a", "b")
+    return dealt.groupBy("block").applyInPandas(_distances_from(blocks), "a long, b long, dist int")
 
 
 def weighted_distances(g: LabeledGraph, hops: int) -> DataFrame:
