@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from sgmatch.operators.graph import LabeledGraph
@@ -92,15 +92,55 @@ def page_links(spark: SparkSession, sf_dir: str) -> LabeledGraph:
     return LabeledGraph.build(v, edges, connected_only=True)
 
 
+#: Vectors of a block, at most about; places after the point by which cosines are compared.
+BLOCK_VECTORS, PLACES = 8192, 9
+
+
+def _nearest(n: int):
+    def run(rows):
+        import numpy as np
+        import pandas as pd
+
+        asks, rows = rows[rows["ask"]], rows[~rows["ask"]].sort_values("id")
+        if asks.empty or rows.empty:
+            return pd.DataFrame({"a": np.zeros(0, np.int64), "b": np.zeros(0, np.int64), "s": np.zeros(0)})
+
+        def unit(part):
+            x = np.stack(part["e"].to_numpy()).astype(np.float64)
+            size = np.linalg.norm(x, axis=1, keepdims=True)
+            return x / np.where(size == 0, 1, size)
+
+        ids, those, out = rows["id"].to_numpy(), unit(rows).T, []
+        own, these = asks["id"].to_numpy(), unit(asks)
+        for at in range(0, len(own), 512):
+            mine = own[at : at + 512]
+            s = np.round(these[at : at + 512] @ those, PLACES)
+            s[mine[:, None] == ids[None, :]] = -np.inf
+            row = np.arange(len(mine))
+            for _ in range(min(n, len(ids))):
+                best = s.argmax(axis=1)  # the first, so the least id of equal ones
+                out.append(pd.DataFrame({"a": mine, "b": ids[best], "s": s[row, best]})[s[row, best] > -np.inf])
+                s[row, best] = -np.inf
+        return pd.concat(out)
+
+    return run
+
+
 def vector_knn(spark: SparkSession, sf_dir: str, n: int = 4, blocks: int = 8) -> LabeledGraph:
-    """Each vector's ``n`` most similar ones inside its label (a blocking that bounds the pairs)."""
+    """Each vector's ``n`` most similar ones by cosine among all vectors, exactly; of equal ones those of least id. Blocks
+    of vectors that ask meet blocks of vectors that answer, and the best ``n`` of each meeting are merged. ``blocks`` is
+    the least number of blocks; more vectors make more."""
     from pyspark.sql.window import Window
 
-    v = read(spark, sf_dir, "embeddings")
-    dot: Column = F.aggregate(F.zip_with("e1", "e2", lambda a, b: a.cast("double") * b.cast("double")), F.lit(0.0), lambda s, x: s + x)
-    pairs = v.select(F.col("vec_id").alias("a"), "label", F.col("embedding").alias("e1")).join(v.select(F.col("vec_id").alias("b"), "label", F.col("embedding").alias("e2")), "label").where("a <> b")
-    top = pairs.select("a", "b", dot.alias("s")).withColumn("r", F.row_number().over(Window.partitionBy("a").orderBy(F.desc("s"), "b"))).where(F.col("r") <= n)
-    return LabeledGraph.build(v.select(F.col("vec_id").alias("vid"), F.col("label").cast("string").alias("vlabel")), top.select(F.col("a").alias("src"), F.col("b").alias("dst")))
+    table = read(spark, sf_dir, "embeddings")
+    v = table.where("embedding is not null").select(F.col("vec_id").cast("long").alias("id"), F.col("embedding").alias("e"))
+    k = max(blocks, -(-v.count() // BLOCK_VECTORS))
+    block = F.pmod(F.xxhash64("id"), F.lit(k)).cast("int")
+    every = F.explode(F.sequence(F.lit(0), F.lit(k - 1)))
+    met = v.select(block.alias("i"), every.alias("j"), F.lit(True).alias("ask"), "id", "e").union(v.select(every.alias("i"), block.alias("j"), F.lit(False), "id", "e"))
+    best = met.groupBy("i", "j").applyInPandas(_nearest(n), "a long, b long, s double")
+    top = best.withColumn("r", F.row_number().over(Window.partitionBy("a").orderBy(F.desc("s"), "b"))).where(F.col("r") <= n)
+    return LabeledGraph.build(table.select(F.col("vec_id").alias("vid"), F.col("label").cast("string").alias("vlabel")), top.select(F.col("a").alias("src"), F.col("b").alias("dst")))
 
 
 def order_graphs(spark: SparkSession, sf_dir: str) -> DataFrame:

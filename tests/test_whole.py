@@ -1,5 +1,6 @@
 """Queries against brute force over the whole of a small fixture."""
 
+import numpy as np
 import pytest
 
 from sgmatch.registry import QUERIES
@@ -51,3 +52,19 @@ def test_path_distances_cover_the_graph(spark, parts, name, pick):
     want = {(a, b, pick(n)) for (a, b), n in path_lengths(4).items() if pick(n)}
     got = [tuple(r) for r in QUERIES[name](spark, parts).collect()]
     assert len(got) == len(set(got)) and set(got) == want
+
+
+def test_vector_knn_searches_all_labels(spark, tmp_path, monkeypatch):
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(60, 5)) * rng.uniform(0.1, 9, (60, 1))  # lengths differ, as cosine must not see them
+    x[7] = x[31] = x[45] = x[52] = x[58] = x[59] = x[4]  # more equal vectors than neighbours
+    x[20] = 0
+    spark.createDataFrame([(int(i), [float(v) for v in r], int(i % 10)) for i, r in enumerate(x)], "vec_id long, embedding array<double>, label int").write.parquet(f"file://{tmp_path}/embeddings.parquet")
+    size = np.linalg.norm(x, axis=1, keepdims=True)
+    u = x / np.where(size == 0, 1, size)
+    s = np.round(u @ u.T, 9)
+    np.fill_diagonal(s, -np.inf)
+    want = {tuple(sorted((a, int(b)))) for a in range(60) for b in np.lexsort((np.arange(60), -s[a]))[:4]}
+    assert {tuple(r) for r in QUERIES["graph_vector_knn"](spark, f"file://{tmp_path}").collect()} == want
+    monkeypatch.setattr("sgmatch.sources.tables.BLOCK_VECTORS", 5)  # more blocks than the least number
+    assert {tuple(r) for r in QUERIES["graph_vector_knn"](spark, f"file://{tmp_path}").collect()} == want
