@@ -69,7 +69,7 @@ def weighted(spark: SparkSession, sf_dir: str) -> DataFrame:
 query("graph_trade", "WITH l AS (SELECT l_partkey p, o_custkey + 1000000000 c, l_suppkey + 2000000000 s FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_shipdate >= TIMESTAMP '1997-01-01' AND l_shipdate < TIMESTAMP '1997-02-01') SELECT DISTINCT p src, c dst FROM l UNION SELECT p, s FROM l UNION SELECT c, s FROM l")(lambda s, d: src.trade_triples(s, d).edges.select("src", "dst"))
 query("graph_users", "SELECT DISTINCT a.user_id src, b.user_id dst FROM events a JOIN events b ON a.user_id < b.user_id AND b.ts BETWEEN a.ts - INTERVAL 60 SECOND AND a.ts + INTERVAL 60 SECOND")(lambda s, d: src.user_cooccur(s, d, 60).edges.select("src", "dst"))
 query("graph_geo_tree", "SELECT n_regionkey + 1000000 src, n_nationkey + 2000000 dst FROM nation UNION SELECT c_nationkey + 2000000, c_custkey + 10000000 FROM customer")(lambda s, d: src.geo_tree(s, d).edges.select("src", "dst"))
-query("graph_shared_lines", r"WITH l AS (SELECT DISTINCT doc_id, trim(line, ' ') line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) line FROM documents) WHERE length(trim(line, ' ')) >= 20), m AS (SELECT line, min(doc_id) src FROM l GROUP BY 1 HAVING count(*) > 1) SELECT DISTINCT src, doc_id dst FROM l JOIN m USING (line) WHERE src < doc_id")(lambda s, d: src.shared_lines(s, d).edges.select("src", "dst"))
+query("graph_shared_lines", r"WITH l AS (SELECT DISTINCT doc_id, trim(line, ' ') line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) line FROM documents) WHERE length(trim(line, ' ')) >= 20), m AS (SELECT line, list(doc_id ORDER BY doc_id) docs FROM l GROUP BY 1 HAVING count(*) > 1), c AS (SELECT docs, min(md5(line)) name FROM m GROUP BY 1) SELECT unnest(docs) src, 1152921504606846976 + CAST('0x' || substr(name, 1, 15) AS BIGINT) dst FROM c")(lambda s, d: src.shared_lines(s, d).edges.select("src", "dst"))
 query("graph_page_links", "SELECT page_id, count(DISTINCT h) n FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) h FROM pages) GROUP BY 1")(lambda s, d: src.page_links(s, d).edges.groupBy(F.col("src").alias("page_id")).agg(F.count("*").alias("n")))
 query("graph_vector_knn")(lambda s, d: src.vector_knn(s, d).edges.select("src", "dst"))
 query("graph_conversations", "SELECT gid, src, dst, src_role, dst_role FROM (SELECT conv_id gid, turn src, lead(turn) OVER w dst, role src_role, lead(role) OVER w dst_role FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn)) WHERE dst IS NOT NULL")(lambda s, d: src.conversation_graphs(s, d))

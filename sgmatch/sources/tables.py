@@ -74,12 +74,21 @@ def geo_tree(spark: SparkSession, sf_dir: str) -> LabeledGraph:
     return LabeledGraph.build(v, edges, connected_only=True)
 
 
+#: Ids of line classes: from here on, by 60 bits of the MD5.
+LINE_CLASS = 1 << 60
+
+
 def shared_lines(spark: SparkSession, sf_dir: str, min_chars: int = 20) -> LabeledGraph:
-    """Documents linked through the trimmed lines they share. A line of many documents links each with the first."""
-    lines = read(spark, sf_dir, "documents").select("doc_id", "lang", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.trim("line").alias("line")).where(F.length("line") >= min_chars).distinct()
-    first = lines.groupBy("line").agg(F.min("doc_id").alias("src"), F.count("*").alias("n")).where("n > 1")
-    edges = lines.join(first, "line").where("src < doc_id").select("src", F.col("doc_id").alias("dst"))
-    return LabeledGraph.build(read(spark, sf_dir, "documents").select(F.col("doc_id").alias("vid"), F.col("lang").alias("vlabel")), edges, connected_only=True)
+    """Bipartite: documents and the classes of trimmed lines they share. Lines held by the same documents, two at least,
+    are one class, named by the least MD5 of its lines. Two documents share a line if and only if they are two hops
+    apart, so no link is lost and a line of many documents costs as many edges as it has documents."""
+    lines = read(spark, sf_dir, "documents").select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.trim("line").alias("line")).where(F.length("line") >= min_chars).select("doc_id", F.md5("line").alias("line")).distinct()
+    holders = [F.count("*").alias("n"), F.min("doc_id").alias("first"), *(F.bit_xor(F.xxhash64("doc_id", F.lit(x))).alias(x) for x in ("h1", "h2"))]  # a fingerprint of the set
+    classes = lines.groupBy("line").agg(*holders).where("n > 1").groupBy("n", "first", "h1", "h2").agg(F.min("line").alias("line")).select("line")
+    dst = F.conv(F.substring("line", 1, 15), 16, 10).cast("long") + F.lit(LINE_CLASS)
+    edges = lines.join(classes, "line").select(F.col("doc_id").alias("src"), dst.alias("dst"))
+    v = read(spark, sf_dir, "documents").select(F.col("doc_id").alias("vid"), F.col("lang").alias("vlabel")).union(classes.select(dst, F.lit("line")))
+    return LabeledGraph.build(v, edges, connected_only=True)
 
 
 def page_links(spark: SparkSession, sf_dir: str) -> LabeledGraph:

@@ -68,3 +68,18 @@ def test_vector_knn_searches_all_labels(spark, tmp_path, monkeypatch):
     assert {tuple(r) for r in QUERIES["graph_vector_knn"](spark, f"file://{tmp_path}").collect()} == want
     monkeypatch.setattr("sgmatch.sources.tables.BLOCK_VECTORS", 5)  # more blocks than the least number
     assert {tuple(r) for r in QUERIES["graph_vector_knn"](spark, f"file://{tmp_path}").collect()} == want
+
+
+def test_shared_lines_keep_every_link(spark, tmp_path):
+    line = {c: f"{c} is a line of more than twenty" for c in "abcdef"}
+    docs = {1: "abf", 2: "ab", 3: "bc", 4: "bc", 5: "cd", 6: "de", 7: "e", 8: "bc", 9: ""}
+    rows = [(d, "\n".join(["short", *(f"  {line[c]} " for c in own)]), "en") for d, own in docs.items()]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string").write.parquet(f"file://{tmp_path}/documents.parquet")
+    edges = [tuple(r) for r in QUERIES["graph_shared_lines"](spark, f"file://{tmp_path}").collect()]
+    held: dict = {}
+    for d, c in edges:
+        held.setdefault(c, set()).add(d)
+    links = {(a, b) for h in held.values() for a in h for b in h if a < b}
+    assert links == {(a, b) for a in docs for b in docs if a < b and set(docs[a]) & set(docs[b])}
+    sets = {frozenset(d for d in docs if c in docs[d]) for c in line}
+    assert len(edges) == len(set(edges)) and sorted(map(sorted, held.values())) == sorted(sorted(x) for x in sets if len(x) > 1)
