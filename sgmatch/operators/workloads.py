@@ -1,7 +1,7 @@
 """Experiment sweeps: one parameter varied, three methods measured against the exact answer.
 
-Each sweep takes its points as a parameter; ``FULL`` are those of the published experiments, ``SMALL`` what the
-registered queries run, so that all of them end in minutes on one machine. The driver loops over points only.
+Each sweep takes its points as a parameter; ``FULL`` are those of the published experiments, which the registered queries
+run, some of them for hours. The driver loops over points only.
 """
 
 from __future__ import annotations
@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from sgmatch.operators import baselines, index as ix, match as mt, measures
 from sgmatch.operators.graph import LabeledGraph
-from sgmatch.plans.query import TYPED, QueryGraph
+from sgmatch.plans.query import QueryGraph
 from sgmatch.plans.sampler import mean_degree, planted_query, sample_query
 from sgmatch.session import cut
 from sgmatch.sources import tables as src
@@ -36,17 +36,8 @@ FULL = {
     "match_count": (1, 5, 10, 20),
     "defaults": (5000,),
 }
-SMALL = {
-    "protein": (3, 5),
-    "social": (4,),
-    "vertices": (200, 500),
-    "degree": (3, 6),
-    "query_size": (3, 6),
-    "query_degree": (2, 4),
-    "labels": ("type", "unique_id"),
-    "match_count": (2, 8),
-    "defaults": (300,),
-}
+#: What a sweep over another parameter keeps: vertices, mean degree and labels of the graph, vertices and mean degree of the query.
+VERTICES, DEGREE, N_LABELS, Q_VERTICES, Q_DEGREE = 5000, 8, 250, 20, 4
 
 
 def _clock(make: Callable[[], DataFrame]) -> tuple[DataFrame, int]:
@@ -55,7 +46,7 @@ def _clock(make: Callable[[], DataFrame]) -> tuple[DataFrame, int]:
     return out, round(1000 * (time.perf_counter() - start))
 
 
-def measure(parameter: str, point, g: LabeledGraph, q: QueryGraph, methods: Iterable[str] = METHODS, path_len: int = 2, path_rows: int = 2_000_000) -> list[tuple]:
+def measure(parameter: str, point, g: LabeledGraph, q: QueryGraph, methods: Iterable[str] = METHODS, path_len: int = 4, path_rows: int = 50_000_000) -> list[tuple]:
     """A row per method. A path index over its row budget is reported as ``too_large``, without an answer."""
     truth = cut(mt.match_raw(g, q))
     build = {
@@ -94,38 +85,38 @@ def _social(spark, sf_dir, size):
 
 
 def _vertices(spark, sf_dir, n):
-    g = src.synth_graph(spark, n, 8, 250)
-    return g, sample_query(g, 5, 4)
+    g = src.synth_graph(spark, n, DEGREE, N_LABELS)
+    return g, sample_query(g, Q_VERTICES, Q_DEGREE)
 
 
 def _degree(spark, sf_dir, d):
-    g = src.synth_graph(spark, 400, d, 250)
-    return g, sample_query(g, 5, 4)
+    g = src.synth_graph(spark, VERTICES, d, N_LABELS)
+    return g, sample_query(g, Q_VERTICES, Q_DEGREE)
 
 
 def _query_size(spark, sf_dir, size):
-    g = src.synth_graph(spark, 400, 8, 250)
-    return g, sample_query(g, size, 4)
+    g = src.synth_graph(spark, VERTICES, DEGREE, N_LABELS)
+    return g, sample_query(g, size, Q_DEGREE)
 
 
 def _query_degree(spark, sf_dir, d):
-    q = planted_query(max(6, d + 2), d, 250)
-    return src.synth_graph(spark, 400, 8, 250, plant=q.edges, plant_labels=q.labels, copies=2), q
+    q = planted_query(Q_VERTICES, d, N_LABELS)
+    return src.synth_graph(spark, VERTICES, DEGREE, N_LABELS, plant=q.edges, plant_labels=q.labels, copies=2), q
 
 
 def _labels(spark, sf_dir, scheme):
     g = src.part_coorder(spark, sf_dir, label=scheme)
-    return g, sample_query(g, 4)
+    return g, sample_query(g, Q_VERTICES, Q_DEGREE)
 
 
 def _match_count(spark, sf_dir, copies):
-    q = TYPED["diamond"]
-    return src.synth_graph(spark, 400, 8, 250, plant=q.edges, plant_labels=q.labels, copies=copies), q
+    q = planted_query(Q_VERTICES, Q_DEGREE, N_LABELS)
+    return src.synth_graph(spark, VERTICES, DEGREE, N_LABELS, plant=q.edges, plant_labels=q.labels, copies=copies), q
 
 
 def _defaults(spark, sf_dir, n):
-    g = src.synth_graph(spark, n, 8, 250)
-    return g, sample_query(g, 20 if n >= 5000 else 6, 4)
+    g = src.synth_graph(spark, n, DEGREE, N_LABELS)
+    return g, sample_query(g, Q_VERTICES, Q_DEGREE)
 
 
 MAKE = {"protein": _protein, "social": _social, "vertices": _vertices, "degree": _degree, "query_size": _query_size, "query_degree": _query_degree, "labels": _labels, "match_count": _match_count, "defaults": _defaults}
@@ -134,6 +125,6 @@ MAKE = {"protein": _protein, "social": _social, "vertices": _vertices, "degree":
 def sweep(spark: SparkSession, sf_dir: str, parameter: str, points: Iterable | None = None, methods: Iterable[str] = METHODS) -> DataFrame:
     """All points of one sweep; times in milliseconds, accuracy against the index-free answer."""
     rows: list[tuple] = []
-    for point in SMALL[parameter] if points is None else points:
+    for point in FULL[parameter] if points is None else points:
         rows += measure(parameter, point, *MAKE[parameter](spark, sf_dir, point), methods)
     return spark.createDataFrame(rows, SCHEMA)

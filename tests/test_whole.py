@@ -3,6 +3,7 @@
 import numpy as np
 import pytest
 
+from sgmatch.operators import workloads
 from sgmatch.registry import QUERIES
 
 #: Orders of parts: a ring of nine with a chord and a tail; no id is small, some differ by more than a word of 64.
@@ -83,3 +84,19 @@ def test_shared_lines_keep_every_link(spark, tmp_path):
     assert links == {(a, b) for a in docs for b in docs if a < b and set(docs[a]) & set(docs[b])}
     sets = {frozenset(d for d in docs if c in docs[d]) for c in line}
     assert len(edges) == len(set(edges)) and sorted(map(sorted, held.values())) == sorted(sorted(x) for x in sets if len(x) > 1)
+
+
+@pytest.mark.parametrize("parameter", sorted(workloads.FULL))
+def test_sweeps_run_the_published_points(spark, monkeypatch, parameter):
+    seen, graphs, asked = [], [], []
+    monkeypatch.setattr(workloads, "measure", lambda p, point, g, q, methods: seen.append(point) or [])
+    monkeypatch.setattr(workloads, "sample_query", lambda g, size, degree=None: asked.append(size))
+    monkeypatch.setattr(workloads.src, "synth_graph", lambda spark, n, degree, labels, **kw: graphs.append((n, degree, labels)))
+    for name in ("part_coorder", "user_cooccur"):
+        monkeypatch.setattr(workloads.src, name, lambda *a, **kw: None)
+    assert QUERIES[f"bench_{parameter}"](spark, "/root/testdata/sf0.001").count() == 0
+    assert tuple(seen) == workloads.FULL[parameter]
+    if parameter not in ("protein", "social", "labels"):
+        want = {"vertices": [(n, 8, 250) for n in seen], "degree": [(5000, d, 250) for d in seen]}.get(parameter, [(5000, 8, 250)] * len(seen))
+        assert graphs == want
+    assert set(asked) <= (set(seen) if parameter in ("query_size", "protein", "social") else {20})
