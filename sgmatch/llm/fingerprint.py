@@ -5,7 +5,7 @@ vectors are summed lane by lane modulo powers of two, so the order of paragraphs
 paragraphs can be inserted or deleted without the rest. The vector has two blocks:
 
 * 16 lanes modulo 2^64 from a 1024-bit hash of the paragraph: equality;
-* 512 lanes modulo 2^16 that add the signs (+1 or -1) hashed from the paragraph's sentences: likeness.
+* 512 lanes modulo 2^32 (a text of 2 GB holds fewer than 2^30 sentences) that add the signs (+1 or -1) hashed from the paragraph's sentences: likeness.
   The inner product of two such blocks estimates that of the sentence multisets, hence their cosine.
 
 Equal texts have equal fingerprints; ``combine(a, b, sign)`` inserts or deletes. Defined results: a null
@@ -33,7 +33,7 @@ SENTENCE = re.compile(r"[.!?|\n]+")
 
 
 def vector(paragraphs: list[str]) -> tuple[np.ndarray, np.ndarray]:
-    """The summed wide vector of a multiset of paragraphs: (lanes mod 2^64, lanes mod 2^16)."""
+    """The summed wide vector of a multiset of paragraphs: (lanes mod 2^64, lanes mod 2^32)."""
     blake = hashlib.blake2b
     data = [p.encode() for p in paragraphs]
     raw = b"".join(blake(p, person=b"a").digest() + blake(p, person=b"b").digest() for p in data)
@@ -43,7 +43,7 @@ def vector(paragraphs: list[str]) -> tuple[np.ndarray, np.ndarray]:
     for at in range(0, len(parts), 4096):
         bits = np.unpackbits(np.frombuffer(b"".join([blake(s.strip().encode(), person=b"s").digest() for s in parts[at : at + 4096]]), np.uint8).reshape(-1, SIGNS // 8), axis=1)
         like += 2 * bits.sum(0, dtype=np.int64) - len(bits)
-    return exact, like.astype(np.uint16)
+    return exact, like.astype(np.uint32)
 
 
 def of_text(text: str) -> tuple[np.ndarray, np.ndarray]:
@@ -56,19 +56,19 @@ def combine(a, b, sign: int = 1):
 
 
 def hexed(fp) -> str:
-    return fp[0].astype("<u8").tobytes().hex() + fp[1].astype("<u2").tobytes().hex()
+    return fp[0].astype("<u8").tobytes().hex() + fp[1].astype("<u4").tobytes().hex()
 
 
 def unhexed(text: str):
     raw = bytes.fromhex(text)
-    return np.frombuffer(raw[: LANES * 8], "<u8").copy(), np.frombuffer(raw[LANES * 8 :], "<u2").copy()
+    return np.frombuffer(raw[: LANES * 8], "<u8").copy(), np.frombuffer(raw[LANES * 8 :], "<u4").copy()
 
 
 def likeness(a, b) -> float:
     """1 for equal fingerprints, else the estimated cosine of the sentence multisets, within 0 to 1."""
     if (a[0] == b[0]).all():
         return 1.0
-    x, y = (v[1].astype(np.int16).astype(float) for v in (a, b))
+    x, y = (v[1].astype(np.int32).astype(float) for v in (a, b))
     norm = np.sqrt((x @ x) * (y @ y))
     return float(min(1.0, max(0.0, x @ y / norm))) if norm else 0.0
 
