@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 import atexit
-import gc
 import shutil
 import tempfile
+import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -20,11 +22,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; a temporary one only where that is unset (single-machine tests)."""
+    """The folder of ``spark.checkpoint.dir``. Where that is unset, a temporary one in local mode only: on a cluster the
+    executors don't see the driver's disk, so that is an error."""
     context = spark.sparkContext
     if context._jsc.sc().getCheckpointDir().isEmpty():
         folder = context.getConf().get("spark.checkpoint.dir")
         if not folder:
+            if not context.master.startswith("local[") and context.master != "local":
+                raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
             folder = tempfile.mkdtemp(prefix="ckpt-")
             atexit.register(shutil.rmtree, folder, ignore_errors=True)
         context.setCheckpointDir(folder)
@@ -37,13 +42,46 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def release(spark: SparkSession) -> None:
-    """Let Spark drop the shuffle and checkpoint files of frames that nothing refers to any more.
+def remove(spark: SparkSession, path: str) -> None:
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
 
-    It does so when the driver's garbage is collected, which a loop of many small jobs may not cause by itself.
-    """
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+
+class Scratch:
+    """Tables of a loop in the shared folder. Each has a name; writing a name again removes what it held before, once the
+    new table is written, so a frame that reads the old one must not be used any more. ``close`` removes all."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.folder, self.held = spark, f"{shared_folder(spark)}/scratch-{uuid.uuid4().hex}", {}
+
+    def put(self, name: str, df: DataFrame) -> DataFrame:
+        path = f"{self.folder}/{uuid.uuid4().hex}"
+        df.write.parquet(path)
+        out = self.spark.read.schema(df.schema).parquet(path)
+        self.drop(name)
+        self.held[name] = path
+        return out
+
+    def drop(self, name: str) -> None:
+        if old := self.held.pop(name, None):
+            remove(self.spark, old)
+
+    def close(self) -> None:
+        self.held.clear()
+        remove(self.spark, self.folder)
+
+
+@contextmanager
+def tidy(spark: SparkSession) -> Iterator[Scratch]:
+    """A ``Scratch`` for a loop of many jobs, each of which also frees its shuffle files when it ends."""
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before, scratch = spark.conf.get(key, "false"), Scratch(spark)
+    spark.conf.set(key, "true")
+    try:
+        yield scratch
+    finally:
+        spark.conf.set(key, before)
+        scratch.close()
 
 
 def partitions(spark: SparkSession) -> int:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sgmatch.llm.common import cut, release
+from sgmatch.llm.common import Scratch, cut
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
@@ -28,21 +28,20 @@ def _settled(edges: DataFrame) -> bool:
     return ends.groupBy("id").agg(F.sum("up").alias("up"), F.max("root").alias("root")).where("up > 1 or up = 1 and root = 1").isEmpty()
 
 
-def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60, scratch: Scratch | None = None, name: str = "components") -> DataFrame:
     """(id, component) of every node of ``edges``; the component is its least node.
 
     Each step is one partially aggregated minimum and one join, whose hot keys adaptive execution can
-    split; repeated edges go once a round, when lineage is cut. The number of rounds is logarithmic in
-    practice; the loop ends when the edges are stars. No edges reach the driver. Null ends and loops are
-    dropped; an empty table gives an empty result.
+    split; repeated edges go once a round, when lineage is cut: in a checkpoint, or in the table ``name`` of
+    ``scratch``. The number of rounds is logarithmic in practice; the loop ends when the edges are stars, and not
+    ending is an error. No edges reach the driver. Null ends and loops are dropped; an empty table gives an empty result.
     """
-    now = edges.where(f"{a} is not null and {b} is not null and {a} <> {b}").select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct()
-    now = cut(now)
+    keep = (lambda df: scratch.put(name, df)) if scratch else cut
+    now = keep(edges.where(f"{a} is not null and {b} is not null and {a} <> {b}").select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct())
     for _ in range(max_rounds):
         if _settled(now):
             break
-        now = cut(_small_star(_large_star(now)).distinct())
+        now = keep(_small_star(_large_star(now)).distinct())
     else:
         raise RuntimeError("connected components did not settle")
-    release(edges.sparkSession)
     return now.select(F.col("u").alias("id"), F.col("v").alias("component")).union(now.select("v", "v").distinct())

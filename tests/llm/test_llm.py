@@ -71,37 +71,55 @@ def test_fingerprints(spark, corpus):
     assert fp.fingerprint_edits(docs(spark, [])).count() == 0
 
 
-@pytest.mark.parametrize("part_rows", [neardup.PART_ROWS, 3])
-def test_near_duplicates_equal_brute_force(spark, corpus, part_rows, monkeypatch):
-    monkeypatch.setattr(neardup, "PART_ROWS", part_rows)
-    rows = [r for r in corpus if r[0] is not None]
-    sets = {}
-    for i, t, _ in rows:
-        w = (t or "").encode().lower().split()
-        k = min(4, len(w))
-        sets[i] = {tuple(w[j : j + k]) for j in range(len(w) - k + 1)} if w else set()
-    root = {i: i for i in sets}
+def shingles(text, k):
+    w = (text or "").encode().lower().split()
+    k = min(k, len(w))
+    return frozenset(tuple(w[j : j + k]) for j in range(len(w) - k + 1)) if w else frozenset()
+
+
+def exact_components(rows, k):
+    """{id: least id reachable} over all pairs of rows; rows of one id belong together."""
+    rows = [(i, shingles(t, k)) for i, t in rows if i is not None]
+    root = {i: i for i, _ in rows}
 
     def find(x):
         while root[x] != x:
             x = root[x]
         return x
 
-    for a in sets:
-        for b in sets:
-            if a < b and sets[a] and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+    for a, s in rows:
+        for b, t in rows:
+            if a < b and s and t and 100 * len(s & t) >= 80 * len(s | t):
                 x, y = find(a), find(b)
                 root[max(x, y)] = min(x, y)
+    return {i: find(i) for i in root}
+
+
+@pytest.mark.parametrize("part_rows, large", [(neardup.PART_ROWS, neardup.LARGE), (3, 2), (neardup.PART_ROWS, 10**6)])
+def test_near_duplicates_equal_brute_force(spark, corpus, part_rows, large, monkeypatch):
+    monkeypatch.setattr(neardup, "PART_ROWS", part_rows)
+    monkeypatch.setattr(neardup, "LARGE", large)
+    want = exact_components([r[:2] for r in corpus], 4)
     got = neardup.near_duplicates(docs(spark, corpus), k=4).collect()
-    assert len(got) == len(corpus)
+    assert sorted((str(r["doc_id"]), r["n_shingles"]) for r in got) == sorted((str(i), len(shingles(t, 4))) for i, t, _ in corpus)
     for r in got:
         if r["doc_id"] is None:
             assert r["kept"] and r["component_id"] is None
         else:
-            assert (r["component_id"], r["n_shingles"], r["kept"]) == (find(r["doc_id"]), len(sets[r["doc_id"]]), find(r["doc_id"]) == r["doc_id"])
+            assert (r["component_id"], r["kept"]) == (want[r["doc_id"]], want[r["doc_id"]] == r["doc_id"])
     assert neardup.near_duplicates(docs(spark, [])).count() == 0
 
 
+def test_an_id_with_several_texts_keeps_its_links(spark):
+    rng = random.Random(8)
+    a, b = words(rng, 60), words(rng, 70)
+    near = lambda t: " ".join([*t.split()[:-1], "other"])
+    rows = [(5, a, "s"), (5, b, "s"), (6, near(a), "s"), (7, near(b), "s"), (8, words(rng, 50), "s"), (9, None, "s"), (9, a, "s"), (9, "", "s")]
+    got = {(r["doc_id"], r["component_id"]) for r in neardup.near_duplicates(docs(spark, rows)).collect()}
+    exact = set(exact_components([r[:2] for r in rows], 5).items())
+    assert exact == {(5, 5), (6, 5), (7, 5), (8, 8), (9, 5)} and got == exact | {(9, 9)}  # rows without words stay alone
+
+
 def test_components(spark):
     rng = random.Random(1)
     edges = [(rng.randrange(200), rng.randrange(200)) for _ in range(150)] + [(i, i + 1) for i in range(300, 340)]
