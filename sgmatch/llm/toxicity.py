@@ -4,7 +4,9 @@ Model. From labelled documents, the log-odds of each token between toxic and oth
 informative Dirichlet prior (the whole labelled corpus), and the signed root of its deviance, a z-score that holds
 for small counts too. Tokens whose z passes ``sqrt(2 ln V)`` (the bound that V chance tokens stay under) keep their
 log-odds; all others share one pooled,
-slightly negative score. So the model's size follows what is significant, not the vocabulary.
+slightly negative score. So the model's size follows what is significant, not the vocabulary: a token that ``m``
+training documents hold has a squared z of at most ``2 m ln((t + r) / t)``, so at least ``ln V / ln((t + r) / t)``
+of them must hold it, and there are at most ``common.MAX_TRAINING`` of these. No token that passes is left out.
 
 Scan. All maximal scoring segments of a text in linear time; their scores follow an extreme-value law with
 parameters lambda (root of the score's moment equation) and K (its likelihood's maximum over the other
@@ -26,6 +28,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -34,7 +37,7 @@ from sgmatch.llm.common import Monotone, cut, fold, training
 
 TOKEN = re.compile(r"\w+")
 PRIOR = 1000.0  # pseudo-documents' tokens of the Dirichlet prior
-MODEL_TOKENS = 1_000_000  # the bound on what is broadcast; the z threshold rises until it holds
+BINS = 8.0  # of the evidence, for each power of e
 THRESHOLD = 0.7
 
 
@@ -120,7 +123,7 @@ def _presence(labelled: DataFrame) -> DataFrame:
 
 def fit(labelled: DataFrame) -> Model:
     """From (text, label) rows. The token counts stay distributed; what the driver gets is the significant
-    tokens (at most ``MODEL_TOKENS``), a few sums, and a histogram of evidences."""
+    tokens, a few sums, and a histogram of evidences in bins of equal width on a log scale."""
     labelled = labelled.where("label in (0, 1)").select("text", F.col("label").cast("int").alias("label"))
     counts = cut(_presence(labelled))
     n = counts.agg(F.sum("toxic").alias("t"), F.sum("rest").alias("r"), F.count("*").alias("v")).first()
@@ -134,11 +137,7 @@ def fit(labelled: DataFrame) -> Model:
     deviance = 2 * (term(F.col("toxic"), t / (t + r)) + term(F.col("rest"), r / (t + r)))
     odds = odds.withColumn("z", F.when(F.col("toxic") > all_of * (t / (t + r)), F.sqrt(F.greatest(deviance, F.lit(0.0)))))
     limit = math.sqrt(2 * math.log(v + 1))
-    kept = odds.where(F.col("z") > limit)
-    while kept.count() > MODEL_TOKENS:
-        limit *= 1.1
-        kept = odds.where(F.col("z") > limit)
-    rows = kept.select("token", "w", "toxic", "rest").collect()
+    rows = odds.where(F.col("z") > limit).select("token", "w", "toxic", "rest").collect()
     if not rows:
         return Model()
     kt, kr = sum(x["toxic"] for x in rows), sum(x["rest"] for x in rows)
@@ -185,7 +184,7 @@ def _fit_tail(labelled: DataFrame, model: Model) -> Model:
 
 
 def _calibrate(labelled: DataFrame, model: Model) -> Model:
-    bins = _per_row(labelled, model).groupBy(F.least(F.floor(F.col("evidence") * 2), F.lit(200)).alias("bin")).agg(F.sum("label").alias("pos"), F.count("*").alias("n"), F.avg("evidence").alias("at")).collect()
+    bins = _per_row(labelled, model).groupBy(F.floor(F.log1p("evidence") * BINS).alias("bin")).agg(F.sum("label").alias("pos"), F.count("*").alias("n"), F.avg("evidence").alias("at")).collect()
     model.calibration = Monotone.fit([b["at"] for b in bins], [b["pos"] for b in bins], [b["n"] for b in bins])
     return model
 
@@ -227,6 +226,7 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     @F.pandas_udf("double")
     def toxic(text):
         weights = _Weights(shared.value)
-        return text.map(lambda t: float(shared.value.calibration(evidence(shared.value, t, weights)[0])))
+        found = np.fromiter((evidence(shared.value, t, weights)[0] for t in text), float, len(text))
+        return pd.Series(shared.value.calibration(found))
 
     return docs.where(toxic("text") < THRESHOLD)

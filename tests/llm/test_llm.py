@@ -9,6 +9,7 @@ import numpy as np
 import pytest
 
 from sgmatch.llm import chat, decontam, fingerprint as fp, mixing, neardup, quality, secret_scan, sharding, toxicity, urls
+from sgmatch.llm.common import Monotone
 from sgmatch.llm.components import components
 
 DOC = "doc_id long, text string, lang string, source string, n_chars long, p string, size string, key string"
@@ -250,6 +251,93 @@ def test_segments_against_brute_force():
         assert all(a[1] <= b[0] for a, b in zip(found, found[1:])) and all(v == pytest.approx(s[a:b].sum()) for a, b, v in found)
 
 
+def all_segments(s, at=0):
+    """The best segment, then those to its left and right, from the definition."""
+    best = max(((s[a:b].sum(), -(b - a), a, b) for a in range(len(s)) for b in range(a + 1, len(s) + 1)), default=(0,))
+    if best[0] <= 0:
+        return []
+    value, _, a, b = best
+    return [*all_segments(s[:a], at), (at + a, at + b, pytest.approx(value)), *all_segments(s[b:], at + b)]
+
+
+def test_every_maximal_segment():
+    rng = np.random.default_rng(6)
+    for _ in range(300):
+        s = rng.normal(-0.2, 1, rng.integers(0, 16))
+        assert toxicity.segments(s) == all_segments(s)
+
+
+def test_monotone_against_least_squares():
+    rng = np.random.default_rng(7)
+    for _ in range(50):
+        n = int(rng.integers(1, 7))
+        total, positive = rng.integers(1, 9, n), None
+        positive = np.array([rng.integers(0, t + 1) for t in total])
+        got = Monotone.fit(np.arange(n), positive, total, prior=0.0)(np.arange(n))
+        # the fit at i is the largest, over starts, of the least mean, over ends
+        want = [max(min(positive[a : b + 1].sum() / total[a : b + 1].sum() for b in range(i, n)) for a in range(i + 1)) for i in range(n)]
+        assert got == pytest.approx(want)
+
+
+def toxic_twin(labelled):
+    """The model from its definition, with plain counts; labelled: (text, label)."""
+    import math
+
+    held = [({t for raw in (x or "").lower().split() for t in toxicity.TOKEN.findall(raw)}, y) for x, y in labelled]
+    toxic, rest = ({w: sum(w in s and y == c for s, y in held) for s, _ in held for w in s} for c in (1, 0))
+    t, r, v = sum(toxic.values()), sum(rest.values()), len(toxic)
+    weights, share = {}, {}
+    for w in toxic:
+        a, b = toxic[w], rest[w]
+        expected = (a + b) * t / (t + r)
+        deviance = 2 * sum(x * math.log(x / e) for x, e in ((a, expected), (b, (a + b) * r / (t + r))) if x)
+        if a > expected and math.sqrt(max(deviance, 0)) > math.sqrt(2 * math.log(v + 1)):
+            p = (a + b) * toxicity.PRIOR / (t + r)
+            weights[w] = math.log((a + p) / (t + toxicity.PRIOR - a - p)) - math.log((b + p) / (r + toxicity.PRIOR - b - p))
+            share[w] = (b + 0.5) / (r + 1)
+    kt, kr = sum(toxic[w] for w in weights), sum(rest[w] for w in weights)
+    other = min(-1e-4, math.log((t - kt + 1) / (t + 1)) - math.log((r - kr + 1) / (r + 1)))
+    left = max(1e-9, 1 - sum(share.values()))
+    lo, hi = 1e-3, 1e-2
+    moment = lambda x: sum(p * math.exp(x * weights[w]) for w, p in share.items()) + left * math.exp(x * other) - 1
+    while moment(hi) < 0 and hi < 50:
+        lo, hi = hi, 2 * hi
+    for _ in range(60):
+        mid = (lo + hi) / 2
+        lo, hi = (mid, hi) if moment(mid) < 0 else (lo, mid)
+
+    def found(text, size):
+        s = np.array([max((weights.get(x, other) for x in toxicity.TOKEN.findall(raw)), default=other) for raw in (text or "").lower().split()])
+        values = [float(v.expected) for _, _, v in all_segments(s)] if len(s) else []
+        base = math.log(size * len(s)) if len(s) else 0.0
+        return sum(hi * x - base for x in values if hi * x > base), max(values, default=0.0), len(s)
+
+    rows = [found(x, 1.0)[1:] for x, y in labelled if y == 0 and (x or "").split()]
+    size = (sum(b > 0 for b, _ in rows) + 1) / sum(n * math.exp(-hi * b) for b, n in rows)
+    bins = defaultdict(list)
+    for x, y in labelled:
+        e = found(x, size)[0]
+        bins[math.floor(math.log1p(e) * toxicity.BINS)].append((e, y))
+    fitted = Monotone.fit([np.mean([e for e, _ in b]) for b in bins.values()], [sum(y for _, y in b) for b in bins.values()], [len(b) for b in bins.values()])
+    return lambda x: float(fitted(found(x, size)[0]))
+
+
+def test_toxic_scores_equal_the_definition(spark):
+    rng = random.Random(12)
+    plain, bad = [f"w{i}" for i in range(40)], ["vile", "awful", "scum"]
+    text = lambda y: " ".join(rng.choice(bad) if y and rng.random() < 0.4 else rng.choice(plain) for _ in range(rng.randrange(3, 14)))
+    labelled = [(text(i % 3 == 0), int(i % 3 == 0)) for i in range(90)] + [(None, 0), ("", 0), ("vile-scum w1!", 1)]
+    model = toxicity.fit(spark.createDataFrame(labelled, "text string, label int"))
+    assert set(model.weights) == set(bad)
+    rows = [(i, text(i % 2), "s") for i in range(30)] + [(30, None, "s"), (31, "", "s"), (30, "vile " * 3000, "s"), (None, "scum", None)]
+    twin = toxic_twin(labelled)
+    got = toxicity.score(docs(spark, rows), model).collect()
+    short = [(i, t) for i, t, _ in rows if len(t or "") < 1000]
+    assert sorted((str(r["doc_id"]), round(r["score"], 9)) for r in got if r["evidence"] < 1000) == sorted((str(i), round(twin(t), 9)) for i, t in short)
+    assert len(got) == len(rows) and max(r["evidence"] for r in got) > 1000
+    assert toxicity.score(docs(spark, []), model).count() == 0
+
+
 @pytest.mark.parametrize("op, column, held", [("op8_toxicity", "toxic", 0.95), ("op2_quality", "quality", 0.97)])
 def test_held_out_accuracy(spark, op, column, held):
     from sgmatch.llm.entries import QUERIES
