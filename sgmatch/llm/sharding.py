@@ -2,13 +2,15 @@
 
 Key of a document: the 64-bit hash of its text, so equal texts are neighbours. A sample of keys, drawn in
 proportion to size, gives quantile boundaries of many more ranges than shards; records are range-partitioned by
-them; ranges that hold too much are subdivided by quantiles of their own keys. Whole ranges then go to shards,
-largest first, each to the shard with the fewest bytes, so shards differ by less than a range and equal texts stay
-together. Only a text that alone outweighs a shard is split, by id. Inside a range, blocks of ids number the
-records, so a hot text is numbered by many tasks, and slots are the block's offset plus the row number in it.
+them; ranges that hold too much are subdivided by quantiles of their own keys, the heaviest key apart. Whole ranges
+then go to shards, largest first, each to the shard with the fewest bytes, so shards differ by less than a range and
+equal texts stay together. Only a text that alone outweighs a shard is split, into ``PIECES`` pieces by a hash of its rows.
 
-What the driver and the broadcast hold is a row per range or block, whose number is the data's size over
-``RANGE_BYTES`` (at least ``LEAST`` ranges). Law: ``bytes``.
+The second level numbers the records: a range is dealt into blocks of about ``BLOCK_BYTES`` by a hash of its rows,
+a prefix sum over the blocks of a shard gives their offsets, and a slot is the offset plus the row number in the
+block. The blocks stay distributed. What the driver and the broadcasts hold is bounded by ``RANGES`` whatever the
+data's size: at most 18 parts of a range, and the pieces of the texts that outweigh a shard, fewer than shards.
+Law: ``bytes``.
 
 Defined results: a null text has size 1 (0 bytes plus 1) and the crc of no bytes; null and repeated ids are rows
 like others; an empty table gives an empty result; extra columns stay (``assign``) or are ignored (the query).
@@ -24,13 +26,14 @@ from pyspark.sql.window import Window
 
 from sgmatch.llm.common import cut
 
-SHARDS, LEAST, RANGE_BYTES, DRAWS, CELL_BITS = 8, 512, 128 << 20, 32, 12
+SHARDS, RANGES, DRAWS, PIECES, BLOCK_BYTES, CELL_BITS = 8, 512, 32, 64, 128 << 20, 12
+BLOCK = ("_range", "_sub", "_cell")
 
 
-def _keyed(docs: DataFrame) -> DataFrame:
+def keyed(docs: DataFrame) -> DataFrame:
+    """Adds ``_key`` and ``_size``."""
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    size = F.octet_length(text).cast("long") + 1
-    return docs.withColumn("_key", F.xxhash64(text)).withColumn("_size", size)
+    return docs.withColumn("_key", F.xxhash64(text)).withColumn("_size", F.octet_length(text).cast("long") + 1)
 
 
 def _lookup(spark: SparkSession, bounds: list[int]) -> DataFrame:
@@ -41,111 +44,111 @@ def _lookup(spark: SparkSession, bounds: list[int]) -> DataFrame:
         while i < len(bounds) and bounds[i] < end:
             i += 1
         rows.append((cell, start, bounds[start:i]))
-    return spark.createDataFrame(rows, "_cell long, _low long, _inside array<long>")
+    return spark.createDataFrame(rows, "_lead long, _low long, _inside array<long>")
 
 
-def _ranged(keyed: DataFrame, cells: DataFrame, splits: DataFrame) -> DataFrame:
+def _ranged(rows: DataFrame, cells: DataFrame, splits: DataFrame) -> DataFrame:
     """Adds ``_range`` (by the splitters) and ``_sub`` (by those of a subdivided range)."""
-    cell = F.shiftright("_key", 64 - CELL_BITS)
-    out = keyed.join(F.broadcast(cells), cell == F.col("_cell")).withColumn("_range", F.col("_low") + F.size(F.filter("_inside", lambda b: b <= F.col("_key")))).drop("_cell", "_low", "_inside")
+    inside = lambda bounds: F.size(F.filter(bounds, lambda b: b <= F.col("_key")))
+    lead = F.shiftright("_key", 64 - CELL_BITS)
+    out = rows.join(F.broadcast(cells), lead == F.col("_lead")).withColumn("_range", F.col("_low") + inside("_inside")).drop("_lead", "_low", "_inside")
     out = out.join(F.broadcast(splits), F.col("_range") == F.col("_of"), "left")
-    sub = F.coalesce(F.size(F.filter("_bounds", lambda b: b <= F.col("_key"))), F.lit(0))
-    return out.withColumn("_sub", sub).drop("_of", "_bounds")
+    return out.withColumn("_sub", F.coalesce(inside("_bounds"), F.lit(0))).drop("_of", "_bounds")
 
 
-def _blocked(ranged: DataFrame, blocks: DataFrame) -> DataFrame:
-    """Adds ``_block`` by id inside ranges that hold many rows of few keys."""
-    out = ranged.join(F.broadcast(blocks), (F.col("_range") == F.col("_of")) & (F.col("_sub") == F.col("_of_sub")), "left")
-    return out.withColumn("_block", F.coalesce(F.size(F.filter("_ids", lambda b: b <= F.col("doc_id"))), F.lit(0))).drop("_of", "_of_sub", "_ids")
-
-
-def _pieces(n: Column) -> Column:
-    return F.transform(F.sequence(F.lit(1), n), lambda i: i / (n + 1))
-
-
-def _quantiles(grouped, column: str, most: int) -> Column:
-    """Quantiles of a column at the ``_n`` inner points of each group, from a sketch."""
-    return F.percentile_approx(column, [i / most for i in range(1, most)], 10 * most)
+def _dealt(salt: Column) -> Column:
+    return F.xxhash64("_key", "doc_id", salt, F.lit("block"))
 
 
 class Plan:
-    """What maps a record to its shard and slot: small tables only."""
-
-    def __init__(self, cells: DataFrame, splits: DataFrame, blocks: DataFrame, places: DataFrame):
-        self.cells, self.splits, self.blocks, self.places = cells, splits, blocks, places
-
-
-def plan(docs: DataFrame, shards: int = SHARDS, range_bytes: int = RANGE_BYTES, least: int = LEAST) -> Plan:
-    spark = docs.sparkSession
-    keyed = cut(_keyed(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")).select("doc_id", "_key", "_size"))
-    whole = keyed.agg(F.coalesce(F.sum("_size"), F.lit(0)).alias("bytes"), F.count("*").alias("n")).first()
-    ranges = max(least, whole["bytes"] // range_bytes)
-    target, rows = max(1.0, whole["bytes"] / ranges), max(1.0, whole["n"] / ranges)
-    draw = F.pmod(F.xxhash64("_key", "doc_id", F.lit("draw")), F.lit(1 << 30)) / (1 << 30)
-    sample = keyed.where(draw < F.col("_size") * (ranges * DRAWS / max(1, whole["bytes"])))
+    """What maps a record to its shard and block: tables of bounded size, to broadcast."""
+
+    def __init__(self, cells: DataFrame, splits: DataFrame, units: DataFrame):
+        self.cells, self.splits, self.units = cells, splits, units
+
+    def place(self, rows: DataFrame, salt: Column) -> DataFrame:
+        """Adds ``_range``, ``_sub``, ``_cell`` and ``shard``."""
+        units = self.units.select(F.col("_range").alias("_r"), F.col("_sub").alias("_s"), "_cells", "_homes")
+        out = _ranged(rows, self.cells, self.splits)
+        out = out.join(F.broadcast(units), (F.col("_range") == F.col("_r")) & (F.col("_sub") == F.col("_s"))).drop("_r", "_s")
+        out = out.withColumn("_cell", F.pmod(_dealt(salt), F.col("_cells")).cast("int"))
+        return out.withColumn("shard", F.get("_homes", F.pmod("_cell", F.size("_homes")).cast("int"))).drop("_cells", "_homes")
+
+
+def plan(rows: DataFrame, shards: int = SHARDS, ranges: int = RANGES, salt: Column | None = None) -> Plan:
+    """From (doc_id, _key, _size), which are read several times. ``salt`` tells apart rows of equal id and text."""
+    spark, salt = rows.sparkSession, F.lit(0) if salt is None else salt
+    whole = rows.agg(F.coalesce(F.sum("_size"), F.lit(0)).alias("bytes"), F.count("*").alias("n")).first()
+    due, n_due = max(1.0, whole["bytes"] / ranges), max(1.0, whole["n"] / ranges)
+    draw = F.pmod(F.xxhash64("_key", "doc_id", salt, F.lit("draw")), F.lit(1 << 30)) / (1 << 30)
+    sample = rows.where(draw < F.col("_size") * (ranges * DRAWS / max(1, whole["bytes"])))
     bounds = sample.agg(F.percentile_approx("_key", [i / ranges for i in range(1, ranges)], 10 * ranges).alias("b")).first()["b"] or []
     cells = _lookup(spark, bounds)
     none = spark.createDataFrame([], "_of long, _bounds array<long>")
-    ranged = _ranged(keyed, cells, none)
+    ranged = _ranged(rows, cells, none)
     # ranges above twice their due are subdivided by 16 quantiles of their own distinct keys
-    over = ranged.groupBy("_range").agg(F.sum("_size").alias("b"), F.count("*").alias("n"), F.min("_key").alias("lo"), F.max("_key").alias("hi")).where((F.col("lo") < F.col("hi")) & ((F.col("b") > 2 * target) | (F.col("n") > 2 * rows))).select("_range")
+    stats = ranged.groupBy("_range").agg(F.sum("_size").alias("b"), F.count("*").alias("n"), F.min("_key").alias("lo"), F.max("_key").alias("hi"))
+    over = stats.where((F.col("lo") < F.col("hi")) & ((F.col("b") > 2 * due) | (F.col("n") > 2 * n_due))).select("_range")
     keys = ranged.join(F.broadcast(over), "_range").groupBy("_range", "_key").agg(F.sum("_size").alias("s"))
     heavy = keys.groupBy("_range").agg(F.max_by("_key", "s").alias("hot"), F.percentile_approx("_key", [i / 16 for i in range(1, 16)], 1000).alias("q"))
     # the heaviest key of such a range stands alone: its own boundary and the next key's
     splits = heavy.select(F.col("_range").alias("_of"), F.array_sort(F.array_distinct(F.array_union("q", F.array("hot", F.col("hot") + 1)))).alias("_bounds"))
     splits = spark.createDataFrame(splits.collect(), none.schema)  # a row per subdivided range
-    ranged = _ranged(keyed, cells, splits)
-    stats = ranged.groupBy("_range", "_sub").agg(F.sum("_size").alias("b"), F.count("*").alias("n"))
-    hot = stats.where((F.col("b") > 2 * target) | (F.col("n") > 4 * rows + 1000)).select("_range", "_sub")
-    ids = ranged.join(F.broadcast(hot), ["_range", "_sub"]).groupBy("_range", "_sub").agg(_quantiles(None, "doc_id", 64).alias("_ids"))
-    blocks = spark.createDataFrame([(r["_range"], r["_sub"], sorted(set(r["_ids"] or []))) for r in ids.collect()], "_of long, _of_sub int, _ids array<long>")
-    sizes = _blocked(ranged, blocks).groupBy("_range", "_sub", "_block").agg(F.sum("_size").alias("b"), F.count("*").alias("n")).collect()  # a row per block
-    places = spark.createDataFrame(_pack(sizes, shards, whole["bytes"]), "_range long, _sub int, _block int, shard int, _offset long")
-    return Plan(cells, splits, blocks, places)
-
-
-def _pack(sizes: list, shards: int, total: int) -> list[tuple]:
-    """Ranges to shards, largest first; the blocks of one stay together unless they outweigh a shard."""
-    units: dict[tuple, list] = {}
-    for r in sizes:
-        units.setdefault((r["_range"], r["_sub"]), []).append(r)
-    parts = []
-    for unit in units.values():
-        unit.sort(key=lambda r: r["_block"])
-        parts += [[r] for r in unit] if sum(r["b"] for r in unit) > total / shards else [unit]
-    parts.sort(key=lambda p: (-sum(r["b"] for r in p), p[0]["_range"], p[0]["_sub"], p[0]["_block"]))
-    heap, rows, out = [(0, s) for s in range(shards)], [0] * shards, []
-    for part in parts:
+    ranged = _ranged(rows, cells, splits)
+    units = [tuple(r) for r in ranged.groupBy("_range", "_sub").agg(F.sum("_size").alias("b")).collect()]  # at most 18 per range
+    large = [u for u in units if u[2] > whole["bytes"] / shards]  # fewer than shards
+    pieces: dict[tuple, int] = {}
+    if large:
+        hot = spark.createDataFrame([u[:2] for u in large], "_range long, _sub int")
+        by_piece = ranged.join(F.broadcast(hot), ["_range", "_sub"]).groupBy("_range", "_sub", F.pmod(_dealt(salt), F.lit(PIECES)).alias("piece")).agg(F.sum("_size").alias("b"))
+        pieces = {(r["_range"], r["_sub"], r["piece"]): r["b"] for r in by_piece.collect()}
+    table = [(r, s, -(-b // BLOCK_BYTES) * (PIECES if len(homes) > 1 else 1), homes) for (r, s, b), homes in _pack(units, large, pieces, shards)]
+    return Plan(cells, splits, spark.createDataFrame(table, "_range long, _sub int, _cells long, _homes array<int>"))
+
+
+def _pack(units: list, large: list, pieces: dict, shards: int) -> list[tuple]:
+    """((range, sub, bytes), shards): parts to shards, largest first; a part that outweighs a shard goes piece by piece."""
+    parts = [(b, (r, s, None)) for r, s, b in units if (r, s, b) not in large] + [(pieces.get((r, s, i), 0), (r, s, i)) for r, s, _ in large for i in range(PIECES)]
+    parts.sort(key=lambda p: (-p[0], p[1][:2], p[1][2] or 0))
+    heap, home = [(0, s) for s in range(shards)], {}
+    for size, part in parts:
         load, s = heapq.heappop(heap)
-        for r in part:
-            out.append((r["_range"], r["_sub"], r["_block"], s, rows[s]))
-            rows[s] += r["n"]
-            load += r["b"]
-        heapq.heappush(heap, (load, s))
-    return out
+        home[part] = s
+        heapq.heappush(heap, (load + size, s))
+    return [((r, s, b), [home[r, s, i] for i in range(PIECES)] if (r, s, b) in large else [home[r, s, None]]) for r, s, b in units]
+
+
+def number(rows: DataFrame, blocks: DataFrame, ties: list[str]) -> DataFrame:
+    """Adds ``slot`` to placed rows. ``blocks``: (block, shard, n). One shuffle, by block."""
+    before = Window.partitionBy("shard").orderBy(*BLOCK).rowsBetween(Window.unboundedPreceding, -1)
+    offsets = blocks.select(*BLOCK, F.coalesce(F.sum("n").over(before), F.lit(0)).alias("_offset"))
+    inside = Window.partitionBy(*BLOCK).orderBy("_key", "doc_id", *ties)
+    numbered = rows.withColumn("_row", F.row_number().over(inside))
+    return numbered.join(offsets, list(BLOCK)).withColumn("slot", F.col("_offset") + F.col("_row") - 1).drop(*BLOCK, "_key", "_row", "_offset")
 
 
-def assign(docs: DataFrame, made: Plan) -> DataFrame:
-    """``docs`` with ``size``, ``shard`` and ``slot``. One shuffle, by block."""
-    keyed = _keyed(docs)
-    placed = _blocked(_ranged(keyed, made.cells, made.splits), made.blocks).join(F.broadcast(made.places), ["_range", "_sub", "_block"])
-    order = Window.partitionBy("_range", "_sub", "_block").orderBy("_key", "doc_id")
-    slot = F.col("_offset") + F.row_number().over(order) - 1
-    return placed.withColumn("slot", slot).withColumnRenamed("_size", "size").drop("_key", "_range", "_sub", "_block", "_offset")
+def _blocks(placed: DataFrame) -> DataFrame:
+    return placed.groupBy("shard", *BLOCK).agg(F.count("*").alias("n"))
+
+
+def assign(docs: DataFrame, shards: int = SHARDS, ranges: int = RANGES) -> DataFrame:
+    """``docs`` with ``size``, ``shard`` and ``slot``, whole rows laid out by block. Rows of equal id and text share a
+    block, as nothing in them tells them apart."""
+    slim = cut(keyed(docs.select("doc_id", "text")).select("doc_id", "_key", "_size"))
+    made, salt = plan(slim, shards, ranges), F.lit(0)
+    return number(made.place(keyed(docs), salt), _blocks(made.place(slim, salt)), []).withColumnRenamed("_size", "size")
 
 
 def op9_shard(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    made = plan(docs)
-    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    # the numbering carries sizes, not texts
-    keyed = docs.withColumn("text_crc32", F.crc32(text.cast("binary")))
-    slim = _blocked(_ranged(_keyed(keyed).drop("text"), made.cells, made.splits), made.blocks).join(F.broadcast(made.places), ["_range", "_sub", "_block"])
-    order = Window.partitionBy("_range", "_sub", "_block").orderBy("_key", "doc_id")
-    return slim.select("doc_id", F.col("_size").alias("size"), "text_crc32", F.lit("bytes").alias("law"), "shard", (F.col("_offset") + F.row_number().over(order) - 1).alias("slot"), F.lit(None).cast("int").alias("grown_shard"))
+    crc = F.crc32(F.coalesce(F.col("text").cast("string"), F.lit("")).cast("binary"))
+    # rows are numbered once, as written, so the salt is the same whenever they are read
+    slim = cut(keyed(docs).select("doc_id", "_key", "_size", crc.alias("text_crc32"), F.monotonically_increasing_id().alias("_salt")))
+    placed = plan(slim, salt=F.col("_salt")).place(slim, F.col("_salt"))
+    out = number(placed, _blocks(placed), ["_salt"])
+    return out.select("doc_id", F.col("_size").alias("size"), "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The documents with their shard and slot, laid out by range of a shard."""
-    docs = docs.drop("size", "shard", "slot")
-    return assign(docs, plan(docs))
+    """The documents with their shard and slot, laid out by block of a shard."""
+    return assign(docs.drop("size", "shard", "slot"))

@@ -389,9 +389,34 @@ def test_shards(spark, corpus):
     for r in out:
         slots[r["shard"]].append(r["slot"])
     assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+    assert sorted((str(r["doc_id"]), r["text"] or "", r["size"]) for r in out) == sorted((str(i), t or "", len((t or "").encode()) + 1) for i, t, _ in rows)
     assert sharding.stage(spark, docs(spark, []), "").count() == 0
 
 
+@pytest.mark.parametrize("ranges, block", [(sharding.RANGES, sharding.BLOCK_BYTES), (40, 500)])
+def test_shards_balance_and_keep_equal_texts(spark, tmp_path, monkeypatch, ranges, block):
+    import zlib
+
+    monkeypatch.setattr(sharding, "BLOCK_BYTES", block)
+    monkeypatch.setattr(sharding.plan, "__defaults__", (sharding.SHARDS, ranges, None))
+    rng = random.Random(11)
+    rows = [(i if i % 5 else None, words(rng, rng.randrange(1, 60)), "s") for i in range(600)]
+    rows += [(7, "the same row " * 9, "s")] * 900 + [(2000 + i, "one hot text " * 30, "s") for i in range(500)] + [(3000, None, "s"), (3001, "", "s"), (3002, "x" * 3000, "s")]
+    docs(spark, rows).write.parquet(f"file://{tmp_path}/documents.parquet")
+    out = sharding.op9_shard(spark, f"file://{tmp_path}").collect()
+    want = sorted((str(i), len((t or "").encode()) + 1, zlib.crc32((t or "").encode())) for i, t, _ in rows)
+    assert sorted((str(r["doc_id"]), r["size"], r["text_crc32"]) for r in out) == want
+    total, load, slots, homes = sum(x[1] for x in want), defaultdict(int), defaultdict(list), defaultdict(set)
+    for r in out:
+        load[r["shard"]] += r["size"]
+        slots[r["shard"]].append(r["slot"])
+        homes[r["text_crc32"]].add(r["shard"])
+    assert set(load) == set(range(8)) and max(load.values()) - min(load.values()) <= 0.06 * total / 8 + 3001
+    assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+    heavy = {zlib.crc32(t.encode()) for t in ("the same row " * 9, "one hot text " * 30)}
+    assert {c for c, s in homes.items() if len(s) > 1} == heavy  # only these outweigh a shard
+
+
 def test_urls(spark):
     page = lambda tag: f"<html><head>{tag}</head></html>"
     rows = [
