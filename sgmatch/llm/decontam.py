@@ -2,8 +2,8 @@
 
 Seeds are the ``q``-word windows of the benchmark's items. A pass over the documents finds those that
 share a seed; for each such (document, item) the longest common unmarked runs are marked first, one after
-the other, until none of ``q`` words is left (running Karp-Rabin hashes find the runs, a comparison of the
-words confirms them). The share of the item's words that are marked is its coverage; reordered passages
+the other, until none of ``q`` words is left (running Karp-Rabin hashes find where runs can be, a comparison of the
+words gives them). The share of the item's words that are marked is its coverage; reordered passages
 reach it too. At ``min_coverage`` or more the document is contaminated.
 
 Words are compared in lower case without punctuation at their ends. The benchmark is sent to the executors
@@ -69,35 +69,67 @@ def rolling(ids: np.ndarray, q: int) -> tuple[np.ndarray, np.ndarray]:
     return h, at
 
 
+def _covered(pattern: np.ndarray, text: np.ndarray, q: int) -> tuple[np.ndarray, np.ndarray]:
+    """The words of ``text`` inside windows that the pattern has too, stretches apart by an unknown word, and their places."""
+    hashes, at = rolling(text, q)
+    at = at[np.isin(hashes, rolling(pattern, q)[0])]
+    inside = np.zeros(len(text) + 1, np.int64)
+    np.add.at(inside, at, 1)
+    np.add.at(inside, at + q, -1)
+    inside = np.cumsum(inside) > 0
+    places = np.flatnonzero(inside | np.concatenate([[False], inside[:-1]]))  # each stretch and the place after it
+    return np.where(inside[places], np.append(text, UNKNOWN)[places], UNKNOWN), places
+
+
+def runs(pattern: np.ndarray, text: np.ndarray, q: int) -> np.ndarray:
+    """(words, start in pattern, start in text) of the maximal common runs of ``q`` words or more, longest first, then by
+    place. Row by row of the pattern, so repeats cost no list of pairs of windows."""
+    words, places = _covered(pattern, text, q)
+    length, out = np.zeros(len(words), np.int64), []
+    for p in range(len(pattern) + 1):
+        so_far = np.concatenate([[0], length[:-1]])
+        same = words == pattern[p] if p < len(pattern) else np.zeros(len(words), bool)
+        over = np.flatnonzero((so_far >= q) & ~same)
+        if len(over):
+            n = so_far[over]
+            out.append(np.stack([n, p - n, places[over - 1] + 1 - n]))
+        length = np.where(same, so_far + 1, 0)
+    found = np.concatenate(out, axis=1) if out else np.empty((3, 0), np.int64)
+    return found[:, np.lexsort((found[2], found[1], -found[0]))]
+
+
+def _stretch(used: np.ndarray, q: int) -> bool:
+    """Whether ``q`` unmarked words in a row are left."""
+    free = np.concatenate([[0], np.cumsum(~used)])
+    return len(used) >= q and bool((free[q:] - free[:-q] == q).any())
+
+
 def tiles(pattern: np.ndarray, text: np.ndarray, q: int) -> list[tuple[int, int, int]]:
     """Greedy tiling: (start in pattern, start in text, words), longest first, none overlapping."""
-    hp, ap = rolling(pattern, q)
-    ht, at = rolling(text, q)
-    order = np.argsort(hp, kind="stable")
-    lo, hi = np.searchsorted(hp[order], ht, "left"), np.searchsorted(hp[order], ht, "right")
-    pairs = [(int(t) - int(ap[order[j]]), int(ap[order[j]])) for t, a, b in zip(at, lo, hi) for j in range(a, b)]
-    pairs = sorted((d, p) for d, p in pairs if (pattern[p : p + q] == text[p + d : p + d + q]).all())
-    runs: list[list[int]] = []  # diagonal, first and last window
-    for d, p in pairs:
-        if runs and runs[-1][0] == d and runs[-1][2] == p - 1:
-            runs[-1][2] = p
-        else:
-            runs.append([d, p, p])
-    heap = [(-(b - a + q), a, a + d) for d, a, b in runs]
-    heapq.heapify(heap)
+    found, next_run = runs(pattern, text, q), 0
+    rest: list[tuple[int, int, int]] = []  # what is left of runs that others cut
     used_p, used_t, out = np.zeros(len(pattern), bool), np.zeros(len(text), bool), []
-    while heap:
-        n, p, t = heapq.heappop(heap)
-        n = -n
+    while rest or next_run < found.shape[1]:
+        run = None
+        if next_run < found.shape[1]:
+            n, p, t = found[:, next_run].tolist()
+            run = (-n, p, t)
+        if run is None or rest and rest[0] < run:
+            run = heapq.heappop(rest)
+        else:
+            next_run += 1
+        n, p, t = -run[0], run[1], run[2]
         taken = used_p[p : p + n] | used_t[t : t + n]
         if not taken.any():
             used_p[p : p + n] = used_t[t : t + n] = True
             out.append((p, t, n))
+            if not (_stretch(used_p, q) and _stretch(used_t, q)):
+                break
             continue
         edge = np.flatnonzero(np.diff(np.concatenate([[True], taken, [True]]).astype(np.int8)))
-        for a, b in zip(edge[::2], edge[1::2]):  # the free stretches
+        for a, b in zip(edge[::2].tolist(), edge[1::2].tolist()):  # the free stretches
             if b - a >= q:
-                heapq.heappush(heap, (-int(b - a), p + int(a), t + int(a)))
+                heapq.heappush(rest, (a - b, p + a, t + a))
     return out
 
 
@@ -131,9 +163,10 @@ class Benchmark:
         for width, (seeds, owners) in self.seeds.items():
             h, at = rolling(flat, width)
             where = np.minimum(np.searchsorted(seeds, h), len(seeds) - 1)
-            for i in np.flatnonzero(seeds[where] == h):
-                row = int(np.searchsorted(starts, at[i], "right")) - 1
-                pairs |= {(row, item) for item in owners[int(h[i])]}
+            hits = np.flatnonzero(seeds[where] == h)
+            rows = np.searchsorted(starts, at[hits], "right") - 1
+            for row, seed in dict.fromkeys(zip(rows.tolist(), h[hits].tolist())):
+                pairs |= {(row, item) for item in owners[seed]}
         for row, k in sorted(pairs):
             item, pattern = self.items[k]
             found = tiles(pattern, parts[2 * row], min(self.q, len(pattern)))

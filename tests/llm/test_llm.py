@@ -230,15 +230,65 @@ def test_tiling_catches_reordered_passages(spark):
     assert split == set(got)
 
 
+def naive_tiles(p, t, q):
+    """Looks at all places for the longest free common run, marks it, and looks again."""
+    used_p, used_t, out = set(), set(), []
+    while True:
+        best = None
+        for a in range(len(p)):
+            for b in range(len(t)):
+                n = 0
+                while a + n < len(p) and b + n < len(t) and p[a + n] == t[b + n] and a + n not in used_p and b + n not in used_t:
+                    n += 1
+                if n >= q and (best is None or (-n, a, b) < best):
+                    best = (-n, a, b)
+        if best is None:
+            return out
+        n, a, b = -best[0], best[1], best[2]
+        out.append((a, b, n))
+        used_p |= set(range(a, a + n))
+        used_t |= set(range(b, b + n))
+
+
 def test_tiles_against_brute_force():
     rng = random.Random(3)
-    for _ in range(40):
-        p, t = (np.array([rng.randrange(4) for _ in range(rng.randrange(1, 30))]) for _ in range(2))
-        found = decontam.tiles(p, t, 3)
-        assert all((p[a : a + n] == t[b : b + n]).all() for a, b, n in found)
-        assert sum(n for _, _, n in found) == len({i for a, _, n in found for i in range(a, a + n)}) == len({i for _, b, n in found for i in range(b, b + n)})
-        longest = max((n for a in range(len(p)) for b in range(len(t)) for n in range(3, 31) if a + n <= len(p) and b + n <= len(t) and (p[a : a + n] == t[b : b + n]).all()), default=0)
-        assert (found[0][2] if found else 0) == longest
+    for _ in range(150):
+        p = np.array([rng.randrange(3) for _ in range(rng.randrange(1, 25))])
+        t = np.array([rng.randrange(-1, 3) for _ in range(rng.randrange(1, 25))])  # -1: a word that no item has
+        assert decontam.tiles(p, t, 3) == naive_tiles(p, t, 3)
+
+
+def test_tiles_of_repeats_take_no_list_of_pairs():
+    import time
+
+    start = time.perf_counter()
+    assert decontam.tiles(np.zeros(300, np.int64), np.zeros(20_000, np.int64), 5) == [(0, 0, 300)]
+    alternate = decontam.tiles(np.arange(300) % 7, np.arange(20_000) % 7, 5)
+    assert alternate == [(0, 0, 300)] and time.perf_counter() - start < 2
+
+
+def test_contamination_equals_brute_force(spark):
+    rng = random.Random(9)
+    items = [(i, words(rng, n)) for i, n in enumerate([4, 12, 30, 60, 5])] + [(9, items9 := "same " * 12), (9, "same one two three four five")]
+    rows = []
+    for i in range(60):
+        own = words(rng, rng.randrange(0, 40)).split()
+        for _, text in rng.sample(items, 2):
+            w = text.split()
+            a = rng.randrange(len(w))
+            own[0:0] = [x.upper() + "," for x in w[a:] + w[:a]][: rng.randrange(1, len(w) + 1)]
+        rows.append((i % 50, " ".join(own), "s"))  # ids repeat with other texts
+    rows += [(100, items9 * 3000, "s"), (101, None, "s"), (102, rows[3][1], "s"), (102, rows[3][1], "s")]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = sorted((r["doc_id"], r["item_id"], r["covered_words"], r["item_words"], r["n_tiles"]) for r in decontam.contaminated(docs(spark, rows), bench).collect())
+    want = []
+    for i, text, _ in rows:
+        for k, item in items:
+            p, t = decontam.words_of(item), decontam.words_of(text)[:400]  # the long one repeats one word
+            found = naive_tiles(p, t, min(5, len(p)))
+            if sum(n for _, _, n in found) >= 0.5 * len(p):
+                want.append((i, k, sum(n for _, _, n in found), len(p), len(found)))
+    assert got == sorted(want) and {100} < {w[0] for w in want}
 
 
 def test_segments_against_brute_force():
