@@ -10,8 +10,9 @@ paragraphs can be inserted or deleted without the rest. The vector has two block
 
 Equal texts have equal fingerprints; ``combine(a, b, sign)`` inserts or deletes. Defined results: a null
 text counts as empty and has the fingerprint of no paragraph; two empty texts have likeness 1, an
-empty and another one 0; an empty table gives an empty result; repeated ids keep all their rows, ordered by
-text; rows with a null id come first. Extra columns are ignored.
+empty and another one 0; an empty table gives an empty result; repeated ids keep all their rows, ordered by the
+64-bit hash of the text, then the text; a null id stands at the least long, so such rows come first. Extra columns
+are ignored.
 """
 
 from __future__ import annotations
@@ -35,9 +36,11 @@ SENTENCE = re.compile(r"[.!?|\n]+")
 def vector(paragraphs: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """The summed wide vector of a multiset of paragraphs: (lanes mod 2^64, lanes mod 2^32)."""
     blake = hashlib.blake2b
-    data = [p.encode() for p in paragraphs]
-    raw = b"".join(blake(p, person=b"a").digest() + blake(p, person=b"b").digest() for p in data)
-    exact = np.frombuffer(raw, "<u8").reshape(-1, LANES).sum(0, dtype=np.uint64) if raw else np.zeros(LANES, np.uint64)
+    exact = np.zeros(LANES, np.uint64)
+    for at in range(0, len(paragraphs), 4096):
+        data = [p.encode() for p in paragraphs[at : at + 4096]]
+        raw = b"".join(blake(p, person=b"a").digest() + blake(p, person=b"b").digest() for p in data)
+        exact += np.frombuffer(raw, "<u8").reshape(-1, LANES).sum(0, dtype=np.uint64)
     parts = [s for p in paragraphs for s in SENTENCE.split(p) if s]
     like = np.zeros(SIGNS, np.int64)
     for at in range(0, len(parts), 4096):
@@ -79,37 +82,75 @@ def edited(text: str, following: str) -> str:
     return text[: len(text) - half] + following[:half] if half else text
 
 
-def in_order(docs: DataFrame, n_buckets: int | None = None) -> DataFrame:
-    """(bucket, ghost, doc_id, text) such that each bucket holds consecutive ids and then, as ``ghost``, the
-    first document of the next one. One shuffle of the texts; the bounds come from a sketch of the ids and
-    what is broadcast is one id per bucket."""
+#: Buckets hold about so many bytes of text; no more buckets than that, beyond which they grow (their rows stream, and
+#: sorting spills); sampled keys for each of them, which is what the driver sorts.
+BUCKET_BYTES, MAX_BUCKETS, DRAWS = 64 << 20, 16_384, 20
+_LEAST = -(2**63)
+
+
+def _bounds(keyed: DataFrame, n: int, n_bytes: int) -> list[tuple[int, int]]:
+    """n - 1 quantiles of (place, hash), drawn in proportion to size. A key that holds several buckets' share comes
+    several times."""
+    draw = F.pmod(F.xxhash64("place", "hash", "salt"), F.lit(1 << 30)) / (1 << 30)
+    drawn = sorted((r["place"], r["hash"]) for r in keyed.where(draw < F.col("size") * (n * DRAWS / max(1, n_bytes))).select("place", "hash").collect())
+    return [drawn[i * len(drawn) // n] for i in range(1, n)] if drawn else []
+
+
+def in_order(docs: DataFrame, n_buckets: int | None = None) -> tuple[DataFrame, int]:
+    """(bucket, ghost, doc_id, text, place, hash) such that each bucket holds consecutive documents and then, as
+    ``ghost``, the one that follows; and the number of buckets. Texts are shuffled once, by bucket."""
     spark = docs.sparkSession
-    n = n_buckets or 4 * partitions(spark)
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    bounds = docs.agg(F.percentile_approx("doc_id", [i / n for i in range(1, n)], 100 * n).alias("b")).first()["b"] if n > 1 else []
-    bounds = sorted(set(bounds or []))
-    ids = docs.select("doc_id")
-    at = np.array(bounds, np.int64)
-
-    @F.pandas_udf("long")
-    def bucket(doc_id: pd.Series) -> pd.Series:
-        return pd.Series(np.searchsorted(at, doc_id.to_numpy(np.int64), side="right").astype(np.int64))
-
-    code = bucket(F.coalesce("doc_id", F.lit(-(2**63))))
-    firsts = ids.groupBy(code.alias("bucket")).agg(F.min("doc_id").alias("first")).collect()  # a row per bucket
-    firsts = sorted((r["bucket"], r["first"]) for r in firsts if r["first"] is not None)
-    ghosts = [(b[1], a[0]) for a, b in zip(firsts, firsts[1:] + firsts[:1])]
-    dealt = docs.select(code.alias("bucket"), F.lit(False).alias("ghost"), "doc_id", "text")
-    ghost = spark.createDataFrame(ghosts, "doc_id long, bucket long")
-    # with repeated ids the ghost must be the first text of its id
-    extra = docs.join(F.broadcast(ghost), "doc_id").groupBy("bucket", "doc_id").agg(F.min("text").alias("text"))
-    return dealt.unionByName(extra.select("bucket", F.lit(True).alias("ghost"), "doc_id", "text"))
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), F.monotonically_increasing_id().alias("salt"))
+    keyed = keyed.withColumns({"place": F.coalesce("doc_id", F.lit(_LEAST)), "hash": F.xxhash64("text"), "size": F.octet_length("text") + 1})
+    whole = keyed.agg(F.sum("size").alias("b"), F.min(F.when(F.col("place") != _LEAST, F.struct("place", "hash"))).alias("first")).first()
+    n_bytes = whole["b"] or 0
+    n = min(MAX_BUCKETS, n_buckets or max(partitions(spark), -(-n_bytes // BUCKET_BYTES)))
+    bounds = _bounds(keyed, n, n_bytes)
+    places, hashes = (np.array(x, np.int64) for x in zip(*bounds)) if bounds else (np.empty(0, np.int64),) * 2
+
+    @F.pandas_udf("int")
+    def bucket(place: pd.Series, hash: pd.Series, salt: pd.Series) -> pd.Series:
+        """How many bounds are not above the key; equal keys that fill several buckets are dealt among these."""
+        p, h = place.to_numpy(np.int64), hash.to_numpy(np.int64)
+        lo, hi = np.searchsorted(places, p, "left"), np.searchsorted(places, p, "right")
+        for x in np.unique(p[hi > lo]):
+            mine = p == x
+            a, b = int(lo[mine][0]), int(hi[mine][0])
+            lo[mine], hi[mine] = a + np.searchsorted(hashes[a:b], h[mine], "left"), a + np.searchsorted(hashes[a:b], h[mine], "right")
+        spread = np.maximum(hi - lo, 1)
+        return pd.Series(np.where(hi > lo, lo + 1 + salt.to_numpy(np.int64) % spread, hi).astype(np.int32))
+
+    code = bucket("place", "hash", "salt")
+    firsts = {r["bucket"]: tuple(r["key"]) for r in keyed.groupBy(code.alias("bucket")).agg(F.min(F.struct("place", "hash")).alias("key")).collect()}  # a row per bucket
+    firsts |= {i + 1: k for i, k in enumerate(bounds) if bounds.count(k) > 1}  # these may be dealt otherwise next time
+    follows, key = [], tuple(whole["first"]) if whole["first"] else min(firsts.values(), default=None)  # after the last: the first with an id
+    for i in reversed(range(n)):
+        if key:
+            follows.append((i, *key))
+        key = firsts.get(i, key)
+    ghosts = spark.createDataFrame(follows, "bucket int, at long, of long")
+
+    def one_each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best: dict[tuple, str] = {}
+        for batch in batches:
+            for p, h, t in zip(*(batch.column(c).to_pylist() for c in ("place", "hash", "text"))):
+                if (p, h) not in best or t < best[p, h]:
+                    best[p, h] = t
+        yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in best], pa.int64()), pa.array([k[1] for k in best], pa.int64()), pa.array(list(best.values()), pa.string())], ["place", "hash", "text"])
+
+    asked = F.broadcast(ghosts.select("at", "of").distinct())  # at most a row per bucket
+    met = keyed.join(asked, (F.col("place") == F.col("at")) & (F.col("hash") == F.col("of"))).select("place", "hash", "text")
+    texts = met.mapInArrow(one_each, "place long, hash long, text string").groupBy("place", "hash").agg(F.min("text").alias("text"))
+    extra = texts.join(F.broadcast(ghosts), (F.col("place") == F.col("at")) & (F.col("hash") == F.col("of")))
+    dealt = keyed.select(code.alias("bucket"), F.lit(False).alias("ghost"), "doc_id", "text", "place", "hash")
+    return dealt.unionByName(extra.select("bucket", F.lit(True).alias("ghost"), F.lit(None).cast("long").alias("doc_id"), "text", "place", "hash")), n
 
 
 SCHEMA = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
 
 
-def fingerprint_edits(docs: DataFrame) -> DataFrame:
+def fingerprint_edits(docs: DataFrame, n_buckets: int | None = None) -> DataFrame:
     """Fingerprints of all documents and of their edited texts, with likenesses."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -120,18 +161,18 @@ def fingerprint_edits(docs: DataFrame) -> DataFrame:
                 for bucket, ghost, doc, text in zip(*(c.to_pylist() for c in part.columns)):
                     fp = of_text(text)
                     if held is not None:
-                        same = held[0] == bucket
-                        rows.append(_row(*held[1:], text if same else "", fp if same else of_text("")))
+                        rows.append(_row(*held[1:], text, fp))
                     held = None if ghost else (bucket, doc, text, fp)
                 if rows:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names)
-        if held is not None:  # only rows without an id have no following one
-            yield pa.RecordBatch.from_arrays([pa.array([c], t) for c, t in zip(_row(*held[1:], "", of_text("")), kinds)], names)
+        if held is not None:
+            raise AssertionError("a bucket has no following document")
 
     kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64()]
     names = [x.split()[0] for x in SCHEMA.split(", ")]
-    dealt = in_order(docs)
-    return dealt.repartition(partitions(docs.sparkSession), "bucket").sortWithinPartitions("bucket", "ghost", "doc_id", "text").mapInArrow(run, SCHEMA)
+    dealt, n = in_order(docs, n_buckets)
+    rows = dealt.repartitionById(n, "bucket").sortWithinPartitions("bucket", "ghost", "place", "hash", "text").select("bucket", "ghost", "doc_id", "text")
+    return rows.mapInArrow(run, SCHEMA)
 
 
 def _row(doc: int, text: str, fp, following: str, next_fp) -> tuple:

@@ -139,18 +139,39 @@ def test_dictionary_holds_no_secrets(spark, corpus):
     assert secret_scan.scan_secrets(docs(spark, [])).count() == 0
 
 
-def test_fingerprints(spark, corpus):
+def test_fingerprints():
     a, b = fp.of_text("one\ntwo\nthree"), fp.of_text("three\none\ntwo")
     assert fp.hexed(a) == fp.hexed(b) != fp.hexed(fp.of_text("one\ntwo"))
     assert fp.hexed(fp.combine(a, fp.of_text("three"), -1)) == fp.hexed(fp.of_text("two\none")) and fp.hexed(fp.unhexed(fp.hexed(a))) == fp.hexed(a)
-    rows = [r for r in corpus if r[0] != 5]
-    got = {r["doc_id"]: r for r in fp.fingerprint_edits(docs(spark, rows)).collect()}
-    order = sorted((r[0], r[1] or "") for r in rows if r[0] is not None)
-    for i, (doc, text) in enumerate(order):
-        new = fp.edited(text, order[(i + 1) % len(order)][1])
-        assert got[doc]["edited_sha256"] == hashlib.sha256(new.encode()).hexdigest() and got[doc]["n_chars"] == len(text)
-    assert len(got) == len(rows) and got[0]["fingerprint"] == got[103]["fingerprint"]
-    assert fp.fingerprint_edits(docs(spark, [])).count() == 0
+    many = fp.of_text("\n".join(f"line {i}" for i in range(10_000)))
+    parts = [fp.of_text("\n".join(f"line {i}" for i in range(x, x + 2500))) for x in range(0, 10_000, 2500)]
+    for p in parts[1:]:
+        parts[0] = fp.combine(parts[0], p)
+    assert fp.hexed(many) == fp.hexed(parts[0])
+
+
+def test_likeness_of_a_sentence_repeated_often():
+    many, half = fp.of_text("the same line again\n" * 40_000), fp.of_text("the same line again\n" * 20_000)
+    assert fp.likeness(many, half) > 0.99
+    assert fp.hexed(fp.unhexed(fp.hexed(many))) == fp.hexed(many)
+
+
+@pytest.mark.parametrize("n_buckets", [None, 1, 37])
+def test_edited_texts_against_brute_force(spark, corpus, n_buckets):
+    import xxhash
+
+    rows = [r for r in corpus] + [(7, "a text of its own\nfor a repeated id", "s"), (None, "no id either", "s"), (-4, "first", "s"), (200, "x. y! " * 9000, "s")] + [(50, "copies of one id", "s")] * 60
+    signed = lambda t: int(np.uint64(xxhash.xxh64_intdigest(t.encode(), seed=42)).astype(np.int64))
+    order = sorted(((-(2**63) if i is None else i), signed(t or ""), t or "", str(i)) for i, t, _ in rows)
+    first = next(x for x in order if x[0] != -(2**63))
+    want = []
+    for own, after in zip(order, [*order[1:], first]):
+        new = fp.edited(own[2], after[2])
+        a, b, c = fp.of_text(own[2]), fp.of_text(new), fp.of_text(after[2])
+        want.append((own[3], len(own[2]), hashlib.sha256(new.encode()).hexdigest(), fp.hexed(a), fp.hexed(b), fp.likeness(a, b), fp.likeness(a, c)))
+    got = [(str(r[0]), *r[1:]) for r in fp.fingerprint_edits(docs(spark, rows), n_buckets).collect()]
+    assert sorted(got) == sorted(want)
+    assert fp.fingerprint_edits(docs(spark, [])).count() == 0 and fp.fingerprint_edits(docs(spark, [(None, "alone", "s")])).count() == 1
 
 
 def shingles(text, k):
