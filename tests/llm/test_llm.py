@@ -427,29 +427,89 @@ def test_models_without_labels(spark, corpus):
     assert quality.fit(quality.features(d).selectExpr("x", "1 label")).share == 1.0
 
 
+def naive_shares(sizes, weights, most):
+    """Gives out by weight, cuts what is above the limit, and gives the rest out again."""
+    target, total = [0.0] * len(sizes), float(sum(sizes))
+    full = set()
+    while True:
+        left = total - sum(target[i] for i in full)
+        open_ = [i for i in range(len(sizes)) if i not in full]
+        for i in open_:
+            target[i] = left * weights[i] / sum(weights[j] for j in open_)
+        over = {i for i in open_ if target[i] > most * sizes[i]}
+        if not over:
+            return target
+        for i in over:
+            target[i] = most * sizes[i]
+        full |= over
+
+
+def test_targets_by_giving_out_again(spark):
+    rng = random.Random(2)
+    for _ in range(6):
+        sizes = [rng.choice([0, 1, 5, 40, 300]) for _ in range(rng.randrange(1, 9))]
+        names = rng.sample(["a", "B", "é", "z", "Z", "", "aa", "\U0001f600", "\uffee"], len(sizes) - 1) + [None]
+        t = spark.createDataFrame(list(zip(names, sizes)), "source string, size long")
+        ordered = sorted(zip(names, sizes), key=lambda x: (x[0] is None, x[0] or ""))
+        ranks = mixing.ranked(t)
+        assert [r["source"] for r in ranks.orderBy("rank").collect()] == [n for n, _ in ordered]
+        weighed = ranks.selectExpr("*", "element_at(array(5D, 2D, 1D), cast(rank % 3 + 1 as int)) weight")
+        got = [r["target"] for r in mixing.with_targets(weighed, float(sum(sizes))).orderBy("rank").collect()]
+        assert got == pytest.approx(naive_shares([s for _, s in ordered], [(5, 2, 1)[i % 3] for i in range(len(sizes))], 3.0))
+
+
 def test_mix(spark, corpus):
-    got = mixing.mix(docs(spark, corpus)).collect()
-    assert len(got) == len(corpus) and all(r["taken"] <= 3 * r["size"] for r in got)
-    size = {r[0]: len(re.findall(r"[^\x20\x09-\x0D]+", r[1] or "")) for r in corpus}
-    assert all(r["size"] == size[r["doc_id"]] for r in got)
+    rows = [*corpus, *[(None, "no id " * 30, "s0")] * 40, *[(77, "often " * 7, "s1")] * 300]
+    got = mixing.mix(docs(spark, rows)).collect()
+    assert all(r["taken"] <= 3 * r["size"] and r["taken"] == r["copies"] * r["size"] for r in got)
+    size = lambda t: len(re.findall(r"[^\x20\x09-\x0D]+", t or ""))
+    assert sorted((str(r["doc_id"]), r["size"], str(r["source"])) for r in got) == sorted((str(i), size(t), str(s)) for i, t, s in rows)
     by = defaultdict(list)
     for r in got:
         by[r["source"]].append(r)
-    for rows in by.values():
-        assert abs(sum(r["taken"] for r in rows) - rows[0]["target"]) <= max(r["size"] for r in rows) / 2 + 1
-    assert sum(r[0]["target"] for r in by.values()) == pytest.approx(sum(size[r[0]] for r in corpus))
-    assert mixing.shares([10, 1, 1], [1, 1, 1], 12) == pytest.approx([6, 3, 3])
-    assert mixing.mix(docs(spark, [])).count() == 0
-
-
-def test_balance_meets_moments(spark):
-    g = spark.createDataFrame([("a" if i % 2 else "b", 10.0 + i % 7, float(i % 5)) for i in range(200)], "source string, size double, z double")
-    total = {r["source"]: r["t"] for r in g.groupBy("source").agg({"size": "sum"}).toDF("source", "t").collect()}
-    targets = {"a": 1.5 * total["a"], "b": 0.5 * total["b"]}
-    lam, mu = mixing.balance(g, targets, {"z": 2.5})
-    w = [(r["size"] * np.exp(lam[r["source"]] + mu[0] * r["z"]), r["source"], r["z"]) for r in g.collect()]
-    assert sum(x for x, s, _ in w if s == "a") == pytest.approx(targets["a"], rel=1e-6)
-    assert sum(x * z for x, _, z in w) / sum(x for x, _, _ in w) == pytest.approx(2.5, rel=1e-6)
+    order = sorted(by, key=lambda x: (x is None, x or ""))
+    want = naive_shares([sum(r["size"] for r in by[s]) for s in order], [(5, 2, 1)[i % 3] for i in range(len(order))], 3.0)
+    for s, target in zip(order, want):
+        assert by[s][0]["target"] == pytest.approx(target) and by[s][0]["source_size"] == sum(r["size"] for r in by[s])
+        assert sum(r["rate"] * r["size"] for r in by[s]) == pytest.approx(target, rel=1e-6, abs=1e-6)
+        assert abs(sum(r["taken"] for r in by[s]) - target) <= max(r["size"] for r in by[s]) / 2 + 1
+    assert any(len({round(r["rate"], 6) for r in rows if r["size"]}) > 1 for rows in by.values())  # tilted within a source
+    again = mixing.mix(docs(spark, list(reversed(rows)))).collect()
+    assert sorted(map(str, got)) == sorted(map(str, again))
+    assert mixing.mix(docs(spark, [])).count() == 0 and [r["taken"] for r in mixing.mix(docs(spark, [(1, None, None)])).collect()] == [0]
+
+
+def test_many_equal_rows_are_dealt(spark, monkeypatch):
+    monkeypatch.setattr(mixing, "SAME", 7)
+    monkeypatch.setattr(mixing, "BLOCK", 10)
+    rows = [(1, "one two three", "a")] * 100 + [(i, "w " * (i % 9 + 1), "b") for i in range(100)]
+    got = mixing.mix(docs(spark, rows)).collect()
+    assert len(got) == 200 and all(abs(sum(r["taken"] for r in got if r["source"] == s) - next(r["target"] for r in got if r["source"] == s)) <= 20 for s in "ab")
+
+
+@pytest.mark.parametrize("most", [float("inf"), 1.7])
+def test_balance_solves_the_dual(spark, most):
+    rng = random.Random(3)
+    g = [(rng.choice("abc"), rng.uniform(1, 20), rng.uniform(-1, 2)) for _ in range(300)]
+    size = {s: sum(x for t, x, _ in g if t == s) for s in "abc"}
+    targets = {"a": 1.4 * size["a"], "b": 0.5 * size["b"], "c": 1.7 * size["c"]}
+    goal = 0.6
+    lam, m = mixing.balance(spark.createDataFrame(g, "source string, mass double, z double"), spark.createDataFrame([(s, size[s], targets[s]) for s in "abc"], "source string, size double, target double"), {"z": goal}, most)
+    lam = {r["source"]: r["l"] for r in lam.collect()}
+    w = [(x * min(most, np.exp(lam[s] + m[0] * (z - goal))), s, z) for s, x, z in g]
+    for s in "abc":
+        assert sum(x for x, t, _ in w if t == s) == pytest.approx(targets[s], rel=1e-6)
+    assert sum(x * z for x, _, z in w) / sum(x for x, _, _ in w) == pytest.approx(goal, rel=1e-6)
+    # the rates of this form that meet the sums are the nearest ones: no feasible change lowers the distance
+    rates = np.array([x / y for (x, _, _), (_, y, _) in zip(w, g)])
+    kl = lambda r: sum(y * (a * np.log(a) - a) for a, (_, y, _) in zip(r, g))
+    a = np.array([[y * (t == s) for t, y, _ in g] for s in "abc"] + [[y * z for _, y, z in g]])
+    rng = np.random.default_rng(1)
+    for _ in range(20):
+        d = rng.normal(size=len(g)) * (rates < most * (1 - 1e-9))
+        free = a * (rates < most * (1 - 1e-9))
+        d -= free.T @ np.linalg.lstsq(free @ free.T, free @ d, rcond=None)[0]
+        assert kl(rates + 1e-4 * d) >= kl(rates) - 1e-9
 
 
 def test_shards(spark, corpus):
