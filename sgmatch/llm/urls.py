@@ -1,7 +1,8 @@
 """URL filters with redirect equivalence, with DataFrame functions only.
 
-Addresses are the nodes; pages whose addresses differ only in scheme, ``www.``/``m.``, fragment, tracking
-parameters or closing slash are one node; canonical links and redirects (a refresh header in the page) are edges.
+Addresses without scheme and fragment are the nodes; canonical links and redirects (a refresh header in the page, or
+a given log) are edges. Other hosts or parameters are one page only where such an edge says so. Targets are resolved
+against the page's address: absolute, without scheme, from the root, a query, or relative with ``.`` and ``..``.
 Connected components of these edges carry decisions to aliases: a page that no rule fits is blocked if a member of
 its component is blocked by rule, unless a member is allowed by rule, which takes precedence. All else is allowed.
 
@@ -43,25 +44,44 @@ def rule(host: Column, path: Column, rules=RULES) -> tuple[Column, Column]:
 
 
 def node(url: Column) -> Column:
-    """Digest of the address without what doesn't change the page; null without a host."""
-    h = F.regexp_replace(host(url), r"^(?:www|m)\.", "")
-    p = F.regexp_replace(path(url), r"/+\z", "")
+    """Digest of the address without scheme and fragment; null without a host."""
+    h, p = host(url), path(url)
     query = F.regexp_extract(url, r"^[^?#]*\?([^#]*)", 1)
-    kept = F.array_join(F.array_sort(F.filter(F.split(query, "&"), lambda q: (q != "") & ~q.rlike(r"^(?:utm_[a-z]+|ref|gclid|fbclid)="))), "&")
-    return F.when(h != "", F.md5(F.concat_ws("\n", h, p, kept)))
+    return F.when(h != "", F.md5(F.concat_ws("\n", h, F.when(p == "", "/").otherwise(p), query)))
+
+
+def resolve(base: Column, target: Column) -> Column:
+    """The address that ``target`` means on the page ``base``; null where it isn't one of a page, or the page itself."""
+    scheme, root = F.regexp_extract(base, r"^([^:/?#]+):", 1), F.regexp_extract(base, r"^((?s:.*?)://[^/?#]*)", 1)
+    bare = F.regexp_extract(target, r"^([^?#]*)", 1)
+    after = F.regexp_extract(target, r"^[^?#]*(\?[^#]*)?", 1)
+    folder = F.regexp_extract(path(base), r"^(.*/)", 1)
+    whole = F.when(bare.startswith("/"), bare).otherwise(F.concat(F.when(folder == "", "/").otherwise(folder), bare))
+    parts = F.split(whole, "/")
+    up = lambda seen: F.when(F.size(seen) > 1, F.slice(seen, 1, F.size(seen) - 1)).otherwise(seen)
+    step = lambda seen, x: F.when(x == "..", up(seen)).when(x == ".", seen).otherwise(F.concat(seen, F.array(x)))
+    kept = F.aggregate(parts, F.expr("cast(array() as array<string>)"), step)
+    ends = F.element_at(parts, -1).isin(".", "..")
+    walked = F.concat(F.array_join(kept, "/"), F.when(ends, "/").otherwise(""))
+    out = F.when(target.rlike(r"^[A-Za-z][A-Za-z0-9+.-]*:"), F.when(target.contains("://"), target))
+    out = out.when(target.startswith("//"), F.concat(scheme, F.lit(":"), target))
+    out = out.when((bare == "") & (after != ""), F.concat(root, path(base), after))
+    return F.when(root != "", out.when(bare != "", F.concat(root, walked, after)))
 
 
 def links(pages: DataFrame) -> DataFrame:
-    """(url, target) of canonical links and refresh redirects, absolute or from the host's root."""
-    html = F.substring("html", 1, 1 << 30)
+    """(url, target) of canonical links and refresh redirects, resolved."""
+    html = F.col("html")
     tag = r"(?is)<link\b[^>]*>"
     meta = r"(?is)<meta\b[^>]*>"
-    canonical = F.transform(F.filter(F.regexp_extract_all(html, F.lit(tag), F.lit(0)), lambda t: t.rlike(r"(?is)\brel\s*=\s*[\"']?canonical\b")), lambda t: F.regexp_extract(t, r"(?is)\bhref\s*=\s*[\"']?([^\"'\s>]+)", 1))
-    refresh = F.transform(F.filter(F.regexp_extract_all(html, F.lit(meta), F.lit(0)), lambda t: t.rlike(r"(?is)\bhttp-equiv\s*=\s*[\"']?refresh\b")), lambda t: F.regexp_extract(t, r"(?is)\burl\s*=\s*[\"']?([^\"'\s>]+)", 1))
+    of = lambda name: rf"(?is)\b{name}\s*=\s*(?:\"\s*([^\">]*?)\s*\"|'\s*([^'>]*?)\s*'|([^\"'\s>]+))"
+    pick = lambda t, pattern: F.concat(*(F.regexp_extract(t, pattern, i) for i in (1, 2, 3)))
+    canonical = F.transform(F.filter(F.regexp_extract_all(html, F.lit(tag), F.lit(0)), lambda t: t.rlike(r"(?is)\brel\s*=\s*[\"']?\s*canonical\b")), lambda t: pick(t, of("href")))
+    moved = r"(?is)\bcontent\s*=\s*[\"']?[^>]*?\burl\s*=\s*[\"']?\s*([^\"'\s>]+)"
+    refresh = F.transform(F.filter(F.regexp_extract_all(html, F.lit(meta), F.lit(0)), lambda t: t.rlike(r"(?is)\bhttp-equiv\s*=\s*[\"']?\s*refresh\b")), lambda t: F.regexp_extract(t, moved, 1))
     some = pages.where(F.col("html").isNotNull() & F.col("url").isNotNull() & F.col("html").rlike("(?i)canonical|refresh"))
-    root = F.regexp_extract("url", r"^((?s:.*?)://[^/?#]*)", 1)
-    target = some.select("url", F.explode(F.concat(canonical, refresh)).alias("t")).where("t <> ''")
-    return target.select("url", F.when(F.col("t").startswith("//"), F.concat(F.lit("http:"), F.col("t"))).when(F.col("t").startswith("/"), F.concat(root, F.col("t"))).otherwise(F.col("t")).alias("target")).where("target like '%://%'")
+    target = some.select("url", F.explode(F.concat(canonical, refresh)).alias("t")).select("url", F.replace(F.col("t"), F.lit("&amp;"), F.lit("&")).alias("t")).where("t <> ''")
+    return target.select("url", resolve(F.col("url"), F.col("t")).alias("target")).where("target is not null")
 
 
 def judge(pages: DataFrame, rules=RULES, extra_links: DataFrame | None = None) -> DataFrame:
@@ -97,19 +117,35 @@ OP10_SQL = rf"""
 WITH RECURSIVE tags AS (
   SELECT url, unnest(regexp_extract_all(html, '(?is)<(?:link|meta)\b[^>]*>')) AS tag FROM pages WHERE url IS NOT NULL),
 raw AS (
-  SELECT url, CASE WHEN regexp_matches(tag, '(?is)^<link') AND regexp_matches(tag, '(?is)\brel\s*=\s*["'']?canonical\b') THEN regexp_extract(tag, '(?is)\bhref\s*=\s*["'']?([^"''\s>]+)', 1)
-    WHEN regexp_matches(tag, '(?is)^<meta') AND regexp_matches(tag, '(?is)\bhttp-equiv\s*=\s*["'']?refresh\b') THEN regexp_extract(tag, '(?is)\burl\s*=\s*["'']?([^"''\s>]+)', 1) END AS t FROM tags),
+  SELECT url, replace(CASE
+    WHEN regexp_matches(tag, '(?is)^<link') AND regexp_matches(tag, '(?is)\brel\s*=\s*["'']?\s*canonical\b')
+      THEN trim(regexp_extract(tag, '(?is)\bhref\s*=\s*("[^">]*"|''[^''>]*''|[^"''\s>]+)', 1), '"'' ')
+    WHEN regexp_matches(tag, '(?is)^<meta') AND regexp_matches(tag, '(?is)\bhttp-equiv\s*=\s*["'']?\s*refresh\b')
+      THEN regexp_extract(tag, '(?is)\bcontent\s*=\s*["'']?[^>]*?\burl\s*=\s*["'']?\s*([^"''\s>]+)', 1) END, '&amp;', '&') AS t FROM tags),
+cut AS (
+  SELECT url, t, regexp_extract(url, '^([^:/?#]+):', 1) AS scheme, regexp_extract(url, '^((?s:.*?)://[^/?#]*)', 1) AS root,
+    regexp_extract(url, '^(?s:.*?)://[^/?#]*([^?#]*)', 1) AS own, regexp_extract(t, '^([^?#]*)', 1) AS bare, regexp_extract(t, '^[^?#]*(\?[^#]*)?', 1) AS more
+  FROM raw WHERE t <> ''),
+walk AS (
+  SELECT *, string_split(CASE WHEN starts_with(bare, '/') THEN bare ELSE coalesce(nullif(regexp_extract(own, '^(.*/)', 1), ''), '/') || bare END, '/') AS parts FROM cut),
+steps AS (
+  SELECT DISTINCT url, t, parts, 0 AS i, CAST([] AS VARCHAR[]) AS seen FROM walk
+  UNION ALL SELECT url, t, parts, i + 1, CASE parts[i + 1] WHEN '.' THEN seen WHEN '..' THEN CASE WHEN len(seen) > 1 THEN seen[:-2] ELSE seen END ELSE list_append(seen, parts[i + 1]) END
+  FROM steps WHERE i < len(parts)),
+walked AS (SELECT url, t, array_to_string(seen, '/') || CASE WHEN parts[-1] IN ('.', '..') THEN '/' ELSE '' END AS gone FROM steps WHERE i = len(parts)),
 link AS (
-  SELECT * FROM (SELECT url, CASE WHEN starts_with(t, '//') THEN 'http:' || t WHEN starts_with(t, '/') THEN regexp_extract(url, '^((?s:.*?)://[^/?#]*)', 1) || t ELSE t END AS target FROM raw WHERE t <> '')
-  WHERE contains(target, '://')),
+  SELECT * FROM (
+    SELECT url, CASE WHEN root = '' THEN NULL WHEN regexp_matches(t, '^[A-Za-z][A-Za-z0-9+.-]*:') THEN CASE WHEN contains(t, '://') THEN t END
+      WHEN starts_with(t, '//') THEN scheme || ':' || t WHEN bare = '' AND more <> '' THEN root || own || more WHEN bare <> '' THEN root || gone || more END AS target
+    FROM walk JOIN walked USING (url, t))
+  WHERE target IS NOT NULL),
 adr AS (SELECT DISTINCT url FROM (SELECT url FROM pages UNION ALL SELECT target FROM link) WHERE url IS NOT NULL),
-cut AS (
+split AS (
   SELECT url, translate(regexp_extract(url, '^(?s:.*?)://([^/?#]*)', 1), '{UPPER}', '{LOWER}') AS host, regexp_extract(url, '^(?s:.*?)://[^/?#]*([^?#]*)', 1) AS path,
     regexp_extract(url, '^[^?#]*\?([^#]*)', 1) AS query FROM adr),
 named AS (
   SELECT url, host, path, {_rule_sql('rule')} AS rule, {_rule_sql('verdict')} AS own,
-    CASE WHEN regexp_replace(host, '^(?:www|m)\.', '') <> '' THEN md5(concat_ws(chr(10), regexp_replace(host, '^(?:www|m)\.', ''), regexp_replace(path, '/+\z', ''),
-      array_to_string(list_sort(list_filter(string_split(query, '&'), lambda q: q <> '' AND NOT regexp_matches(q, '^(?:utm_[a-z]+|ref|gclid|fbclid)='))), '&'))) END AS node FROM cut),
+    CASE WHEN host <> '' THEN md5(concat_ws(chr(10), host, CASE path WHEN '' THEN '/' ELSE path END, query)) END AS node FROM split),
 edge AS (
   SELECT a.node AS a, b.node AS b FROM link JOIN named a ON a.url = link.url JOIN named b ON b.url = link.target WHERE a.node <> b.node
   UNION SELECT b.node, a.node FROM link JOIN named a ON a.url = link.url JOIN named b ON b.url = link.target WHERE a.node <> b.node),

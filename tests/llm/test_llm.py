@@ -548,18 +548,88 @@ def test_shards_balance_and_keep_equal_texts(spark, tmp_path, monkeypatch, range
     assert {c for c, s in homes.items() if len(s) > 1} == heavy  # only these outweigh a shard
 
 
+PAGE = "page_id long, url string, html string, host string"
+
+
+def pages(spark, rows):
+    return spark.createDataFrame([(*r, "h") for r in rows], PAGE)
+
+
+def head(tag):
+    return f"<html><head>{tag}</head></html>"
+
+
 def test_urls(spark):
-    page = lambda tag: f"<html><head>{tag}</head></html>"
     rows = [
-        (1, "http://A.Example.com/en/7?x=1", None), (2, "https://q.example.com/en/8", ""), (3, "http://x.org/a", page('<link rel="canonical" href="http://y.org/es/1">')),
-        (4, "http://z.org/b", page('<meta http-equiv="refresh" content="0; url=http://x.org/a">')), (5, None, None), (6, "no scheme", None), (7, "http://x.net/de/1", None),
-        (8, "http://k.org/c", page('<link rel=canonical href=http://x.net/de/1>')), (9, "https://www.x.org/a/?utm_source=f#t", None), (9, "https://www.x.org/a/?utm_source=f#t", None),
-        (10, "http://m.org/d", page('<link rel="canonical" href="http://y.org/es/1"><link rel="canonical" href="http://x.net/de/9">')),
+        (1, "http://A.Example.com/en/7?x=1", None), (2, "https://q.example.com/en/8", ""), (3, "http://x.org/a", head('<link rel="canonical" href="http://y.org/es/1">')),
+        (4, "http://z.org/b", head('<meta http-equiv="refresh" content="0; url=http://x.org/a">')), (5, None, None), (6, "no scheme", None), (7, "http://x.net/de/1", None),
+        (8, "http://k.org/c", head('<link rel=canonical href=http://x.net/de/1>')), (9, "https://x.org/a#t", None), (9, "https://x.org/a#t", None), (11, "https://www.x.org/a", None),
+        (10, "http://m.org/d", head('<link rel="canonical" href="http://y.org/es/1"><link rel="canonical" href="http://x.net/de/9">')),
     ]
-    got = {r["page_id"]: (r["host"], r["path"], r["rule"], r["verdict"]) for r in urls.judge(spark.createDataFrame([(*r, "h") for r in rows], "page_id long, url string, html string, host string")).collect()}
+    got = {r["page_id"]: (r["host"], r["path"], r["rule"], r["verdict"]) for r in urls.judge(pages(spark, rows)).collect()}
     assert got[1] == ("a.example.com", "/en/7", "example.com/en/7", "allow") and got[2][2:] == ("com/en/", "block")
     assert got[5] == ("", "", None, "allow") == got[6] and got[7][3] == "allow" and got[8][3] == "allow"
-    assert got[10][3] == "allow"  # its component holds an allowed and a blocked page
+    assert got[10][3] == "allow" == got[11][3]  # its component holds an allowed and a blocked page; another host is another page
+    assert got[3][3] == "allow" == got[9][3]  # the same component
+    alone = {r["page_id"]: r["verdict"] for r in urls.judge(pages(spark, [r for r in rows if r[0] != 10])).collect()}
+    assert [alone[i] for i in (3, 4, 9, 11)] == ["block", "block", "block", "allow"]
+    assert urls.judge(pages(spark, [])).count() == 0
+
+
+def test_targets_are_resolved(spark):
+    from urllib.parse import urljoin
+
+    bases = ["http://h.org/a/b/c?q=1#f", "https://h.org", "http://h.org/", "http://H.org/a/", "http://h.org/x?u=/y/z"]
+    targets = ["page2.html", "../x", "?id=3", "/r/s", "//o.org/p", "http://q.org/1?x#y", "./a/./b/../c", "../../../up", "a/..", ".", "x?y=../z"]
+    rows = [(b, t, urljoin(b, t).split("#")[0]) for b in bases for t in targets]
+    got = spark.createDataFrame(rows, "b string, t string, want string").select("b", "t", "want", urls.resolve(urls.F.col("b"), urls.F.col("t")).alias("got")).collect()
+    assert all((r["got"] or "").split("#")[0] == r["want"] for r in got), [r for r in got if (r["got"] or "").split("#")[0] != r["want"]]
+    none = spark.createDataFrame([("http://h.org/a", "#top"), ("http://h.org/a", "mailto:x@y"), ("no scheme", "x")], "b string, t string")
+    assert all(r[0] is None for r in none.select(urls.resolve(urls.F.col("b"), urls.F.col("t"))).collect())
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_redirects_against_brute_force(spark, tmp_path, seed):
+    import duckdb
+
+    rng = random.Random(seed)
+    hosts = ["a.com", "b.org", "www.b.org", "c.net", "example.net"]
+    where = [f"/{x}/{i}" for x in ("en", "es", "de", "fr") for i in range(4)]
+    rows = []
+    for i in range(60):
+        html = None
+        if rng.random() < 0.5:
+            to = rng.choice(["", "http://" + rng.choice(hosts), "//" + rng.choice(hosts), "..", "."]) + rng.choice(where)
+            html = head(f'<link href="{to}" rel="canonical">' if rng.random() < 0.5 else f"<META HTTP-EQUIV='refresh' CONTENT='1;URL={to}'>")
+        rows.append((i, rng.choice(["http://", "https://"]) + rng.choice(hosts) + rng.choice(where) + rng.choice(["", "?a=1", "#x"]), html))
+    table = pages(spark, rows)
+    key = {}
+    for i, u, html in rows:
+        key[i] = u.split("#")[0].split("://")[1]
+    near = defaultdict(set)
+    for r in urls.links(table).collect():
+        a, b = (x.split("#")[0].split("://")[1] for x in (r["url"], r["target"]))
+        near[a].add(b), near[b].add(a)
+
+    def own(k):
+        host, _, at = k.split("?")[0].partition("/")
+        fits = [(len(h + p), v) for v, h, p in urls.RULES if (host == h or host.endswith("." + h)) and f"/{at}".startswith(p)]
+        return max(fits)[1] if fits else None
+
+    got = {r["page_id"]: r["verdict"] for r in urls.judge(table).collect()}
+    for i, k in key.items():
+        seen, todo = set(), [k]
+        while todo:
+            if (x := todo.pop()) not in seen:
+                seen.add(x)
+                todo += near[x]
+        found = {own(x) for x in seen}
+        assert got[i] == (own(k) or ("block" if "block" in found and "allow" not in found else "allow"))
+    assert len(set(got.values())) == 2 and near
+    table.write.parquet(f"file://{tmp_path}/pages.parquet")
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW pages AS SELECT * FROM '{tmp_path}/pages.parquet/*.parquet'")
+    assert {(r[0], r[4], r[5]) for r in con.execute(urls.OP10_SQL).fetchall()} == {(r["page_id"], r["verdict"], r["component"]) for r in urls.judge(table).collect()}
 
 
 def test_pipeline_stages(spark):
