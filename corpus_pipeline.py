@@ -12,7 +12,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 from sgmatch.llm import decontam, mixing, neardup, sharding, toxicity
-from sgmatch.llm.common import shared_folder
+from sgmatch.llm.common import remove, shared_folder
 
 STAGES = [
     ("toxicity", toxicity.stage),
@@ -28,7 +28,7 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages in order. What a stage keeps is written to the shared folder and reread; what an earlier stage
-    wrote is removed once the next one is written."""
+    wrote is removed once the next one is written; the last table stays, as the result reads it."""
     folder = f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}"
     docs, path = spark.read.parquet(f"{sf_dir}/documents.parquet"), None
     for name, stage in STAGES:
@@ -36,12 +36,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         stage(spark, docs, sf_dir).write.parquet(out)
         docs = spark.read.parquet(out)
         if path:
-            _remove(spark, path)
+            remove(spark, path)
         path = out
     return docs
-
-
-def _remove(spark: SparkSession, path: str) -> None:
-    jvm = spark.sparkContext._jvm
-    at = jvm.org.apache.hadoop.fs.Path(path)
-    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)

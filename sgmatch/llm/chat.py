@@ -64,11 +64,19 @@ class Codec:
         return self.encoding.decode(list(ids))
 
 
+def _vocabulary(path: str) -> bytes:
+    """The ranks file, of bounded size, as the driver reads it."""
+    try:
+        with open(path, "rb") as f:
+            return f.read()
+    except FileNotFoundError as e:
+        raise FileNotFoundError(f"no vocabulary at {path}: pass the path of a byte-level ranks file as vocabulary=") from e
+
+
 def format_turns(conversations: DataFrame, vocabulary: str = VOCABULARY, trained: tuple[str, ...] = ROLES_TRAINED) -> DataFrame:
     """One row per turn with its ids, loss mask and segment ends. No shuffle: turns are independent."""
     spark = conversations.sparkSession
-    with open(vocabulary, "rb") as f:  # one vocabulary file, of bounded size
-        shared = spark.sparkContext.broadcast(f.read())
+    shared = spark.sparkContext.broadcast(_vocabulary(vocabulary))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = Codec(shared.value)
@@ -94,8 +102,7 @@ def read_back(turns: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
     sequential by its definition; encoding and decoding, the costly part, isn't.
     """
     spark = turns.sparkSession
-    with open(vocabulary, "rb") as f:
-        shared = spark.sparkContext.broadcast(f.read())
+    shared = spark.sparkContext.broadcast(_vocabulary(vocabulary))
 
     def parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = Codec(shared.value)

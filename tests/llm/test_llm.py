@@ -350,7 +350,7 @@ def test_monotone_against_least_squares():
         assert got == pytest.approx(want)
 
 
-def toxic_twin(labelled):
+def toxic_twin(labelled, split=all_segments):
     """The model from its definition, with plain counts; labelled: (text, label)."""
     import math
 
@@ -379,7 +379,7 @@ def toxic_twin(labelled):
 
     def found(text, size):
         s = np.array([max((weights.get(x, other) for x in toxicity.TOKEN.findall(raw)), default=other) for raw in (text or "").lower().split()])
-        values = [float(v.expected) for _, _, v in all_segments(s)] if len(s) else []
+        values = [float(getattr(v, "expected", v)) for _, _, v in split(s)] if len(s) else []
         base = math.log(size * len(s)) if len(s) else 0.0
         return sum(hi * x - base for x in values if hi * x > base), max(values, default=0.0), len(s)
 
@@ -393,6 +393,11 @@ def toxic_twin(labelled):
     return lambda x: float(fitted(found(x, size)[0]))
 
 
+def toxic_twin_fast(labelled):
+    """With the operator's own segments, which test_every_maximal_segment holds against their definition."""
+    return toxic_twin(labelled, toxicity.segments)
+
+
 def test_toxic_scores_equal_the_definition(spark):
     rng = random.Random(12)
     plain, bad = [f"w{i}" for i in range(40)], ["vile", "awful", "scum"]
@@ -409,6 +414,43 @@ def test_toxic_scores_equal_the_definition(spark):
     assert toxicity.score(docs(spark, []), model).count() == 0
 
 
+def test_quality_scores_equal_the_definition(spark, corpus):
+    rng = random.Random(20)
+    good = lambda: words(rng, rng.randrange(5, 60)).capitalize() + ". The end.\nMore, of it!"
+    junk = lambda: "\n".join(rng.choice(["BUY NOW!!!", "$$$ 100% | win", "x x x x", "### 999"]) for _ in range(rng.randrange(2, 20)))
+    labelled = [(i, good() if i % 2 else junk(), "s") for i in range(120)]
+    x = {i: np.array(quality.statistics(t)) for i, t, _ in labelled}
+    model = quality.fit(quality.features(docs(spark, labelled)).selectExpr("x", "cast(doc_id % 2 as int) label"))
+    one = {c: np.array([v for i, v in x.items() if i % 2 == c]) for c in (0, 1)}
+    cov = {c: np.cov(v.T, bias=True) for c, v in one.items()}
+    pooled, d = sum(len(one[c]) * cov[c] for c in (0, 1)) / 120, len(quality.FEATURES)
+
+    def density(v, c):
+        m = 0.98 * (0.9 * cov[c] + 0.1 * pooled) + 0.02 * np.trace(0.9 * cov[c] + 0.1 * pooled) / d * np.eye(d) + 1e-9 * np.eye(d)
+        off = v - one[c].mean(0)
+        return np.log(0.5) - 0.5 * off @ np.linalg.solve(m, off) - 0.5 * np.linalg.slogdet(m)[1]
+
+    raw = lambda v: float(np.clip(density(v, 1) - density(v, 0), -60, 60))
+    bins = defaultdict(list)
+    for i, v in x.items():
+        bins[np.floor(raw(v))].append((raw(v), i % 2))
+    fitted = Monotone.fit([np.mean([r for r, _ in b]) for b in bins.values()], [sum(y for _, y in b) for b in bins.values()], [len(b) for b in bins.values()])
+    rows = [*labelled, *corpus, (500, None, None), (500, "", "s"), (501, junk(), "s"), (501, junk(), "s")]
+    table = quality.features(docs(spark, rows))
+    got = table.select("doc_id", quality._apply(table, "x", model).alias("score")).collect()
+    want = [(str(i), round(float(fitted(raw(np.array(quality.statistics(t))))), 6)) for i, t, _ in rows]
+    assert sorted((str(r[0]), round(r[1], 6)) for r in got) == sorted(want)
+    assert len({r[1] for r in got}) > 2 and quality.features(docs(spark, [])).count() == 0
+
+
+def test_statistics_by_hand():
+    got = dict(zip(quality.FEATURES, quality.statistics("Aa b b!\nAa 12|")))
+    assert got["words"] == pytest.approx(np.log(6)) and got["upper"] == pytest.approx(np.log1p(100 * 2 / 14)) and got["bangs"] == pytest.approx(np.log1p(100 / 14))
+    assert got["digits"] == got["upper"] and got["pipes"] == got["bangs"] and got["line_words"] == pytest.approx(np.log1p(2.5)) and got["longest_word"] == pytest.approx(np.log(4))
+    assert got["repeats"] == 0 and got["distinct"] == pytest.approx(np.log(4 / 5) / np.log(6)) and got["line_repeats"] == 0
+    assert set(quality.statistics(None)) == set(quality.statistics(" \n")) == {0.0}
+
+
 @pytest.mark.parametrize("op, column, held", [("op8_toxicity", "toxic", 0.95), ("op2_quality", "quality", 0.97)])
 def test_held_out_accuracy(spark, op, column, held):
     from sgmatch.llm.entries import QUERIES
@@ -642,3 +684,53 @@ def test_pipeline_stages(spark):
     left = out.select("doc_id", "text").distinct()
     assert decontam.contaminated(left, spark.read.parquet(f"{sf}/benchmark.parquet")).count() == 0
     assert neardup.near_duplicates(left.dropDuplicates(["doc_id"])).where("not kept").count() == 0
+
+
+def test_pipeline_equals_its_stages_by_brute_force(spark):
+    """run() keeps exactly the documents that the plain versions of the four filters keep, as often as the mix says."""
+    import corpus_pipeline
+
+    sf = "/root/testdata/sf0.001"
+    table = spark.read.parquet(f"{sf}/documents.parquet")
+    rows = [(r["doc_id"], r["text"], r["source"]) for r in table.collect()]
+    labels = {r["doc_id"]: r["toxic"] for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}
+    import zlib
+
+    labelled = [(t, labels[i]) for i, t, _ in rows if i in labels and labels[i] is not None and zlib.crc32(str(i).encode()) % 3 != 1]
+    score = toxic_twin_fast(labelled)
+    rows = [r for r in rows if score(r[1]) < toxicity.THRESHOLD]
+    root = exact_components([r[:2] for r in rows], 5)
+    rows = [r for r in rows if root[r[0]] == r[0]]
+    items = [decontam.words_of(r["text"]) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
+
+    def holds(text):
+        have = decontam.words_of(text)
+        near = {tuple(have[i : i + 5]) for i in range(len(have))}
+        for p in items:
+            if p and any(tuple(p[i : i + 5]) in near for i in range(max(1, len(p) - 4))):
+                number = {w: i for i, w in enumerate(dict.fromkeys(p))}
+                a, b = np.array([number[w] for w in p]), np.array([number.get(w, -1) for w in have])
+                if sum(n for _, _, n in decontam.tiles(a, b, min(5, len(p)))) >= 0.5 * len(p):
+                    return True
+        return False
+
+    rows = [r for r in rows if not holds(r[1])]
+    schema = "doc_id long, text string, source string"
+    copies = {r["doc_id"]: r["copies"] if r["size"] else 1 for r in mixing.mix(spark.createDataFrame(rows, schema)).collect()}
+    out = corpus_pipeline.run(spark, sf).collect()
+    texts = {r[0]: r[1] for r in rows}
+    assert sorted((r["doc_id"], r["text"]) for r in out) == sorted((i, texts[i]) for i, n in copies.items() for _ in range(n))
+
+
+@pytest.mark.parametrize("rows", [[], [(None, None, None), (1, None, None), (1, "", "s"), (2, "short", None)]])
+def test_stages_take_empty_tables_and_nulls(spark, tmp_path, rows):
+    import corpus_pipeline
+
+    spark.createDataFrame([(1, 1, 0), (None, None, None)], "doc_id long, quality int, toxic int").write.parquet(f"file://{tmp_path}/labels.parquet")
+    spark.createDataFrame([], "item_id long, text string").write.parquet(f"file://{tmp_path}/benchmark.parquet")
+    d = docs(spark, rows)
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, d, f"file://{tmp_path}")
+        assert out.count() == len(rows) and (name == "sharding" or out.columns == d.columns), name
+
+
