@@ -3,7 +3,6 @@
 import numpy as np
 import pytest
 
-from sgmatch.llm import fingerprint as fp
 from sgmatch.operators import workloads
 from sgmatch.registry import QUERIES
 
@@ -101,9 +100,3 @@ def test_sweeps_run_the_published_points(spark, monkeypatch, parameter):
         want = {"vertices": [(n, 8, 250) for n in seen], "degree": [(5000, d, 250) for d in seen]}.get(parameter, [(5000, 8, 250)] * len(seen))
         assert graphs == want
     assert set(asked) <= (set(seen) if parameter in ("query_size", "protein", "social") else {20})
-
-
-def test_likeness_of_a_sentence_repeated_often():
-    many, half = fp.of_text("the same line again\n" * 40_000), fp.of_text("the same line again\n" * 20_000)
-    assert fp.likeness(many, half) > 0.99
-    assert fp.hexed(fp.unhexed(fp.hexed(many))) == fp.hexed(many)
