@@ -84,7 +84,6 @@ def balance(cells: DataFrame, sources: DataFrame, moments: dict[str, float] | No
     k, m, last = len(moments), [0.0] * len(moments), math.inf
     first = F.when(F.col("target") <= 0, F.lit(None)).when(F.col("target") >= F.col("size") * most * (1 - 1e-12), F.lit(math.inf)).otherwise(F.log(F.try_divide("target", "size")))
     now = cut(sources.withColumns({"l": first.cast("double"), "_lo": F.lit(-60.0), "_hi": F.lit(60.0)}))
-    few = now.count() <= FEW_SOURCES
     total = now.agg(F.sum("target").alias("t")).first()["t"] or 0.0
     z = [F.col(name) - F.lit(float(goal)) for name, goal in moments.items()]
     pairs = list(combinations_with_replacement(range(k), 2))
@@ -92,13 +91,13 @@ def balance(cells: DataFrame, sources: DataFrame, moments: dict[str, float] | No
         table = now.where("l is not null").select(F.col("source").alias("_of"), "l")
         one = F.exp(F.col("l") + tilt(moments, m))
         rate, slope = F.least(one, F.lit(most)), F.when(one < most, one).otherwise(0.0)
-        met = cells.join(F.broadcast(table) if few else table, F.col("source").eqNullSafe(F.col("_of")))
+        met = cells.join(table.hint("merge"), F.col("source").eqNullSafe(F.col("_of")))  # a broadcast each round would pile up
         w, v = F.col("mass") * rate, F.col("mass") * slope
         sums = [F.sum(w).alias("_a"), F.sum(v).alias("_d")]
         sums += [F.sum(w * x).alias(f"_g{i}") for i, x in enumerate(z)] + [F.sum(v * x).alias(f"_b{i}") for i, x in enumerate(z)] + [F.sum(v * z[i] * z[j]).alias(f"_c{i}_{j}") for i, j in pairs]
         per = met.groupBy(F.col("_of")).agg(*sums)
         gap, d = F.when(F.col("l") < math.inf, F.col("target") - F.col("_a")).otherwise(0.0), F.greatest("_d", F.col("_a") * 1e-3)
-        now = cut(now.join(F.broadcast(per) if few else per, F.col("source").eqNullSafe(F.col("_of")), "left").drop("_of").withColumns({"_gap": gap, "_d": d}))
+        now = cut(now.join(per.hint("merge"), F.col("source").eqNullSafe(F.col("_of")), "left").drop("_of").withColumns({"_gap": gap, "_d": d}))
         live = F.col("l").isNotNull() & (F.col("l") < math.inf)
         out = now.agg(
             F.max(F.abs("_gap")).alias("worst"), *(F.sum(f"_g{i}").alias(f"g{i}") for i in range(k)), *(F.sum(F.when(live, F.col(f"_b{i}") * F.col("_gap") / F.col("_d"))).alias(f"r{i}") for i in range(k)),
