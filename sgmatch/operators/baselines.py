@@ -6,7 +6,6 @@ from collections import Counter
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from sgmatch.operators.graph import LabeledGraph, degrees
 from sgmatch.operators.match import label_candidates
@@ -66,31 +65,44 @@ def unit_candidates(units: DataFrame, q: QueryGraph, rho: float = 0.0) -> DataFr
     return met.where("m1 <= slack and m2 <= slack and m3 <= slack").select("qid", "vid", (F.col("m1") + F.col("m2") + F.col("m3")).cast("long").alias("missing"))
 
 
-def match_units(g: LabeledGraph, q: QueryGraph, units: DataFrame | None = None, rho: float = 0.25, important: float = 0.15) -> DataFrame:
+def unit_plan(q: QueryGraph, important: float = 0.15) -> dict[int, list[tuple[int, list[int]]]]:
+    """{anchor: [(next vertex, its matched neighbours)]} for the best-connected query vertices."""
+    degree, out = {v: len(q.neighbours(v)) for v in range(q.n)}, {}
+    for first in sorted(range(q.n), key=lambda v: (-degree[v], v))[: max(1, int(important * q.n))]:
+        order, steps = [first], []
+        while len(order) < q.n:
+            i = min((v for v in range(q.n) if v not in order and q.neighbours(v) & set(order)), key=lambda v: (-len(q.neighbours(v) & set(order)), -degree[v], v))
+            steps.append((i, [j for j in order if j in q.neighbours(i)]))
+            order.append(i)
+        out[first] = steps
+    return out
+
+
+def match_units(g: LabeledGraph, q: QueryGraph, units: DataFrame | None = None, rho: float = 0.25, important: float = 0.15, cut_every: int = 5) -> DataFrame:
     """Some matches, perhaps wrong ones: anchors for the best-connected query vertices, then for each further vertex the
     single best neighbour of the matched ones. (m0..., wrong_edges)."""
     units = cut(build_units(g)) if units is None else units
     cand = cut(unit_candidates(units, q, rho))
-    degree = {v: len(q.neighbours(v)) for v in range(q.n)}
-    anchors = sorted(range(q.n), key=lambda v: (-degree[v], v))[: max(1, int(important * q.n))]
-    arcs, out = g.links(), None
-    for first in anchors:
-        order, front = [first], cand.where(f"qid = {first}").select(F.col("vid").alias(f"m{first}"))
-        while len(order) < q.n:
-            i = min((v for v in range(q.n) if v not in order and q.neighbours(v) & set(order)), key=lambda v: (-len(q.neighbours(v) & set(order)), -degree[v], v))
-            back = [j for j in order if j in q.neighbours(i)]
-            names = [f"m{j}" for j in order]
-            options = front.join(arcs.select(F.col("a").alias(f"m{back[0]}"), F.col("b").alias(f"m{i}")), f"m{back[0]}").join(cand.where(f"qid = {i}").select(F.col("vid").alias(f"m{i}"), "missing"), f"m{i}").where(" and ".join(f"m{i} <> {n}" for n in names))
-            best = Window.partitionBy(*names).orderBy("missing", f"m{i}")
-            front = options.withColumn("_r", F.row_number().over(best)).where("_r = 1").select(*names, f"m{i}")
-            order.append(i)
+    hosts = cand.select("vid").distinct()
+    arcs, out = cut(g.links().join(hosts.withColumnRenamed("vid", "a"), "a", "left_semi").join(hosts.withColumnRenamed("vid", "b"), "b", "left_semi").select("a", "b")), None
+    for first, steps in unit_plan(q, important).items():
+        names, front = [f"m{first}"], cand.where(f"qid = {first}").select(F.col("vid").alias(f"m{first}"))
+        for n, (i, back) in enumerate(steps, 1):
+            new = f"m{i}"
+            near = front.join(arcs.select(F.col("a").alias(f"m{back[0]}"), F.col("b").alias(new)), f"m{back[0]}")
+            options = near.join(cand.where(f"qid = {i}").select(F.col("vid").alias(new), "missing"), new).where(" and ".join(f"{new} <> {m}" for m in names))
+            best = options.groupBy(*names).agg(F.min(F.struct("missing", new)).alias("_best"))
+            front = best.select(*names, F.col(f"_best.{new}").alias(new))
+            names.append(new)
+            front = cut(front) if n % cut_every == 0 else front
         front = front.select(*(f"m{i}" for i in range(q.n)))
         out = front if out is None else out.union(front)
-    out = out.distinct().withColumn("wrong_edges", F.lit(0))
-    for a, b in q.edges:
-        e = arcs.select(F.col("a").alias(f"m{a}"), F.col("b").alias(f"m{b}"), F.lit(1).alias("_e"))
-        out = out.join(e, [f"m{a}", f"m{b}"], "left").withColumn("wrong_edges", F.col("wrong_edges") + F.when(F.col("_e").isNull(), 1).otherwise(0)).drop("_e")
-    return out.select(*(f"m{i}" for i in range(q.n)), "wrong_edges")
+    out = cut(out.distinct())
+    ends = out.select("*", F.posexplode(F.array(*(F.struct(F.col(f"m{a}").alias("a"), F.col(f"m{b}").alias("b")) for a, b in q.edges))).alias("_at", "_e")).select(*(f"m{i}" for i in range(q.n)), "_e.a", "_e.b") if q.edges else None
+    if ends is None:
+        return out.withColumn("wrong_edges", F.lit(0))
+    held = ends.join(arcs.withColumn("_ok", F.lit(0)), ["a", "b"], "left")
+    return held.groupBy(*(f"m{i}" for i in range(q.n))).agg(F.sum(F.coalesce("_ok", F.lit(1))).cast("int").alias("wrong_edges"))
 
 
 # ---- label paths

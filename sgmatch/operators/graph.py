@@ -46,6 +46,13 @@ class LabeledGraph:
         """Distinct (a, b)."""
         return self.arcs().select("a", "b").distinct() if self.directed else self.arcs().select("a", "b")
 
+    def skeleton(self) -> "LabeledGraph":
+        """The graph without directions."""
+        if not self.directed:
+            return self
+        e = self.edges.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct()
+        return LabeledGraph(self.vertices, e.select("src", "dst", F.lit(None).cast("string").alias("elabel"), F.lit(None).cast("double").alias("weight")))
+
     def adjacency(self) -> DataFrame:
         return self.links().groupBy(F.col("a").alias("vid")).agg(F.array_sort(F.collect_list("b")).alias("nbrs"))
 
@@ -55,11 +62,11 @@ def dangling(g: LabeledGraph) -> DataFrame:
     return g.edges.select(F.explode(F.array("src", "dst")).alias("vid")).distinct().join(g.vertices, "vid", "left_anti")
 
 
-def pair_distances(g: LabeledGraph, r: int) -> DataFrame:
-    """Ordered pairs (a, b, dist) within ``r`` hops, a <> b. Each hop extends the last level only and drops pairs that
-    are known, so a level costs its own size."""
+def pair_distances(g: LabeledGraph, r: int, sources: DataFrame | None = None) -> DataFrame:
+    """Ordered pairs (a, b, dist) within ``r`` hops, a <> b; with ``sources`` (vid) only those that start there. Each hop
+    extends the last level only and drops pairs that are known, so a level costs its own size."""
     arcs = g.links()
-    level = arcs.withColumn("dist", F.lit(1).cast("byte"))
+    level = (arcs if sources is None else arcs.join(sources.select(F.col("vid").alias("a")), "a", "left_semi")).withColumn("dist", F.lit(1).cast("byte"))
     known = level
     for d in range(2, r + 1):
         step = level.select("a", F.col("b").alias("m")).join(arcs.select(F.col("a").alias("m"), "b"), "m").where("a <> b").select("a", "b").distinct()
@@ -69,6 +76,16 @@ def pair_distances(g: LabeledGraph, r: int) -> DataFrame:
     return known
 
 
+def within(g: LabeledGraph, start: DataFrame, hops: int) -> DataFrame:
+    """(vid) at most ``hops`` from one of ``start``, these included: a set, grown from its last frontier."""
+    arcs = g.links()
+    seen = front = start.select("vid").distinct()
+    for _ in range(hops):
+        front = cut(front.join(arcs, front["vid"] == arcs["a"]).select(F.col("b").alias("vid")).distinct().join(seen, "vid", "left_anti"))
+        seen = seen.union(front)
+    return seen
+
+
 #: Pairs that one task of ``all_pairs_distances`` holds at once.
 BLOCK_PAIRS = 1 << 21
 

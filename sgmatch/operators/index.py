@@ -8,42 +8,66 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sgmatch.operators.graph import LabeledGraph, balls, pair_distances
+from sgmatch.operators.graph import LabeledGraph, balls, pair_distances, within
 from sgmatch.operators.shapes import occurrences, overlap_regions, region_arcs, shape_counts
 from sgmatch.plans.query import CATALOGUE, DEFAULT_SHAPES, occurrences as local_occurrences, shape_automorphisms
 from sgmatch.session import cut
 
 
-def build_index(g: LabeledGraph, k: int = 2, reach: int = 2, shapes=DEFAULT_SHAPES, strategy: str = "pair", labels: list[str] | None = None, count_mode: str = "edge_sets", region: str = "intersection", pairs: DataFrame | None = None) -> DataFrame:
+def build_index(g: LabeledGraph, k: int = 2, reach: int = 2, shapes=DEFAULT_SHAPES, strategy: str = "pair", labels: list[str] | None = None, count_mode: str = "edge_sets", region: str = "intersection", pairs: DataFrame | None = None, near: DataFrame | None = None) -> DataFrame:
     """(a, b, dist, label_a, label_b, oc_<shape>...), a < b.
 
-    ``labels`` restricts the index to pairs whose both labels occur in it: what a query can't name isn't counted.
-    ``pairs`` restricts it to given pairs. ``strategy``: pair, occurrence, incremental or local.
+    ``labels`` restricts the index to pairs whose both labels occur in it: what a query can't name isn't counted, and
+    distances and balls start from vertices of these labels only. ``pairs`` restricts it to given pairs and their ends.
+    ``near``: distances that are known already. ``strategy``: pair, occurrence, incremental or local.
+
+    Of a directed graph, distance and counts are those without directions; ``fwd`` and ``bwd`` add the hops along the
+    directions from a to b and back, null beyond the reach.
     """
     if not 1 <= reach <= 2 * k:
         raise ValueError("the reach must lie within 1 and twice the radius")
-    near = pair_distances(g, max(k + (strategy == "incremental"), reach))
-    want = near.where(f"a < b and dist <= {reach}").select("a", "b", "dist")
+    if g.directed:
+        return _with_directions(g, build_index(g.skeleton(), k, reach, shapes, strategy, labels, count_mode, region, pairs, near), reach)
     v = g.vertices
+    if near is None:
+        near = distances_from(g, max(k + (strategy == "incremental"), reach), labels, pairs, whole=strategy in ("occurrence", "incremental"))
+    want = near.where(f"a < b and dist <= {reach}").select("a", "b", "dist")
     named = want.join(v.select(F.col("vid").alias("a"), F.col("vlabel").alias("label_a")), "a").join(v.select(F.col("vid").alias("b"), F.col("vlabel").alias("label_b")), "b")
     if labels is not None:
         named = named.where(F.col("label_a").isin(labels) & F.col("label_b").isin(labels))
     if pairs is not None:
         named = named.join(pairs.select("a", "b"), ["a", "b"], "left_semi")
+    named = cut(named)
     if strategy == "pair":
-        counts = shape_counts(region_arcs(g, overlap_regions(g, k, reach, named, region)), ["a", "b"], shapes)
+        counts = shape_counts(cut(region_arcs(g, cut(overlap_regions(g, k, reach, named, region, near)))), ["a", "b"], shapes)
     elif strategy == "occurrence":
         counts = _by_occurrence(g, balls(g, k, near), named, shapes)
     elif strategy == "incremental":
         counts = _incremental(g, near, k, named, shapes)
     elif strategy == "local":
-        counts = _local(g, overlap_regions(g, k, reach, named), named, shapes)
+        counts = _local(g, overlap_regions(g, k, reach, named, near=near), named, shapes)
     else:
         raise ValueError(f"no strategy {strategy}")
     times = lambda s: shape_automorphisms(s) if count_mode == "mappings" else 1
     return named.join(counts, ["a", "b"], "left").select("a", "b", "dist", "label_a", "label_b", *(F.coalesce(F.col(s) * times(s), F.lit(0)).cast("long").alias(f"oc_{s}") for s in shapes))
 
 
+def distances_from(g: LabeledGraph, r: int, labels: list[str] | None = None, pairs: DataFrame | None = None, whole: bool = False) -> DataFrame:
+    """Distances within ``r`` hops from the vertices that an index over these labels and pairs looks at."""
+    sources = None if labels is None else g.vertices.where(F.col("vlabel").isin(labels)).select("vid")
+    if pairs is not None:
+        ends = pairs.select(F.explode(F.array("a", "b")).alias("vid")).distinct()
+        sources = ends if sources is None else sources.join(ends, "vid", "left_semi")
+    return cut(pair_distances(g, r, None if sources is None or whole else cut(sources)))
+
+
+def _with_directions(g: LabeledGraph, index: DataFrame, reach: int) -> DataFrame:
+    ways = cut(pair_distances(g, reach, index.select(F.explode(F.array("a", "b")).alias("vid")).distinct()))
+    fwd = ways.select("a", "b", F.col("dist").alias("fwd"))
+    bwd = ways.select(F.col("a").alias("b"), F.col("b").alias("a"), F.col("dist").alias("bwd"))
+    return index.join(fwd, ["a", "b"], "left").join(bwd, ["a", "b"], "left").select(*index.columns, "fwd", "bwd")
+
+
 def covers(g: LabeledGraph, ball: DataFrame, shape: str) -> DataFrame:
     """(occ, v): vertices whose ball holds all vertices of an occurrence."""
     occ = occurrences(g, shape)
@@ -122,7 +146,8 @@ def _local(g: LabeledGraph, regions: DataFrame, named: DataFrame, shapes) -> Dat
 def both_ways(index: DataFrame) -> DataFrame:
     """The index with each pair in both directions."""
     oc = [c for c in index.columns if c.startswith("oc_")]
-    return index.unionByName(index.select(F.col("b").alias("a"), F.col("a").alias("b"), "dist", F.col("label_b").alias("label_a"), F.col("label_a").alias("label_b"), *oc))
+    ways = [F.col("bwd").alias("fwd"), F.col("fwd").alias("bwd")] if "fwd" in index.columns else []
+    return index.unionByName(index.select(F.col("b").alias("a"), F.col("a").alias("b"), "dist", F.col("label_b").alias("label_a"), F.col("label_a").alias("label_b"), *oc, *ways))
 
 
 def pack(index: DataFrame) -> DataFrame:
@@ -158,20 +183,24 @@ def load_index(spark, path: str, g: LabeledGraph | None = None) -> DataFrame:
 
 
 def extend_reach(g: LabeledGraph, index: DataFrame, k: int, reach: int, shapes=DEFAULT_SHAPES, labels=None) -> DataFrame:
-    """An index of reach - 1 grown to ``reach``: only the new pairs are counted."""
-    new = pair_distances(g, reach).where(f"a < b and dist = {reach}").select("a", "b")
-    return index.unionByName(build_index(g, k, reach, shapes, labels=labels, pairs=new))
+    """An index of reach - 1 grown to ``reach``: only the new pairs are counted, over distances walked once."""
+    if g.directed:
+        return build_index(g, k, reach, shapes, labels=labels)  # the directions reach farther for all pairs
+    near = distances_from(g, max(k, reach), labels)
+    return index.unionByName(build_index(g, k, reach, shapes, labels=labels, pairs=near.where(f"a < b and dist = {reach}").select("a", "b"), near=near))
 
 
 def apply_edges(g: LabeledGraph, index: DataFrame, new_edges: DataFrame, k: int, reach: int, shapes=DEFAULT_SHAPES) -> tuple[LabeledGraph, DataFrame]:
-    """Graph and index after edge insertion. Only pairs with an end within k + reach hops of a new edge change."""
+    """Graph and index after edge insertion. A pair changes only if one of its ends lies within the radius, or the reach
+    less one, of an end of a new edge: a ball, an edge inside a region or a shortest way changes only there. So sets of
+    vertices are walked from the new edges, and distances only from what these sets and their partners hold."""
+    if g.directed:
+        raise ValueError("edges are inserted into undirected graphs")
     grown = LabeledGraph.build(g.vertices, g.edges.unionByName(new_edges.select("src", "dst"), allowMissingColumns=True), g.directed)
     ends = new_edges.select(F.explode(F.array("src", "dst")).alias("vid")).distinct()
-    near = pair_distances(grown, k + reach)
-    touched = cut(near.join(ends.withColumnRenamed("vid", "a"), "a", "left_semi").select(F.col("b").alias("vid")).union(ends).distinct())
-    pairs = pair_distances(grown, reach).where("a < b").select("a", "b")
-    hit = pairs.join(touched.withColumnRenamed("vid", "a"), "a", "left_semi").union(pairs.join(touched.withColumnRenamed("vid", "b"), "b", "left_semi").select("a", "b")).distinct()
-    hit = cut(hit)
+    touched = cut(within(grown, ends, max(k, reach - 1)))
+    partners = pair_distances(grown, reach, touched).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    hit = cut(partners.distinct())
     return grown, index.join(hit, ["a", "b"], "left_anti").unionByName(build_index(grown, k, reach, shapes, pairs=hit))
 
 

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, replace
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from sgmatch.operators.graph import LabeledGraph
@@ -21,12 +21,12 @@ class Config:
     reach: int = 2
     shapes: tuple[str, ...] = DEFAULT_SHAPES
     order: str = "max_backward_edges"
-    use_host: bool = True
-    use_fit: bool = True
+    use_host: bool = True  # test A
+    use_fit: bool = True  # test B
     fit_mode: str = "plain"  # or targeted
     tests: tuple[str, ...] = ("dist", "oc")
     memo: str = "eager"  # lazy, off
-    drop_disconnected: bool = False
+    drop_disconnected: bool = False  # after test B, what the fixed pair isn't connected with goes too
     induced: bool = False
     distinct: str = "mapping"  # or subgraph
     cut_every: int = 5
@@ -38,8 +38,43 @@ def label_candidates(g: LabeledGraph, q: QueryGraph) -> DataFrame:
     return g.vertices.join(F.broadcast(rows), "vlabel").select("qid", "vid")
 
 
-def _schema(q: QueryGraph, cfg: Config, head: str) -> str:
-    return head + ", " + ", ".join(f"q_{s} long" for s in cfg.shapes)
+def _schema(cfg: Config, head: str) -> str:
+    return head + ", " + ", ".join(f"q_{s} long" for s in cfg.shapes) + ", qf int, qb int"
+
+
+def _ways(q: QueryGraph, reach: int, a: int, b: int) -> tuple[int | None, int | None]:
+    """Hops along the directions from a to b and back, where they are within the reach."""
+    if not q.directed:
+        return None, None
+    near = lambda d: d if d is not None and d <= reach else None
+    return near(q.directed_distance(a, b)), near(q.directed_distance(b, a))
+
+
+def _need_table(spark, q: QueryGraph, cfg: Config) -> tuple[DataFrame, dict[int, int]]:
+    """(qid, qlabel, need_no, lbl, d, counts, ways): what each query vertex needs near it; and how many needs each has."""
+    pairs = [(r[0], r[1]) for r in q.index_rows(cfg.k, cfg.reach, cfg.shapes)]  # in the order of the needs
+    needs = [(*n, *_ways(q, cfg.reach, *p)) for n, p in zip(q.needs(cfg.k, cfg.reach, cfg.shapes), pairs)]
+    table = spark.createDataFrame(needs, _schema(cfg, "qid int, qlabel string, need_no int, lbl string, d int"))
+    return F.broadcast(table), {i: sum(x[0] == i for x in needs) for i in range(q.n)}
+
+
+def _enough(cfg: Config, index: DataFrame, dist: str) -> Column:
+    """Whether a data pair is as near as the query pair, in hops and along the directions, and holds as many occurrences."""
+    cond = F.lit(True)
+    if "dist" in cfg.tests:
+        cond &= F.col("dist") <= F.col(dist)
+        if "fwd" in index.columns:
+            for way, most in (("fwd", "qf"), ("bwd", "qb")):
+                cond &= F.col(most).isNull() | (F.coalesce(F.col(way), F.lit(127)) <= F.col(most))
+    if "oc" in cfg.tests:
+        for s in cfg.shapes:
+            cond &= F.col(f"oc_{s}") >= F.col(f"q_{s}")
+    return cond
+
+
+def _met(counts: dict[int, int]) -> Column:
+    """How many different needs are met: a bit per need, merged before the shuffle, while they fit in a long."""
+    return F.bit_count(F.bit_or(F.expr("shiftleft(1L, need_no)"))) if max(counts.values(), default=0) <= 62 else F.countDistinct("need_no")
 
 
 def host_verdicts(g: LabeledGraph, index: DataFrame, q: QueryGraph, cfg: Config = Config()) -> DataFrame:
@@ -47,64 +82,117 @@ def host_verdicts(g: LabeledGraph, index: DataFrame, q: QueryGraph, cfg: Config
     witness of its label, no farther and with no fewer overlap occurrences. One aggregation: the witnesses' numbers
     are collected per (qid, vid) and compared with the number of needs."""
     spark = g.vertices.sparkSession
-    needs = q.needs(cfg.k, cfg.reach, cfg.shapes)
-    table = F.broadcast(spark.createDataFrame(needs, _schema(q, cfg, "qid int, qlabel string, need_no int, lbl string, d int")) if needs else spark.createDataFrame([], _schema(q, cfg, "qid int, qlabel string, need_no int, lbl string, d int")))
-    counts = {i: sum(x[0] == i for x in needs) for i in range(q.n)}
+    table, counts = _need_table(spark, q, cfg)
     asked = F.broadcast(spark.createDataFrame(list(counts.items()), "qid int, n_needs int"))
-    cond = (F.col("label_a") == F.col("qlabel")) & (F.col("label_b") == F.col("lbl"))
-    if "dist" in cfg.tests:
-        cond &= F.col("dist") <= F.col("d")
-    if "oc" in cfg.tests:
-        for s in cfg.shapes:
-            cond &= F.col(f"oc_{s}") >= F.col(f"q_{s}")
-    met = both_ways(index).join(table, cond)
-    if max(counts.values(), default=0) <= 62:  # a bit per need, merged before the shuffle
-        have = met.groupBy("qid", F.col("a").alias("vid")).agg(F.bit_count(F.bit_or(F.expr("shiftleft(1L, need_no)"))).alias("met"))
-    else:
-        have = met.groupBy("qid", F.col("a").alias("vid")).agg(F.countDistinct("need_no").alias("met"))
+    met = both_ways(index).join(table, (F.col("label_a") == F.col("qlabel")) & (F.col("label_b") == F.col("lbl")) & _enough(cfg, index, "d"))
+    have = met.groupBy("qid", F.col("a").alias("vid")).agg(_met(counts).alias("met"))
     out = label_candidates(g, q).join(have, ["qid", "vid"], "left").join(asked, "qid")
     return out.select("qid", "vid", (F.coalesce("met", F.lit(0)) >= F.col("n_needs")).alias("ok"))
 
 
 def _fit_table(spark, q: QueryGraph, cfg: Config) -> DataFrame:
-    return F.broadcast(spark.createDataFrame(q.fits(cfg.k, cfg.reach, cfg.shapes) or [], _schema(q, cfg, "qid int, uid int, lbl string, qd int")))
-
-
-def _fits(cfg: Config):
-    cond = F.lit(True)
-    if "dist" in cfg.tests:
-        cond &= F.col("qd") >= F.col("dist")
-    if "oc" in cfg.tests:
-        for s in cfg.shapes:
-            cond &= F.col(f"q_{s}") <= F.col(f"oc_{s}")
-    return cond
+    """(qid, uid, lbl, qd, counts, ways): what each other query vertex is to a query vertex."""
+    rows = [(*r, *_ways(q, cfg.reach, r[0], r[1])) for r in q.fits(cfg.k, cfg.reach, cfg.shapes)]
+    return F.broadcast(spark.createDataFrame(rows, _schema(cfg, "qid int, uid int, lbl string, qd int")))
 
 
 def misfits(g: LabeledGraph, index: DataFrame, q: QueryGraph, verdicts: DataFrame, cfg: Config = Config()) -> DataFrame:
-    """(qid, gid, vid): having fixed qid -> gid, the close vertices that no query vertex can stand for. For traces; the
-    matcher asks the same per candidate."""
+    """(qid, gid, vid): having fixed qid -> gid, the close vertices that no query vertex can stand for."""
     near = both_ways(index).join(verdicts.where("ok").select("qid", F.col("vid").alias("a")), "a")
     table = _fit_table(g.vertices.sparkSession, q, cfg)
-    fine = near.join(table, (near["qid"] == table["qid"]) & (near["label_b"] == table["lbl"]) & _fits(cfg), "left_anti")
+    fine = near.join(table, (near["qid"] == table["qid"]) & (near["label_b"] == table["lbl"]) & _enough(cfg, index, "qd"), "left_anti")
     return fine.select("qid", F.col("a").alias("gid"), F.col("b").alias("vid"))
 
 
-def match_indexed(g: LabeledGraph, q: QueryGraph, index: DataFrame | None = None, cfg: Config = Config(), trace: list | None = None, verdicts: DataFrame | None = None) -> DataFrame:
+def zones(g: LabeledGraph, index: DataFrame, q: QueryGraph, verdicts: DataFrame, cfg: Config = Config()) -> DataFrame:
+    """(qid, gid, vid): having fixed qid -> gid, the vertices that stay: those that can host a query vertex, aren't ruled
+    out by the fixed pair, and are connected with it through such vertices, within as many hops as the query has."""
+    true = cut(verdicts.where("ok").select("qid", "vid"))
+    hosts = cut(true.select("vid").distinct())
+    arcs = g.skeleton().links()
+    arcs = cut(arcs.join(hosts.withColumnRenamed("vid", "a"), "a", "left_semi").join(hosts.withColumnRenamed("vid", "b"), "b", "left_semi").select("a", "b"))
+    gone = cut(misfits(g, index, q, verdicts, cfg).join(hosts, "vid", "left_semi").select("qid", "gid", "vid"))
+    seen = front = cut(true.select("qid", F.col("vid").alias("gid"), "vid"))
+    for _ in range(q.n - 1):
+        step = front.join(arcs, front["vid"] == arcs["a"]).select("qid", "gid", F.col("b").alias("vid")).distinct()
+        front = cut(step.join(gone, ["qid", "gid", "vid"], "left_anti").join(seen, ["qid", "gid", "vid"], "left_anti"))
+        if front.isEmpty():
+            break
+        seen = cut(seen.union(front))
+    return seen
+
+
+def connected_verdicts(q: QueryGraph, verdicts: DataFrame, zone: DataFrame) -> DataFrame:
+    """Verdicts after removing what is disconnected: a host stays true only if its zone holds a host of every query vertex."""
+    hosts = zone.join(verdicts.where("ok").select(F.col("qid").alias("uid"), "vid"), "vid").groupBy("qid", "gid").agg(F.countDistinct("uid").alias("n"))
+    full = hosts.where(F.col("n") == q.n).select("qid", F.col("gid").alias("vid"), F.lit(True).alias("_full"))
+    return verdicts.join(full, ["qid", "vid"], "left").select("qid", "vid", (F.col("ok") & F.col("_full").isNotNull()).alias("ok"))
+
+
+class _Probe:
+    """Test B as one join per level. A row per candidate vertex lists the fixed pairs that matter to it, so a partial match
+    compares all its matched vertices at once."""
+
+    def __init__(self, g: LabeledGraph, index: DataFrame, q: QueryGraph, true: DataFrame, zone: DataFrame | None, cfg: Config):
+        self.q, self.cfg = q, cfg
+        pair = F.struct(F.col("qid").alias("q"), F.col("gid").alias("v"))
+        hosts = true.select("vid").distinct()
+        if zone is not None:
+            self.kind, rows = "stays", zone.join(true.select("qid", F.col("vid").alias("gid")), ["qid", "gid"], "left_semi").join(hosts, "vid", "left_semi")
+            listed = rows.groupBy("vid").agg(F.collect_list(pair).alias("pairs"))
+        elif cfg.fit_mode == "targeted":
+            self.kind, table = "fits", _fit_table(g.vertices.sparkSession, q, cfg)
+            near = both_ways(index).join(true.select("qid", F.col("vid").alias("a")), "a")
+            fine = near.join(table, (near["qid"] == table["qid"]) & (near["label_b"] == table["lbl"]) & _enough(cfg, index, "qd"))
+            fine = fine.select(near["qid"].alias("qid"), F.col("a").alias("gid"), F.col("b").alias("vid"), "uid")
+            rows = fine.join(true.select(F.col("qid").alias("uid"), "vid"), ["uid", "vid"], "left_semi")
+            listed = rows.groupBy("uid", "vid").agg(F.collect_list(pair).alias("pairs"))
+        else:
+            self.kind, rows = "gone", misfits(g, index, q, true.withColumn("ok", F.lit(True)), cfg).join(hosts, "vid", "left_semi")
+            listed = rows.groupBy("vid").agg(F.collect_list(pair).alias("pairs"))
+        self.listed = cut(listed)
+
+    def __call__(self, front: DataFrame, i: int, matched: list[int]) -> DataFrame:
+        asked = matched
+        if self.kind == "fits":  # a pair within the reach has to be indexed; one beyond it isn't asked
+            asked = [j for j in matched if self.q.distances(j)[i] <= self.cfg.reach] if "dist" in self.cfg.tests else []
+        if not asked:
+            return front
+        listed = (self.listed.where(F.col("uid") == i) if self.kind == "fits" else self.listed).select(F.col("vid").alias(f"m{i}"), F.col("pairs").alias("_pairs"))
+        mine = F.array(*(F.struct(F.lit(j).alias("q"), F.col(f"m{j}").alias("v")) for j in asked))
+        if self.kind == "gone":
+            return front.join(listed, f"m{i}", "left").where(F.col("_pairs").isNull() | ~F.arrays_overlap("_pairs", mine)).drop("_pairs")
+        return front.join(listed, f"m{i}").where(F.size(F.array_intersect(mine, "_pairs")) == len(asked)).drop("_pairs")
+
+
+def match_indexed(g: LabeledGraph, q: QueryGraph, index: DataFrame | None = None, cfg: Config = Config(), trace: list | None = None, verdicts: DataFrame | None = None, memo: list | None = None) -> DataFrame:
     """All matches as columns m0..m{n-1}. The frontier holds all partial matches of a level; a level adds one query
     vertex: neighbours of its nearest matched vertex, with a true verdict, adjacent to all matched neighbours, unused,
-    and not ruled out by a matched vertex (test B, at probe time)."""
+    and not ruled out by a matched vertex (test B, at probe time). ``memo`` gets the ``LazyMemo`` used, if any."""
+    if q.directed != g.directed:
+        raise ValueError("graph and query must both be directed, or both not")
     spark = g.vertices.sparkSession
     if index is None:
         index = cut(build_index(g, cfg.k, cfg.reach, cfg.shapes, labels=sorted(set(q.labels))))
     if verdicts is None:
         verdicts = host_verdicts(g, index, q, cfg) if cfg.use_host and cfg.memo == "eager" else label_candidates(g, q).withColumn("ok", F.lit(True))
+    zone = None
+    if cfg.drop_disconnected and cfg.use_fit:
+        verdicts = cut(verdicts)
+        zone = zones(g, index, q, verdicts, cfg)
+        verdicts = connected_verdicts(q, verdicts, zone)
     true = cut(verdicts.where("ok").select("qid", "vid"))
     ask = LazyMemo(g, index, q, cfg) if cfg.use_host and cfg.memo != "eager" else None
-    order = q.order(cfg.order, {r["vlabel"]: r["n"] for r in g.vertices.join(F.broadcast(spark.createDataFrame([(x,) for x in sorted(set(q.labels))], "vlabel string")), "vlabel").groupBy("vlabel").agg(F.count("*").alias("n")).collect()})
+    if ask and memo is not None:
+        memo.append(ask)
+    wanted = F.broadcast(spark.createDataFrame([(x,) for x in sorted(set(q.labels))], "vlabel string"))
+    order = q.order(cfg.order, {r["vlabel"]: r["n"] for r in g.vertices.join(wanted, "vlabel").groupBy("vlabel").agg(F.count("*").alias("n")).collect()})
     arcs = g.arcs().select("a", "b", "elabel") if q.edge_labels else g.links()
+    hosts = true.select("vid").distinct()
+    arcs = arcs.join(hosts.withColumnRenamed("vid", "a"), "a", "left_semi").join(hosts.withColumnRenamed("vid", "b"), "b", "left_semi")
+    arcs = cut(arcs.select("a", "b", *(["elabel"] if q.edge_labels else [])))
     host = lambda i: true.where(F.col("qid") == i).select(F.col("vid").alias(f"m{i}"))
-    way = cut(both_ways(index).where(F.col("label_a").isin(q.labels) & F.col("label_b").isin(q.labels))) if cfg.use_fit else None
-    table = _fit_table(spark, q, cfg) if cfg.use_fit else None
+    probe = _Probe(g, index, q, true, zone, cfg) if cfg.use_fit else None
     front = host(order[0])
     if ask:
         front = ask(front, order[0])
@@ -112,18 +200,20 @@ def match_indexed(g: LabeledGraph, q: QueryGraph, index: DataFrame | None = None
         trace.append((0, front.count()))
     for depth, i in enumerate(order[1:], 1):
         matched = order[:depth]
-        back = [j for j in matched if j in q.neighbours(i)]
-        step = _arc(arcs, q, back[0], i)
-        front = front.join(step, f"m{back[0]}").join(host(i), f"m{i}", "left_semi").where(" and ".join(f"m{i} <> m{j}" for j in matched))
-        for j in back[1:]:
-            front = front.join(_arc(arcs, q, j, i), [f"m{j}", f"m{i}"], "left_semi")
+        back = [x for j in matched for x in _arcs(arcs, q, j, i)]
+        front = front.join(back[0][1], f"m{back[0][0]}").join(host(i), f"m{i}", "left_semi").where(" and ".join(f"m{i} <> m{j}" for j in matched))
+        for j, step in back[1:]:
+            front = front.join(step, [f"m{j}", f"m{i}"], "left_semi")
         if cfg.induced:
-            for j in set(matched) - set(back):
-                front = front.join(g.links().select(F.col("a").alias(f"m{j}"), F.col("b").alias(f"m{i}")), [f"m{j}", f"m{i}"], "left_anti")
+            links = g.links()
+            for j in matched:
+                for x, y in ((j, i), (i, j)) if g.directed else ((j, i),):
+                    if (x, y) not in q.edges and (g.directed or (y, x) not in q.edges):
+                        front = front.join(links.select(F.col("a").alias(f"m{x}"), F.col("b").alias(f"m{y}")), [f"m{x}", f"m{y}"], "left_anti")
         if ask:
             front = ask(front, i)
-        if cfg.use_fit:
-            front = _probe(front, way, table, q, i, matched, cfg)
+        if probe:
+            front = probe(front, i, matched)
         if depth % cfg.cut_every == 0:
             front = cut(front)
         if trace is not None:
@@ -131,40 +221,27 @@ def match_indexed(g: LabeledGraph, q: QueryGraph, index: DataFrame | None = None
     return finish(front, q, cfg)
 
 
-def _arc(arcs: DataFrame, q: QueryGraph, j: int, i: int) -> DataFrame:
-    if "elabel" in arcs.columns:
-        wanted = q.edge_labels.get((min(i, j), max(i, j)))
-        arcs = arcs.where(F.col("elabel").eqNullSafe(F.lit(wanted)))
-    return arcs.select(F.col("a").alias(f"m{j}"), F.col("b").alias(f"m{i}")).distinct() if "elabel" in arcs.columns else arcs.select(F.col("a").alias(f"m{j}"), F.col("b").alias(f"m{i}"))
-
-
-def _probe(front: DataFrame, way: DataFrame, table: DataFrame, q: QueryGraph, i: int, matched: list[int], cfg: Config) -> DataFrame:
-    """Test B for the candidates m_i against each matched vertex: (m_j, m_i) pairs that are indexed must be covered."""
-    fit_rows = q.fits(cfg.k, cfg.reach, cfg.shapes)
-    for j in matched:
-        own = [r for r in fit_rows if r[0] == j and r[2] == q.labels[i] and (cfg.fit_mode != "targeted" or r[1] == i)]
-        cover = F.lit(False)
-        for _, _, _, d, *c in own:  # at most |Q| rows
-            one = F.lit(True)
-            if "dist" in cfg.tests:
-                one &= F.col("dist") <= d
-            if "oc" in cfg.tests:
-                for s, n in zip(cfg.shapes, c):
-                    one &= F.col(f"oc_{s}") >= n
-            cover |= one
-        bad = way.where((F.col("label_a") == q.labels[j]) & (F.col("label_b") == q.labels[i]) & ~cover).select(F.col("a").alias(f"m{j}"), F.col("b").alias(f"m{i}"))
-        front = front.join(bad, [f"m{j}", f"m{i}"], "left_anti")
-        if cfg.fit_mode == "targeted" and min(r[3] for r in own) <= cfg.reach and "dist" in cfg.tests:
-            near = way.where((F.col("label_a") == q.labels[j]) & (F.col("label_b") == q.labels[i])).select(F.col("a").alias(f"m{j}"), F.col("b").alias(f"m{i}"))
-            front = front.join(near, [f"m{j}", f"m{i}"], "left_semi")
-    return front
+def _arcs(arcs: DataFrame, q: QueryGraph, j: int, i: int) -> list[tuple[int, DataFrame]]:
+    """(j, arcs (m_j, m_i)) of each query edge between a matched j and the new i, by its label and its direction."""
+    out = []
+    for x, y in q.edges:
+        if {x, y} != {i, j}:
+            continue
+        one = arcs
+        if "elabel" in arcs.columns:
+            one = one.where(F.col("elabel").eqNullSafe(F.lit(q.edge_labels.get((x, y))))).select("a", "b").distinct()
+        from_j = not q.directed or x == j
+        out.append((j, one.select(F.col("a" if from_j else "b").alias(f"m{j}"), F.col("b" if from_j else "a").alias(f"m{i}"))))
+    return out
 
 
 def finish(front: DataFrame, q: QueryGraph, cfg: Config = Config()) -> DataFrame:
     names = [f"m{i}" for i in range(q.n)]
     out = front.select(*names)
     if cfg.distinct == "subgraph":
-        key = F.array_sort(F.array(*(F.struct(F.least(f"m{a}", f"m{b}").alias("s"), F.greatest(f"m{a}", f"m{b}").alias("d")) for a, b in q.edges))) if q.edges else F.array(F.struct(F.col("m0").alias("s"), F.col("m0").alias("d")))
+        ends = lambda a, b: (F.col(f"m{a}"), F.col(f"m{b}")) if q.directed else (F.least(f"m{a}", f"m{b}"), F.greatest(f"m{a}", f"m{b}"))
+        edges = [F.struct(x.alias("s"), y.alias("d")) for x, y in (ends(a, b) for a, b in q.edges or [(0, 0)])] if q.n > 1 else [F.struct(F.col("m0").alias("s"), F.col("m0").alias("d"))]
+        key = F.array_sort(F.array(*edges))
         out = out.groupBy(key.alias("k")).agg(F.min(F.struct(*names)).alias("m")).select("m.*")
     return out
 
@@ -177,23 +254,35 @@ def with_mapping(matches: DataFrame, q: QueryGraph) -> DataFrame:
 
 
 class LazyMemo:
-    """Verdicts on demand: at each level only the pairs not asked before are tested; true and false ones are kept
-    apart by the unique key (qid, vid). ``off`` keeps none."""
+    """Verdicts on demand. ``lazy``: at each level only the pairs (query vertex, data vertex) not asked before are tested,
+    and each verdict is kept. ``off``: every partial match is tested by itself, again and again. ``asked`` counts the
+    tests asked for, ``computed`` the pairs or rows that really went through the index."""
 
     def __init__(self, g: LabeledGraph, index: DataFrame, q: QueryGraph, cfg: Config):
         self.g, self.index, self.q, self.cfg = g, index, q, cfg
         self.known = cut(g.vertices.sparkSession.createDataFrame([], "qid int, vid long, ok boolean"))
         self.asked = self.computed = 0
 
+    def _tested(self, rows: DataFrame, i: int) -> DataFrame:
+        """(key, ok) of rows (key, vid): one test per key."""
+        table, counts = _need_table(self.g.vertices.sparkSession, self.q, self.cfg)
+        met = rows.join(both_ways(self.index), F.col("vid") == F.col("a")).join(table.where(F.col("qid") == i), (F.col("label_a") == F.col("qlabel")) & (F.col("label_b") == F.col("lbl")) & _enough(self.cfg, self.index, "d"))
+        have = met.groupBy("key").agg(_met(counts).alias("met"))
+        return rows.join(have, "key", "left").select("key", (F.coalesce("met", F.lit(0)) >= counts[i]).alias("ok"))
+
     def __call__(self, front: DataFrame, i: int) -> DataFrame:
+        if self.cfg.memo == "off":
+            rows = cut(front.withColumn("key", F.monotonically_increasing_id()))
+            n = rows.count()
+            self.asked, self.computed = self.asked + n, self.computed + n
+            return rows.join(self._tested(rows.select("key", F.col(f"m{i}").alias("vid")), i).where("ok"), "key", "left_semi").drop("key")
         front = cut(front)
         self.asked += front.count()
         wanted = front.select(F.lit(i).alias("qid"), F.col(f"m{i}").alias("vid")).distinct()
-        new = cut(wanted.join(self.known, ["qid", "vid"], "left_anti") if self.cfg.memo == "lazy" else wanted)
-        self.computed += new.count() if self.cfg.memo == "lazy" else front.count()
-        part = self.index.join(new.select(F.col("vid").alias("a")), "a", "left_semi").unionByName(self.index.join(new.select(F.col("vid").alias("b")), "b", "left_semi").select(self.index.columns)).distinct()
-        found = host_verdicts(self.g, part, self.q, self.cfg).join(new, ["qid", "vid"], "left_semi")
-        self.known = cut(self.known.unionByName(found)) if self.cfg.memo == "lazy" else cut(found)
+        new = cut(wanted.join(self.known, ["qid", "vid"], "left_anti"))
+        self.computed += new.count()
+        found = self._tested(new.select(F.col("vid").alias("key"), "vid"), i).select(F.lit(i).alias("qid"), F.col("key").alias("vid"), "ok")
+        self.known = cut(self.known.unionByName(found))
         return front.join(self.known.where(f"qid = {i} and ok").select(F.col("vid").alias(f"m{i}")), f"m{i}", "left_semi")
 
 
@@ -202,9 +291,10 @@ def match_raw(g: LabeledGraph, q: QueryGraph, cfg: Config = Config()) -> DataFra
     return match_indexed(g, q, g.edges.select(F.lit(0).alias("a"), F.lit(0).alias("b"), F.lit(1).alias("dist"), F.lit("").alias("label_a"), F.lit("").alias("label_b")).limit(0), replace(cfg, use_host=False, use_fit=False))
 
 
-def adaptive_candidates(g: LabeledGraph, q: QueryGraph, k: int = 2, threshold: int = 20, shapes=DEFAULT_SHAPES) -> tuple[DataFrame, list[tuple[int, int, int]]]:
-    """Verdicts with the reach raised from 1 up to 2k for query vertices with more than ``threshold`` candidates; and the
-    trace (qid, reach, candidates). Deeper pairs are counted only for the query's labels, and only new ones."""
+def adaptive_candidates(g: LabeledGraph, q: QueryGraph, k: int = 2, threshold: int = 20, shapes=DEFAULT_SHAPES) -> tuple[DataFrame, list[tuple[int, int, int]], DataFrame, int]:
+    """Verdicts with the reach raised from 1 up to 2k for query vertices with more than ``threshold`` candidates; the
+    trace (qid, reach, candidates); the index as far as it was grown, and its reach. Deeper pairs are counted only for
+    the query's labels, and only new ones."""
     labels, trace = sorted(set(q.labels)), []
     weak, index, out = list(range(q.n)), None, None
     for reach in range(1, 2 * k + 1):
@@ -219,12 +309,13 @@ def adaptive_candidates(g: LabeledGraph, q: QueryGraph, k: int = 2, threshold: i
         weak = [i for i in weak if i not in done]
         if not weak:
             break
-    return out, trace
+    return out, trace, index, reach
 
 
-def match_adaptive(g: LabeledGraph, q: QueryGraph, k: int = 2, threshold: int = 20) -> DataFrame:
-    verdicts, _ = adaptive_candidates(g, q, k, threshold)
-    return match_indexed(g, q, None, Config(k=k, use_fit=False), verdicts=verdicts.select("qid", "vid", "ok"))
+def match_adaptive(g: LabeledGraph, q: QueryGraph, k: int = 2, threshold: int = 20, cfg: Config = Config()) -> DataFrame:
+    """The matcher on the verdicts of the grown reach; test B asks the same index, as far as it was grown."""
+    verdicts, _, index, reach = adaptive_candidates(g, q, k, threshold, cfg.shapes)
+    return match_indexed(g, q, index, replace(cfg, k=k, reach=reach), verdicts=verdicts.select("qid", "vid", "ok"))
 
 
 def match_many(g: LabeledGraph, queries: dict[str, QueryGraph], index: DataFrame | None = None, cfg: Config = Config()) -> DataFrame:

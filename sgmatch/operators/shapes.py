@@ -11,9 +11,10 @@ from sgmatch.operators.graph import LabeledGraph, balls, pair_distances
 from sgmatch.plans.query import CATALOGUE, DEFAULT_SHAPES, shape_automorphisms
 
 
-def overlap_regions(g: LabeledGraph, k: int, reach: int, pairs: DataFrame | None = None, region: str = "intersection") -> DataFrame:
-    """(a, b, x): members of the region of each pair a < b within the reach."""
-    near = pair_distances(g, max(k, reach))
+def overlap_regions(g: LabeledGraph, k: int, reach: int, pairs: DataFrame | None = None, region: str = "intersection", near: DataFrame | None = None) -> DataFrame:
+    """(a, b, x): members of the region of each pair a < b within the reach. ``near``: known distances from all of the
+    pairs' ends."""
+    near = pair_distances(g, max(k, reach)) if near is None else near
     wanted = near.where(f"a < b and dist <= {reach}").select("a", "b") if pairs is None else pairs.select("a", "b")
     ball = balls(g, k, near)
     one = wanted.join(ball.select(F.col("v").alias("a"), F.col("m").alias("x")), "a")

@@ -40,12 +40,17 @@ ENUMERATED = {
     "triangle": "SELECT {g}, count(*) n FROM {t} p JOIN {t} q ON {kpq} AND q.x = p.y AND q.y > p.y JOIN {t} r ON {kpr} AND r.x = p.x AND r.y = q.y WHERE p.x < p.y GROUP BY {g}",
     "cycle4": "SELECT {g0}, sum(c * (c - 1) // 2) // 2 n FROM (SELECT {g}, p.y u, q.y w, count(*) c FROM {t} p JOIN {t} q ON {kpq} AND q.x = p.x AND p.y < q.y GROUP BY {g}, p.y, q.y) GROUP BY {g0}",
     "star3": "SELECT {g0}, sum(d * (d - 1) * (d - 2) // 6) n FROM (SELECT {g}, p.x, count(*) d FROM {t} p GROUP BY {g}, p.x) GROUP BY {g0}",
+    "star4": "SELECT {g0}, sum(d * (d - 1) * (d - 2) * (d - 3) // 24) n FROM (SELECT {g}, p.x, count(*) d FROM {t} p GROUP BY {g}, p.x) GROUP BY {g0}",
+    "path3": "SELECT {g}, count(*) n FROM {t} p JOIN {t} q ON {kpq} AND q.x = p.y AND q.y <> p.x JOIN {t} r ON {kpr} AND r.x = q.y AND r.y <> p.y WHERE p.x < r.y GROUP BY {g}",
+    "path4": "SELECT {g}, count(*) n FROM {t} p JOIN {t} q ON {kpq} AND q.x = p.y AND q.y <> p.x JOIN {t} r ON {kpr} AND r.x = q.y AND r.y <> p.y AND r.y <> p.x JOIN {t} s ON {kps} AND s.x = r.y AND s.y <> q.y AND s.y <> p.y WHERE p.x < s.y GROUP BY {g}",
+    "fork": "SELECT {g}, count(*) n FROM {t} p JOIN {t} q ON {kpq} AND q.x = p.x AND q.y > p.y JOIN {t} r ON {kpr} AND r.x = p.x AND r.y <> p.y AND r.y <> q.y JOIN {t} s ON {kps} AND s.x = r.y AND s.y <> p.x AND s.y <> p.y AND s.y <> q.y GROUP BY {g}",
+    "paw": "SELECT {g}, count(*) n FROM {t} p JOIN {t} q ON {kpq} AND q.x = p.x AND q.y > p.y JOIN {t} r ON {kpr} AND r.x = p.y AND r.y = q.y JOIN {t} s ON {kps} AND s.x = p.x AND s.y <> p.y AND s.y <> q.y GROUP BY {g}",
 }
 
 
 def counted(shape: str, table: str, keys: tuple[str, ...]) -> str:
     eq = lambda a, b: " AND ".join(f"{a}.{k} = {b}.{k}" for k in keys)
-    return ENUMERATED[shape].format(t=table, g=", ".join(f"p.{k}" for k in keys), g0=", ".join(keys), kpq=eq("p", "q"), kpr=eq("p", "r"))
+    return ENUMERATED[shape].format(t=table, g=", ".join(f"p.{k}" for k in keys), g0=", ".join(keys), kpq=eq("p", "q"), kpr=eq("p", "r"), kps=eq("p", "s"))
 
 
 def index(k: int = 2, reach: int = 2, shapes=DEFAULT_SHAPES, union: bool = False) -> str:
@@ -102,3 +107,48 @@ def matches(q: QueryGraph, induced: bool = False, vertices: str = "v", arcs: str
         done.append(i)
     cols = ", ".join(f"v{i}.vid m{i}" for i in range(q.n))
     return f"SELECT {cols} FROM {' '.join(parts)} WHERE {' AND '.join(first)}"
+
+
+def partials(q: QueryGraph, order: list[int], depth: int, verified: list[int] = (), tested: bool = False) -> str:
+    """Partial matches of the first ``depth`` + 1 vertices of an order: those in ``verified`` with a true verdict of ``vd``;
+    if ``tested``, none ruled out by an earlier one (``mf``)."""
+    done, joins = [], ""
+    for i in order[: depth + 1]:
+        on = [f"v{i}.vlabel = '{q.labels[i]}'", *(f"v{i}.vid <> v{j}.vid" for j in done)]
+        for j in (j for j in done if j in q.neighbours(i)):
+            joins += f" JOIN x x{j}_{i} ON x{j}_{i}.a = v{j}.vid"
+            on.append(f"v{i}.vid = x{j}_{i}.b")
+        joins += f" JOIN v v{i} ON {' AND '.join(on)}"
+        if i in verified:
+            joins += f" JOIN vd d{i} ON d{i}.qid = {i} AND d{i}.vid = v{i}.vid AND d{i}.ok"
+        if tested:
+            for j in done:
+                joins += f" LEFT JOIN mf f{j}_{i} ON f{j}_{i}.qid = {j} AND f{j}_{i}.gid = v{j}.vid AND f{j}_{i}.vid = v{i}.vid"
+        done.append(i)
+    gone = " AND ".join(f"f{j}_{i}.vid IS NULL" for n, i in enumerate(order[: depth + 1]) for j in order[:n]) if tested and depth else "true"
+    return f"SELECT {', '.join(f'v{i}.vid m{i}' for i in done)} FROM (SELECT 1) one{joins} WHERE {gone}"
+
+
+def unit_matches(q: QueryGraph, units: list[tuple], anchors: list[int], steps: dict[int, list[tuple[int, list[int]]]], rho: float) -> str:
+    """The greedy unit matcher over ``deg``, ``tri`` and ``x``: candidates that lack little, then the best neighbour of the
+    nearest matched vertex, one by one."""
+    rows = [(v, lab, d, e, int(rho * d)) for v, lab, d, e, _ in units]
+    wants = [(v, lab, n) for v, _, _, _, m in units for lab, n in m.items()]
+    out = f""", nl AS (SELECT x.a vid, w.vlabel lbl, count(*) n FROM x JOIN v w ON w.vid = x.b GROUP BY 1, 2),
+u AS (SELECT * FROM {values(rows, 't(qid, lab, d, ne, slack)')}), ul AS (SELECT * FROM {values(wants, 't(qid, lbl, n)')}),
+lack AS (SELECT u.qid, v.vid, sum(greatest(0, ul.n - coalesce(nl.n, 0))) m3 FROM u JOIN v ON v.vlabel = u.lab JOIN ul ON ul.qid = u.qid LEFT JOIN nl ON nl.vid = v.vid AND nl.lbl = ul.lbl GROUP BY 1, 2),
+uc AS MATERIALIZED (SELECT * FROM (SELECT u.qid, v.vid, u.slack, greatest(0, u.d - deg.degree) m1, greatest(0, u.ne - coalesce(tri.n, 0)) m2, lack.m3
+  FROM u JOIN v ON v.vlabel = u.lab JOIN deg ON deg.vid = v.vid LEFT JOIN tri ON tri.c = v.vid JOIN lack ON lack.qid = u.qid AND lack.vid = v.vid) WHERE m1 <= slack AND m2 <= slack AND m3 <= slack)"""
+    last = []
+    for first in anchors:
+        out += f", f{first}_0 AS (SELECT vid m{first} FROM uc WHERE qid = {first})"
+        done = [first]
+        for n, (i, back) in enumerate(steps[first], 1):
+            names = ", ".join(f"f.m{j}" for j in done)
+            apart = " AND ".join(f"c.vid <> f.m{j}" for j in done)
+            out += f""", f{first}_{n} AS (SELECT {names}, c.vid m{i} FROM f{first}_{n - 1} f JOIN x ON x.a = f.m{back[0]} JOIN uc c ON c.qid = {i} AND c.vid = x.b WHERE {apart}
+QUALIFY row_number() OVER (PARTITION BY {names} ORDER BY c.m1 + c.m2 + c.m3, c.vid) = 1)"""
+            done.append(i)
+        last.append(f"SELECT {', '.join(f'm{i}' for i in range(q.n))} FROM f{first}_{len(done) - 1}")
+    wrong = " + ".join(f"CASE WHEN EXISTS (SELECT 1 FROM x WHERE x.a = z.m{a} AND x.b = z.m{b}) THEN 0 ELSE 1 END" for a, b in q.edges)
+    return out + f", um AS (SELECT z.*, CAST({wrong} AS INT) wrong_edges FROM ({' UNION '.join(last)}) z)"

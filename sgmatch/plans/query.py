@@ -74,22 +74,27 @@ def canonical(edges) -> tuple:
 
 @dataclass
 class QueryGraph:
-    """Vertices 0..n-1 with labels, edges as pairs (lesser first), optional edge labels."""
+    """Vertices 0..n-1 with labels, edges as pairs (lesser first; from, to if directed), optional edge labels.
+
+    Distances, regions and shapes are those of the edges without directions; a directed match keeps them all the more.
+    """
 
     labels: list[str]
     edges: list[tuple[int, int]]
     edge_labels: dict[tuple[int, int], str] = field(default_factory=dict)
+    directed: bool = False
 
     @classmethod
-    def of(cls, labels, edges, edge_labels=None) -> "QueryGraph":
+    def of(cls, labels, edges, edge_labels=None, directed: bool = False) -> "QueryGraph":
         if not labels:
             raise ValueError("a query needs a vertex")
         if any(x is None for x in labels):
             raise ValueError("every query vertex needs a label")
-        e = sorted({(min(a, b), max(a, b)) for a, b in edges if a != b})
+        turn = (lambda e: tuple(e)) if directed else (lambda e: (min(e), max(e)))
+        e = sorted({turn(x) for x in edges if x[0] != x[1]})
         if any(not 0 <= v < len(labels) for x in e for v in x):
             raise ValueError("an edge names an unknown vertex")
-        q = cls(list(labels), e, {(min(k), max(k)): v for k, v in (edge_labels or {}).items()})
+        q = cls(list(labels), e, {turn(k): v for k, v in (edge_labels or {}).items()}, directed)
         if len(q.distances(0)) < len(q.labels):
             raise ValueError("the query is not connected; match its components apart")
         return q
@@ -98,6 +103,11 @@ class QueryGraph:
     def n(self) -> int:
         return len(self.labels)
 
+    @property
+    def skeleton(self) -> list[tuple[int, int]]:
+        """The edges without directions."""
+        return sorted({(min(e), max(e)) for e in self.edges})
+
     def neighbours(self, v: int) -> set[int]:
         return {b if a == v else a for a, b in self.edges if v in (a, b)}
 
@@ -111,12 +121,21 @@ class QueryGraph:
                     todo.append(w)
         return out
 
+    def directed_distance(self, a: int, b: int) -> int | None:
+        """Hops along the directions; None without a way."""
+        seen, front, d = {a}, {a}, 0
+        while front and b not in seen:
+            front = {y for x, y in self.edges if x in front} - seen
+            seen |= front
+            d += 1
+        return d if b in seen else None
+
     def region(self, a: int, b: int, k: int, union: bool = False) -> set[int]:
         na, nb = ({v for v, d in self.distances(x).items() if d <= k} for x in (a, b))
         return na | nb if union else na & nb
 
     def shape_count(self, members: set[int], shape: str, mappings: bool = False) -> int:
-        return occurrences([e for e in self.edges if e[0] in members and e[1] in members], shape, mappings)
+        return occurrences([e for e in self.skeleton if e[0] in members and e[1] in members], shape, mappings)
 
     def order(self, strategy: str = "id", frequency: dict[str, int] | None = None) -> list[int]:
         """A matching order whose every prefix is connected."""
@@ -157,7 +176,7 @@ class QueryGraph:
     def automorphisms(self) -> int:
         edges = set(self.edges)
         return sum(
-            all(self.labels[i] == self.labels[p[i]] for i in range(self.n)) and {(min(p[a], p[b]), max(p[a], p[b])) for a, b in edges} == edges for p in permutations(range(self.n))
+            all(self.labels[i] == self.labels[p[i]] for i in range(self.n)) and {(p[a], p[b]) if self.directed else (min(p[a], p[b]), max(p[a], p[b])) for a, b in edges} == edges for p in permutations(range(self.n))
         )
 
 

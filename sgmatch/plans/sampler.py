@@ -7,9 +7,6 @@ from pyspark.sql import functions as F
 from sgmatch.operators.graph import LabeledGraph
 from sgmatch.plans.query import QueryGraph
 
-#: Neighbours of one vertex that the growth looks at, those of least hash; what reaches the driver is bounded by it.
-LOOK = 256
-
 
 def sample_query(g: LabeledGraph, size: int, degree: float | None = None, seed: int = 1) -> QueryGraph:
     """A connected induced part of about ``size`` vertices, grown by always adding the adjacent vertex of least hash.
@@ -24,7 +21,7 @@ def sample_query(g: LabeledGraph, size: int, degree: float | None = None, seed:
         raise ValueError("the graph has no edge")
     chosen, near = [first["a"]], {}
     while len(chosen) < size:
-        near |= {r["b"]: (r["h"], r["b"]) for r in arcs.where(F.col("a") == chosen[-1]).select("b", h("b").alias("h")).orderBy("h", "b").limit(LOOK).collect()}
+        near |= {r["b"]: (r["h"], r["b"]) for r in arcs.where(F.col("a") == chosen[-1]).select("b", h("b").alias("h")).orderBy("h", "b").limit(2 * size).collect()}  # of one vertex's neighbours no more can be next
         left = [v for v in near if v not in chosen]
         if not left:
             break

@@ -101,27 +101,42 @@ SHAPE_SQL = {
     "paw": "SELECT count(*) n FROM x p JOIN x q ON q.a = p.a AND q.b > p.b JOIN x r ON r.a = p.b AND r.b = q.b JOIN x s ON s.a = p.a AND s.b <> p.b AND s.b <> q.b",
 }
 on_graph("shape_counts_global", lambda g: sh.graph_shape_counts(g), G + " SELECT " + ", ".join(f"({q}) {s}" for s, q in SHAPE_SQL.items()))
-for _s in ("triangle", "cycle4", "paw", "path3"):
+for _s in ("triangle", "cycle4", "paw", "path3", "path4", "fork"):
     on_graph(f"shape_{_s}", lambda g, s=_s: sh.occurrences(g, s).agg(F.count("*").alias("n")), G + " " + SHAPE_SQL[_s])
-on_graph("shape_star3", lambda g: sh.graph_shape_counts(g, ("star3",)).select(F.col("star3").alias("n")), G + " " + SHAPE_SQL["star3"])
+for _s in ("star3", "star4"):  # stars are never enumerated: a hub has too many
+    on_graph(f"shape_{_s}", lambda g, s=_s: sh.graph_shape_counts(g, (s,)).select(F.col(s).alias("n")), G + " " + SHAPE_SQL[_s])
 on_graph("triangles", lambda g: sh.occurrences(g, "triangle").select(F.array_sort(F.array("v0", "v1", "v2")).alias("m")).select(*(F.col("m")[i].alias(f"v{i}") for i in range(3))), G + " SELECT p.a v0, p.b v1, q.b v2 FROM x p JOIN x q ON q.a = p.b AND q.b > p.b JOIN x r ON r.a = p.a AND r.b = q.b WHERE p.a < p.b")
-SAMPLE = G + sql.pairs(2) + sql.balls(2) + ", sm AS (SELECT a, b FROM pr WHERE a < b ORDER BY (a * 2654435761 + b * 40503 + 1) % 1000003, a, b LIMIT 100), reg AS (SELECT s.a, s.b, q.m x FROM sm s JOIN ball q ON q.v = s.a JOIN ball r ON r.v = s.b AND r.m = q.m)" + sql.ARCS + "".join(f", n_{s} AS ({sql.counted(s, 'ra', ('a', 'b'))})" for s in DEFAULT_SHAPES) + ", cm AS (SELECT sm.a, sm.b, " + ", ".join(f"CAST(coalesce(n_{s}.n, 0) AS BIGINT) {s}" for s in DEFAULT_SHAPES) + " FROM sm " + " ".join(f"LEFT JOIN n_{s} USING (a, b)" for s in DEFAULT_SHAPES) + ")"
+ALL_SHAPES = tuple(CATALOGUE)
+SAMPLE = (
+    G + sql.pairs(2) + sql.balls(2)
+    + ", sm AS (SELECT a, b FROM pr WHERE a < b ORDER BY (a * 2654435761 + b * 40503 + 1) % 1000003, a, b LIMIT 100), reg AS (SELECT s.a, s.b, q.m x FROM sm s JOIN ball q ON q.v = s.a JOIN ball r ON r.v = s.b AND r.m = q.m)"
+    + sql.ARCS + "".join(f", n_{s} AS ({sql.counted(s, 'ra', ('a', 'b'))})" for s in ALL_SHAPES)
+    + ", cm AS MATERIALIZED (SELECT sm.a, sm.b, " + ", ".join(f"CAST(coalesce(n_{s}.n, 0) AS BIGINT) {s}" for s in ALL_SHAPES)
+    + " FROM sm " + " ".join(f"LEFT JOIN n_{s} USING (a, b)" for s in ALL_SHAPES) + ")"
+    + ", cl AS MATERIALIZED (SELECT *, CAST(ntile(3) OVER (ORDER BY " + " + ".join(ALL_SHAPES) + ", a, b) AS INT) AS cluster FROM cm)"
+)
 
 
-def _matrix(g: LabeledGraph, shapes=DEFAULT_SHAPES) -> DataFrame:
-    return sh.count_matrix(g, cut(sh.sample_regions(g, 2)), 2, shapes)
+def _score_sql(shape: str) -> str:
+    """Spread between the clusters' means over spread within them."""
+    return f"""SELECT '{shape}' AS shape, round(CASE WHEN inside > 0 THEN between_ / inside WHEN between_ > 0 THEN 'Infinity'::DOUBLE ELSE 0.0 END, 6) AS score
+FROM (SELECT sum((x - mc) * (x - mc)) inside, sum((mc - m) * (mc - m)) between_ FROM (SELECT {shape} x, avg({shape}) OVER (PARTITION BY cluster) mc, avg({shape}) OVER () m FROM cl))"""
+
+
+def _matrix(g: LabeledGraph, shapes=ALL_SHAPES) -> DataFrame:
+    return cut(sh.count_matrix(g, cut(sh.sample_regions(g, 2)), 2, shapes))
 
 
 on_graph("sample_regions", lambda g: sh.sample_regions(g, 2), SAMPLE + " SELECT a, b FROM sm")
-on_graph("region_count_matrix", _matrix, SAMPLE + " SELECT a, b, triangle, cycle4, star3 FROM cm")
-on_graph("frequent_shapes", lambda g: sh.frequent_shapes(_matrix(g)), SAMPLE + " SELECT * FROM (" + " UNION ALL ".join(f"SELECT '{s}' AS shape, round(avg(CASE WHEN {s} > 0 THEN 1 ELSE 0 END), 6) support FROM cm" for s in DEFAULT_SHAPES) + ") WHERE support >= 0.5")
-on_graph("region_clusters", lambda g: sh.cluster_regions(_matrix(g)).select("a", "b", "cluster"), SAMPLE + " SELECT a, b, CAST(ntile(3) OVER (ORDER BY triangle + cycle4 + star3, a, b) AS INT) AS cluster FROM cm")
+on_graph("region_count_matrix", _matrix, SAMPLE + " SELECT * FROM cm")
+on_graph("frequent_shapes", lambda g: sh.frequent_shapes(_matrix(g)), SAMPLE + " SELECT * FROM (" + " UNION ALL ".join(f"SELECT '{s}' AS shape, round(avg(CASE WHEN {s} > 0 THEN 1 ELSE 0 END), 6) support FROM cm" for s in ALL_SHAPES) + ") WHERE support >= 0.5")
+on_graph("region_clusters", lambda g: sh.cluster_regions(_matrix(g)).select("a", "b", "cluster"), SAMPLE + " SELECT a, b, cluster FROM cl")
 on_graph("region_clusters_kmeans", lambda g: sh.cluster_regions(_matrix(g), method="kmeans").select("a", "b", "cluster"))
 
 
-@query("shape_scores")
+@query("shape_scores", SAMPLE + " " + " UNION ALL ".join(map(_score_sql, ALL_SHAPES)))
 def shape_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = [r.asDict() for r in sh.cluster_regions(_matrix(default(spark, sf_dir), tuple(CATALOGUE))).collect()]
+    rows = [r.asDict() for r in sh.cluster_regions(_matrix(default(spark, sf_dir))).collect()]
     return spark.createDataFrame([(s, round(sh.separation(rows, (s,)), 6)) for s in CATALOGUE], "shape string, score double")
 
 
@@ -165,7 +180,7 @@ def index_size(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pair_distances(g, 2).where("a < b").agg(F.count("*").alias("pairs")).select("pairs", F.lit(round(e["pairs"], 3)).alias("estimated_pairs"), F.lit(round(e["cells"], 3)).alias("estimated_cells"))
 
 
-on_graph("rim_sets", lambda g: ix.rim(pair_distances(g, 3), 2), G + sql.pairs(2) + sql.balls(2) + " SELECT p.a v1, p.b v3, b3.m x FROM x p JOIN ball b3 ON b3.v = p.b WHERE NOT EXISTS (SELECT 1 FROM ball b1 WHERE b1.v = p.a AND b1.m = b3.m)")
+on_graph("rim_sets", lambda g: ix.rim(pair_distances(g, 3), 2), G + sql.pairs(2) + sql.balls(2) + " SELECT p.a v1, p.b v3, b3.m x FROM x p JOIN ball b3 ON b3.v = p.b LEFT JOIN ball b1 ON b1.v = p.a AND b1.m = b3.m WHERE b1.v IS NULL")
 INC = G + sql.index(2, 1, ("triangle",))
 query("incremental_gain_loss", INC + " SELECT a, b, dist, oc_triangle FROM idx")(lambda s, d: _shown(ix.build_index(default(s, d), 2, 1, ("triangle",), "incremental")).select("a", "b", "dist", "oc_triangle"))
 
@@ -185,6 +200,8 @@ on_graph("match_one_shape", lambda g: mt.match_indexed(g, DIA, cfg=replace(CFG,
 on_graph("match_lazy_memo", lambda g: mt.match_indexed(g, DIA, cfg=replace(CFG, memo="lazy")), MATCHES)
 on_graph("match_no_memo", lambda g: mt.match_indexed(g, DIA, cfg=replace(CFG, memo="off")), MATCHES)
 on_graph("match_reach1", lambda g: mt.match_indexed(g, DIA, cfg=replace(CFG, reach=1)), MATCHES)
+on_graph("match_component_pruned", lambda g: mt.match_indexed(g, DIA, cfg=replace(CFG, drop_disconnected=True)), MATCHES)
+on_graph("has_match", lambda g: g.vertices.sparkSession.createDataFrame([(n, mt.has_match(g, TYPED[n])) for n in ("triangle", "clique4")], "query string, found boolean"), G + " SELECT 'triangle' query, count(*) > 0 AS found FROM (" + sql.matches(TYPED["triangle"]) + ") UNION ALL SELECT 'clique4', count(*) > 0 FROM (" + sql.matches(TYPED["clique4"]) + ")")
 on_graph("match_adaptive", lambda g: mt.match_adaptive(g, DIA), MATCHES)
 on_graph("match_induced", lambda g: mt.match_indexed(g, TYPED["path3v"], cfg=replace(CFG, induced=True)), G + " " + sql.matches(TYPED["path3v"], induced=True))
 on_graph("match_subgraphs", lambda g: mt.match_indexed(g, TYPED["same_label_triangle"], cfg=replace(CFG, distinct="subgraph")).agg(F.count("*").alias("n")), G + " SELECT count(*) // 6 n FROM (" + sql.matches(TYPED["same_label_triangle"]) + ")")
@@ -199,7 +216,11 @@ on_graph("pruning_trace", lambda g: measures.pruning_trace(g, cut(ix.build_index
 on_graph("inequality_violations", lambda g: measures.check_inequality(cut(ix.build_index(g)), DIA, mt.match_raw(g, DIA), 2, 2, DEFAULT_SHAPES), "SELECT * FROM (VALUES ('distance', 0::BIGINT), ('triangle', 0), ('cycle4', 0), ('star3', 0)) t(measure, violations)")
 
 
-@query("level_sizes")
+BOTH = VD + sql.fits(DIA, 2, 2)
+LEVELS = {"none": ([], False), "host": (list(range(DIA.n)), False), "both": (list(range(DIA.n)), True)}
+
+
+@query("level_sizes", BOTH + " " + " UNION ALL ".join(f"SELECT '{n}' AS method, {d} AS level, count(*) AS partials FROM ({sql.partials(DIA, DIA.order('id'), d, *x)})" for n, x in LEVELS.items() for d in range(DIA.n)))
 def level_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(method, level, partials) of the diamond without tests, with test A, with both."""
     g, rows = default(spark, sf_dir), []
@@ -211,28 +232,42 @@ def level_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "method string, level int, partials long")
 
 
-@query("memo_savings")
+def _memo_sql(computed: str) -> str:
+    order = DIA.order("id")
+    levels = [sql.partials(DIA, order, d, order[:d]) for d in range(DIA.n)]
+    return " + ".join(f"(SELECT {computed.format(f'm{order[d]}')} FROM ({x}))" for d, x in enumerate(levels))
+
+
+@query("memo_savings", VD + f" SELECT 'lazy' AS memo, {_memo_sql('count(*)')} AS asked, {_memo_sql('count(DISTINCT {})')} AS computed UNION ALL SELECT 'off', {_memo_sql('count(*)')}, {_memo_sql('count(*)')}")
 def memo_savings(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(asked, computed): host tests asked along the search and those really made with the memo."""
+    """(memo, asked, computed): host tests asked along the search, and those made with and without the memo."""
     g = default(spark, sf_dir)
-    index = cut(ix.build_index(g, labels=sorted(set(DIA.labels))))
-    memo, order, done = mt.LazyMemo(g, index, DIA, replace(CFG, memo="lazy")), DIA.order(), []
-    front = None
-    for i in order:
-        cand = mt.label_candidates(g, DIA).where(f"qid = {i}").select(F.col("vid").alias(f"m{i}"))
-        if front is None:
-            front = cand
-        else:
-            for n, j in enumerate(j for j in done if j in DIA.neighbours(i)):
-                arc = g.links().select(F.col("a").alias(f"m{j}"), F.col("b").alias(f"m{i}"))
-                front = front.join(arc, f"m{j}") if n == 0 else front.join(arc, [f"m{j}", f"m{i}"], "left_semi")
-            front = front.join(cand, f"m{i}", "left_semi")
-        front = memo(front, i)
-        done.append(i)
-    return spark.createDataFrame([(memo.asked, memo.computed)], "asked long, computed long")
-
-
-@query("adaptive_trace")
+    index, rows = cut(ix.build_index(g, labels=sorted(set(DIA.labels)))), []
+    for mode in ("lazy", "off"):
+        kept: list = []
+        mt.match_indexed(g, DIA, index, replace(CFG, order="id", memo=mode, use_fit=False), memo=kept).count()
+        rows.append((mode, kept[0].asked, kept[0].computed))
+    return spark.createDataFrame(rows, "memo string, asked long, computed long")
+
+
+def _trace_sql(q: QueryGraph, k: int = 2, threshold: int = 20) -> str:
+    """Candidates at each reach, for the vertices that had too many at every smaller one. The index of the last reach holds
+    those of the smaller ones, as a need asks no farther than its own distance."""
+    out = G + sql.index(k, 2 * k) + sql.both() + f", ql AS (SELECT * FROM {sql.values(list(enumerate(q.labels)), 't(qid, lab)')}), cand AS (SELECT qid, vid FROM ql JOIN v ON vlabel = lab)"
+    qs = ", ".join(f"q_{s}" for s in DEFAULT_SHAPES)
+    cond = " AND ".join(f"ib.oc_{s} >= n.q_{s}" for s in DEFAULT_SHAPES)
+    for r in range(1, 2 * k + 1):
+        need = sql.values(q.needs(k, r), f"t(qid, qlabel, need_no, lbl, d, {qs})")
+        out += f""", n{r} AS (SELECT * FROM {need}), m{r} AS (SELECT n.qid, ib.a vid, count(DISTINCT n.need_no) met FROM n{r} n JOIN ib ON ib.label_a = n.qlabel AND ib.label_b = n.lbl AND ib.dist <= n.d AND {cond} GROUP BY 1, 2),
+c{r} AS (SELECT cand.qid, count(m.vid) n FROM cand LEFT JOIN m{r} m ON m.qid = cand.qid AND m.vid = cand.vid AND m.met >= (SELECT count(*) FROM n{r} x WHERE x.qid = cand.qid) GROUP BY 1)"""
+    rows = []
+    for r in range(1, 2 * k + 1):
+        before = " ".join(f"JOIN c{p} p{p} ON p{p}.qid = c.qid AND p{p}.n > {threshold}" for p in range(1, r))
+        rows.append(f"SELECT CAST(c.qid AS INT) qid, {r} AS reach, c.n AS candidates FROM c{r} c {before}")
+    return out + " " + " UNION ALL ".join(rows)
+
+
+@query("adaptive_trace", _trace_sql(DIA))
 def adaptive_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(mt.adaptive_candidates(default(spark, sf_dir), DIA)[1], "qid int, reach int, candidates long")
 
@@ -252,14 +287,29 @@ def edge_label_match(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mt.match_raw(g, QueryGraph.of(["ECONOMY", "LARGE", "MEDIUM"], [(0, 1), (1, 2)], {(0, 1): "urgent"}))
 
 
-@query("directed_match", "SELECT DISTINCT a.p_partkey m0, b.p_partkey m1, c.p_partkey m2 FROM lineitem x JOIN lineitem y ON y.l_orderkey = x.l_orderkey AND y.l_linenumber = x.l_linenumber + 1 JOIN lineitem z ON z.l_partkey = y.l_partkey JOIN lineitem w ON w.l_orderkey = z.l_orderkey AND w.l_linenumber = z.l_linenumber + 1 JOIN part a ON a.p_partkey = x.l_partkey AND a.p_type = 'ECONOMY' JOIN part b ON b.p_partkey = y.l_partkey AND b.p_type = 'LARGE' JOIN part c ON c.p_partkey = w.l_partkey AND c.p_type = 'MEDIUM' WHERE x.l_quantity >= 40 AND y.l_quantity >= 40 AND z.l_quantity >= 40 AND w.l_quantity >= 40")
-def directed_match(spark: SparkSession, sf_dir: str) -> DataFrame:
+CHAIN_SQL = (
+    "SELECT DISTINCT a.p_partkey m0, b.p_partkey m1, c.p_partkey m2 FROM lineitem x JOIN lineitem y ON y.l_orderkey = x.l_orderkey AND y.l_linenumber = x.l_linenumber + 1"
+    " JOIN lineitem z ON z.l_partkey = y.l_partkey JOIN lineitem w ON w.l_orderkey = z.l_orderkey AND w.l_linenumber = z.l_linenumber + 1"
+    " JOIN part a ON a.p_partkey = x.l_partkey AND a.p_type = 'ECONOMY' JOIN part b ON b.p_partkey = y.l_partkey AND b.p_type = 'LARGE' JOIN part c ON c.p_partkey = w.l_partkey AND c.p_type = 'MEDIUM'"
+    " WHERE x.l_quantity >= 40 AND y.l_quantity >= 40 AND z.l_quantity >= 40 AND w.l_quantity >= 40"
+)
+CHAIN = QueryGraph.of(["ECONOMY", "LARGE", "MEDIUM"], [(0, 1), (1, 2)], directed=True)
+
+
+def next_lines(spark: SparkSession, sf_dir: str) -> LabeledGraph:
     """Directed edges from each line's part to the next line's part of the same order."""
     li = src.read(spark, sf_dir, "lineitem").where("l_quantity >= 40").select("l_orderkey", "l_linenumber", "l_partkey")
     nxt = li.select("l_orderkey", (F.col("l_linenumber") - 1).alias("l_linenumber"), F.col("l_partkey").alias("dst"))
     e = li.join(nxt, ["l_orderkey", "l_linenumber"]).select(F.col("l_partkey").alias("src"), "dst")
-    g = LabeledGraph.build(src.read(spark, sf_dir, "part").select(F.col("p_partkey").alias("vid"), F.col("p_type").alias("vlabel")), e, directed=True)
-    return mt.match_raw(g, QueryGraph.of(["ECONOMY", "LARGE", "MEDIUM"], [(0, 1), (1, 2)]), replace(CFG, order="id"))
+    return LabeledGraph.build(src.read(spark, sf_dir, "part").select(F.col("p_partkey").alias("vid"), F.col("p_type").alias("vlabel")), e, directed=True)
+
+
+query("directed_match", CHAIN_SQL)(lambda s, d: mt.match_raw(next_lines(s, d), CHAIN))
+query("directed_index_match", CHAIN_SQL)(lambda s, d: mt.match_indexed(next_lines(s, d), CHAIN))
+#: The middle part is reached from both sides.
+query("directed_index_sink", CHAIN_SQL.replace("JOIN lineitem z ON z.l_partkey = y.l_partkey JOIN lineitem w ON w.l_orderkey = z.l_orderkey AND w.l_linenumber = z.l_linenumber + 1", "JOIN lineitem z ON z.l_partkey = y.l_partkey JOIN lineitem w ON w.l_orderkey = z.l_orderkey AND w.l_linenumber = z.l_linenumber - 1"))(
+    lambda s, d: mt.match_indexed(next_lines(s, d), QueryGraph.of(["ECONOMY", "LARGE", "MEDIUM"], [(0, 1), (2, 1)], directed=True))
+)
 
 
 # ---- rivals
@@ -268,8 +318,13 @@ UN = G + ", tri AS (SELECT p.a c, count(*) // 2 n FROM x p JOIN x q ON q.a = p.b
 on_graph("unit_index", lambda g: baselines.build_units(g).select("vid", "vlabel", "degree", "nbr_edges", F.size("nbr_labels").alias("n_labels")), UN + " SELECT v.vid, vlabel, degree, coalesce(tri.n, 0) nbr_edges, (SELECT CAST(count(DISTINCT w.vlabel) AS INT) FROM x JOIN v w ON w.vid = x.b WHERE x.a = v.vid) n_labels FROM v JOIN deg ON deg.vid = v.vid LEFT JOIN tri ON tri.c = v.vid")
 _uq = [(v, lab, d, e, o, n) for v, lab, d, e, m in baselines.query_units(DIA) for o, n in m.items()]
 on_graph("unit_candidates", lambda g: baselines.unit_candidates(baselines.build_units(g), DIA).select("qid", "vid"), UN + f", u AS (SELECT * FROM {sql.values(_uq, 't(qid, lab, d, ne, lbl, n)')}), c AS (SELECT DISTINCT qid, lab, d, ne FROM u) SELECT c.qid, v.vid FROM c JOIN v ON vlabel = lab JOIN deg ON deg.vid = v.vid LEFT JOIN tri ON tri.c = v.vid WHERE degree >= d AND coalesce(tri.n, 0) >= ne AND NOT EXISTS (SELECT 1 FROM u WHERE u.qid = c.qid AND u.n > (SELECT count(*) FROM x JOIN v w ON w.vid = x.b WHERE x.a = v.vid AND w.vlabel = u.lbl))")
-on_graph("unit_match", lambda g: baselines.match_units(g, DIA))
-on_graph("unit_accuracy", lambda g: measures.accuracy(baselines.match_units(g, DIA), mt.match_indexed(g, DIA)))
+_steps = baselines.unit_plan(DIA)
+UM = UN + sql.unit_matches(DIA, baselines.query_units(DIA), list(_steps), _steps, 0.25)
+on_graph("unit_match", lambda g: baselines.match_units(g, DIA), UM + " SELECT * FROM um")
+on_graph("unit_accuracy", lambda g: measures.accuracy(baselines.match_units(g, DIA), mt.match_indexed(g, DIA)), UM + ", tm AS (" + sql.matches(DIA) + """), n AS (
+SELECT (SELECT count(*) FROM tm) n_true, (SELECT count(*) FROM um) n_found, (SELECT count(*) FROM um JOIN tm USING (m0, m1, m2, m3)) n_correct)
+SELECT n_true, n_found, n_correct, CASE WHEN n_true = 0 AND n_found = 0 THEN 1.0::DOUBLE WHEN n_found = 0 THEN 0.0 ELSE round(n_correct / n_found, 6) END AS precision,
+CASE WHEN n_true = 0 AND n_found = 0 THEN 1.0::DOUBLE WHEN n_true = 0 THEN 0.0 ELSE round(n_correct / n_true, 6) END AS recall FROM n""")
 on_graph("index_accuracy", lambda g: measures.accuracy(mt.match_indexed(g, DIA), mt.match_raw(g, DIA)), G + " SELECT n n_true, n n_found, n n_correct, CAST(1.0 AS DOUBLE) AS precision, CAST(1.0 AS DOUBLE) AS recall FROM (SELECT count(*) n FROM (" + sql.matches(DIA) + "))")
 on_graph("path_index_len2", lambda g: baselines.build_path_index(g, 2).where("len = 2").groupBy(F.array_join("path", "|").alias("path")).agg(F.count("*").alias("n")), G + " SELECT concat_ws('|', a.vlabel, b.vlabel, c.vlabel) AS path, count(*) n FROM x p JOIN x q ON q.a = p.b AND q.b <> p.a JOIN v a ON a.vid = p.a JOIN v b ON b.vid = p.b JOIN v c ON c.vid = q.b GROUP BY 1")
 on_graph("path_index_sizes", lambda g: baselines.build_path_index(g, 3).groupBy("len").agg(F.count("*").alias("n")), G + " SELECT CAST(0 AS INT) AS len, count(*) n FROM v UNION ALL SELECT 1, count(*) FROM x UNION ALL SELECT 2, count(*) FROM x p JOIN x q ON q.a = p.b AND q.b <> p.a UNION ALL SELECT 3, count(*) FROM x p JOIN x q ON q.a = p.b AND q.b <> p.a JOIN x r ON r.a = q.b AND r.b <> p.b AND r.b <> p.a")

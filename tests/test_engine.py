@@ -65,7 +65,7 @@ def test_closed_forms(g):
 
 
 @pytest.mark.parametrize("q", [Q, PATH])
-@pytest.mark.parametrize("cfg", [{}, {"fit_mode": "targeted"}, {"reach": 1}, {"memo": "lazy"}, {"use_host": False}, {"tests": ("oc",)}])
+@pytest.mark.parametrize("cfg", [{}, {"fit_mode": "targeted"}, {"reach": 1}, {"memo": "lazy"}, {"memo": "off"}, {"use_host": False}, {"tests": ("oc",)}, {"drop_disconnected": True}, {"drop_disconnected": True, "fit_mode": "targeted", "reach": 1}])
 def test_matches_are_exact(g, q, cfg):
     got = {tuple(r) for r in mt.match_indexed(g, q, cfg=replace(mt.Config(), **cfg)).collect()}
     assert got == truth(q)
@@ -128,8 +128,104 @@ def test_standing_matches_come_once(g):
 
 
 def test_adaptive_reach_narrows(g):
-    verdicts, trace = mt.adaptive_candidates(g, Q, 2, 0)
+    verdicts, trace, _, _ = mt.adaptive_candidates(g, Q, 2, 0)
     for i in range(Q.n):
         n = [x for q, _, x in trace if q == i]
         assert n == sorted(n, reverse=True)
     assert {(i, m[i]) for m in truth(Q) for i in range(Q.n)} <= {(r["qid"], r["vid"]) for r in verdicts.collect()}
+    for threshold in (2,):
+        assert {tuple(r) for r in mt.match_adaptive(g, Q, 2, threshold).collect()} == truth(Q)
+
+
+@pytest.mark.parametrize("seed", range(2))
+def test_directed_matches(spark, seed):
+    import random
+
+    rng = random.Random(seed)
+    n, label = 12, {}
+    edges = {(a, b) for a, b in ((rng.randrange(n), rng.randrange(n)) for _ in range(34)) if a != b}
+    label = {v: rng.choice("AB") for v in range(n)}
+    g = LabeledGraph.build(spark.createDataFrame(list(label.items()), "vid long, vlabel string"), spark.createDataFrame(sorted(edges), "src long, dst long"), directed=True)
+    queries = [QueryGraph.of(list("ABA"), [(1, 0), (2, 1)], directed=True), QueryGraph.of(list("AAB"), [(0, 1), (1, 2), (2, 0)], directed=True), QueryGraph.of(list("AB"), [(0, 1), (1, 0)], directed=True), QueryGraph.of(list("BAAB"), [(1, 0), (1, 2), (3, 2)], directed=True)]
+    index = ix.build_index(g, 2, 2).cache()
+    for q, cfg in zip(queries, ({}, {"fit_mode": "targeted"}, {"drop_disconnected": True}, {"memo": "lazy"})):
+        want = {p for p in permutations(label, q.n) if all(label[p[i]] == x for i, x in enumerate(q.labels)) and all((p[a], p[b]) in edges for a, b in q.edges)}
+        assert {tuple(r) for r in mt.match_indexed(g, q, index, replace(mt.Config(), **cfg)).collect()} == want
+    assert {tuple(r) for r in mt.match_raw(g, q).collect()} == want
+    with pytest.raises(ValueError, match="directed"):
+        mt.match_indexed(g, Q)
+
+
+def test_directed_chain_against_the_directions_of_ids(spark):
+    g = LabeledGraph.build(spark.createDataFrame([(3, "A"), (2, "B"), (1, "C")], "vid long, vlabel string"), spark.createDataFrame([(3, 2), (2, 1)], "src long, dst long"), directed=True)
+    i = ix.build_index(g, 2, 2)
+    assert {(r["a"], r["b"], r["dist"], r["fwd"], r["bwd"]) for r in i.collect()} == {(1, 2, 1, None, 1), (2, 3, 1, None, 1), (1, 3, 2, None, 2)}
+    assert [tuple(r) for r in mt.match_indexed(g, QueryGraph.of(list("ABC"), [(0, 1), (1, 2)], directed=True), i).collect()] == [(3, 2, 1)]
+    assert mt.match_indexed(g, QueryGraph.of(list("ABC"), [(1, 0), (1, 2)], directed=True), i).isEmpty()
+
+
+def test_memo_counts_what_it_computes(spark):
+    star = LabeledGraph.build(spark.createDataFrame([(i, "B" if i else "A") for i in range(6)], "vid long, vlabel string"), spark.createDataFrame([(0, i) for i in range(1, 6)], "src long, dst long"))
+    memo: list = []
+    q, index = QueryGraph.of(["B", "A", "B"], [(0, 1), (1, 2)]), ix.build_index(star, 1, 1)
+    for mode in ("lazy", "off"):
+        cfg = mt.Config(k=1, reach=1, order="id", memo=mode, use_fit=False)
+        assert mt.match_indexed(star, q, index, cfg, memo=memo).count() == 20
+    lazy, off = memo
+    assert (lazy.asked, lazy.computed) == (5 + 5 + 20, 5 + 1 + 5) and off.asked == off.computed == 30
+
+
+def test_worked_example_of_candidates(spark):
+    """One label throughout: three hosts by the first shape, two by the second (a host needs, near it, as many triangles and
+    as many four-cycles as the query has)."""
+    house = lambda b: [(b, b + 1), (b + 1, b + 2), (b, b + 2), (b + 2, b + 3), (b, b + 3)]  # noqa: E731  # two triangles on one edge: a four-cycle too
+    flat = [(20, 21), (21, 22), (20, 22), (20, 23), (23, 24), (20, 24)]  # two triangles at one vertex: no four-cycle
+    edges = house(0) + house(10) + flat
+    v = spark.createDataFrame([(i, "3") for e in edges for i in e], "vid long, vlabel string")
+    g = LabeledGraph.build(v, spark.createDataFrame(edges, "src long, dst long"))
+    q = QueryGraph.of(["3"] * 4, [(0, 1), (1, 2), (0, 2), (2, 3), (0, 3)])
+    count = lambda shapes: {r["vid"] // 10 for r in mt.host_verdicts(g, ix.build_index(g, 2, 2, shapes), q, mt.Config(shapes=shapes, tests=("oc",))).where("ok").collect()}
+    assert count(("triangle",)) == {0, 1, 2} and count(("cycle4",)) == {0, 1} == count(("triangle", "cycle4"))
+
+
+def test_worked_example_of_removals(spark):
+    """Fixing one pair rules out two vertices, and one more that only these connected with it."""
+    edges = [(1, 2), (1, 3), (2, 3), (1, 4), (1, 5), (4, 6)]
+    labels = {1: "1", 2: "2", 3: "3", 4: "2", 5: "3", 6: "3"}
+    g = LabeledGraph.build(spark.createDataFrame(list(labels.items()), "vid long, vlabel string"), spark.createDataFrame(edges, "src long, dst long"))
+    q = QueryGraph.of(["1", "2", "3"], [(0, 1), (0, 2), (1, 2)])
+    index, cfg = ix.build_index(g, 2, 1, ("triangle",)), mt.Config(reach=1, shapes=("triangle",))
+    every = mt.label_candidates(g, q).selectExpr("qid", "vid", "true ok")
+    fixed = lambda d: {r["vid"] for r in d.where("qid = 0 and gid = 1").collect()}
+    index = index.withColumn("oc_triangle", mt.F.when(mt.F.col("a").isin(4, 5) | mt.F.col("b").isin(4, 5), 0).otherwise(mt.F.col("oc_triangle")))
+    assert fixed(mt.misfits(g, index, q, every, cfg)) == {4, 5}
+    assert fixed(mt.zones(g, index, q, every, cfg)) == {1, 2, 3}  # 6 is gone with 4
+    assert [tuple(r) for r in mt.match_indexed(g, q, index, replace(cfg, use_host=False, drop_disconnected=True)).collect()] == [(1, 2, 3)]
+
+
+def test_worked_example_of_a_region(spark):
+    """Two vertices three hops apart whose overlap at radius 3 holds three triangles; and a four-clique with three cycles."""
+    edges = [(0, 1), (1, 2), (2, 9), (1, 3), (2, 3), (1, 4), (2, 4), (1, 5), (2, 5)] + [(20 + a, 20 + b) for a in range(4) for b in range(a)]
+    g = LabeledGraph.build(spark.createDataFrame([(v, "x") for e in edges for v in e], "vid long, vlabel string"), spark.createDataFrame(edges, "src long, dst long"))
+    rows = {(r["a"], r["b"]): r for r in ix.build_index(g, 3, 4, ("triangle", "cycle4")).collect()}
+    assert rows[0, 9]["dist"] == 3 and rows[0, 9]["oc_triangle"] == 3 and rows[20, 21]["oc_cycle4"] == 3
+    q = QueryGraph.of(["x"] * 3, [(0, 1), (1, 2), (0, 2)])
+    clique = LabeledGraph.build(g.vertices.where("vid >= 20"), g.edges.where("src >= 20"))
+    assert mt.match_indexed(clique, q).count() == 24 and mt.match_indexed(clique, q, cfg=replace(mt.Config(), distinct="subgraph")).count() == 4 and q.automorphisms() == 6
+
+
+def test_edges_inserted_anywhere(spark):
+    import random
+
+    rng = random.Random(5)
+    edges = sorted({tuple(sorted(rng.sample(range(30), 2))) for _ in range(45)})
+    v = spark.createDataFrame([(i, "AB"[i % 2]) for i in range(30)], "vid long, vlabel string")
+    frame = lambda e: spark.createDataFrame(e, "src long, dst long")
+    rows = lambda d: sorted(map(tuple, d.collect()))
+    whole = LabeledGraph.build(v, frame(edges))
+    for late, (k, reach) in ((edges[10:12], (1, 2)), (edges[-2:], (2, 3))):
+        before = LabeledGraph.build(v, frame([e for e in edges if e not in late]))
+        assert rows(ix.apply_edges(before, ix.build_index(before, k, reach), frame(late), k, reach)[1]) == rows(ix.build_index(whole, k, reach))
+    assert rows(ix.extend_reach(whole, ix.build_index(whole, 2, 2, labels=["A"]), 2, 3, labels=["A"])) == rows(ix.build_index(whole, 2, 3, labels=["A"]))
+    full = {r[:2]: r for r in map(tuple, ix.build_index(whole, 2, 3).collect())}
+    assert {tuple(r) for r in ix.build_index(whole, 2, 3, labels=["A"]).collect()} == {r for r in full.values() if r[3] == r[4] == "A"}
