@@ -80,29 +80,31 @@ def unit_plan(q: QueryGraph, important: float = 0.15) -> dict[int, list[tuple[in
 
 def match_units(g: LabeledGraph, q: QueryGraph, units: DataFrame | None = None, rho: float = 0.25, important: float = 0.15, cut_every: int = 5) -> DataFrame:
     """Some matches, perhaps wrong ones: anchors for the best-connected query vertices, then for each further vertex the
-    single best neighbour of the matched ones. (m0..., wrong_edges)."""
+    single best neighbour of the matched ones. (m0..., wrong_edges). All anchors grow together, each in its own order."""
     units = cut(build_units(g)) if units is None else units
+    spark, plan = units.sparkSession, list(unit_plan(q, important).items())
     cand = cut(unit_candidates(units, q, rho))
     hosts = cand.select("vid").distinct()
-    arcs, out = cut(g.links().join(hosts.withColumnRenamed("vid", "a"), "a", "left_semi").join(hosts.withColumnRenamed("vid", "b"), "b", "left_semi").select("a", "b")), None
-    for first, steps in unit_plan(q, important).items():
-        names, front = [f"m{first}"], cand.where(f"qid = {first}").select(F.col("vid").alias(f"m{first}"))
-        for n, (i, back) in enumerate(steps, 1):
-            new = f"m{i}"
-            near = front.join(arcs.select(F.col("a").alias(f"m{back[0]}"), F.col("b").alias(new)), f"m{back[0]}")
-            options = near.join(cand.where(f"qid = {i}").select(F.col("vid").alias(new), "missing"), new).where(" and ".join(f"{new} <> {m}" for m in names))
-            best = options.groupBy(*names).agg(F.min(F.struct("missing", new)).alias("_best"))
-            front = best.select(*names, F.col(f"_best.{new}").alias(new))
-            names.append(new)
-            front = cut(front) if n % cut_every == 0 else front
-        front = front.select(*(f"m{i}" for i in range(q.n)))
-        out = front if out is None else out.union(front)
-    out = cut(out.distinct())
-    ends = out.select("*", F.posexplode(F.array(*(F.struct(F.col(f"m{a}").alias("a"), F.col(f"m{b}").alias("b")) for a, b in q.edges))).alias("_at", "_e")).select(*(f"m{i}" for i in range(q.n)), "_e.a", "_e.b") if q.edges else None
-    if ends is None:
-        return out.withColumn("wrong_edges", F.lit(0))
-    held = ends.join(arcs.withColumn("_ok", F.lit(0)), ["a", "b"], "left")
-    return held.groupBy(*(f"m{i}" for i in range(q.n))).agg(F.sum(F.coalesce("_ok", F.lit(1))).cast("int").alias("wrong_edges"))
+    arcs = cut(g.links().join(hosts.withColumnRenamed("vid", "a"), "a", "left_semi").join(hosts.withColumnRenamed("vid", "b"), "b", "left_semi").select("a", "b"))
+    pick = lambda values: F.get(F.array(*map(F.lit, values)), F.col("anchor"))
+    put = lambda at, value: F.transform("m", lambda x, n: F.when(n == at, value).otherwise(x))
+    starts = F.broadcast(spark.createDataFrame([(n, first) for n, (first, _) in enumerate(plan)], "anchor int, qid int"))
+    front = cand.join(starts, "qid").withColumn("m", F.array_repeat(F.lit(-1).cast("long"), q.n)).select("anchor", put(F.col("qid"), F.col("vid")).alias("m"))
+    for n in range(1, q.n):
+        steps = [steps[n - 1] for _, steps in plan]
+        asked = front.select("anchor", "m", pick([i for i, _ in steps]).alias("qid"), F.get("m", pick([back[0] for _, back in steps])).alias("a"))
+        options = asked.join(arcs, "a").join(cand.select("qid", F.col("vid").alias("b"), "missing"), ["qid", "b"]).where(~F.array_contains("m", F.col("b")))
+        best = options.groupBy("anchor", "m", "qid").agg(F.min(F.struct("missing", "b")).alias("best"))
+        front = best.select("anchor", put(F.col("qid"), F.col("best.b")).alias("m"))
+        front = cut(front) if n % cut_every == 0 else front
+    names = [F.col("m")[i].alias(f"m{i}") for i in range(q.n)]
+    out = front.select("m").distinct()
+    if not q.edges:
+        return out.select(*names, F.lit(0).alias("wrong_edges"))
+    out = cut(out)
+    ends = out.select("m", F.explode(F.array(*(F.struct(F.col("m")[a].alias("a"), F.col("m")[b].alias("b")) for a, b in q.edges))).alias("e")).select("m", "e.a", "e.b")
+    held = ends.join(arcs.withColumn("ok", F.lit(0)), ["a", "b"], "left")
+    return held.groupBy("m").agg(F.sum(F.coalesce("ok", F.lit(1))).cast("int").alias("wrong_edges")).select(*names, "wrong_edges")
 
 
 # ---- label paths

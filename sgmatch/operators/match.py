@@ -191,6 +191,7 @@ def match_indexed(g: LabeledGraph, q: QueryGraph, index: DataFrame | None = None
     hosts = true.select("vid").distinct()
     arcs = arcs.join(hosts.withColumnRenamed("vid", "a"), "a", "left_semi").join(hosts.withColumnRenamed("vid", "b"), "b", "left_semi")
     arcs = cut(arcs.select("a", "b", *(["elabel"] if q.edge_labels else [])))
+    packed = None if q.edge_labels else cut(_packed_ends(arcs, q.directed))  # a row per vertex: all its arcs are asked in one join
     host = lambda i: true.where(F.col("qid") == i).select(F.col("vid").alias(f"m{i}"))
     probe = _Probe(g, index, q, true, zone, cfg) if cfg.use_fit else None
     front = host(order[0])
@@ -202,8 +203,12 @@ def match_indexed(g: LabeledGraph, q: QueryGraph, index: DataFrame | None = None
         matched = order[:depth]
         back = [x for j in matched for x in _arcs(arcs, q, j, i)]
         front = front.join(back[0][1], f"m{back[0][0]}").join(host(i), f"m{i}", "left_semi").where(" and ".join(f"m{i} <> m{j}" for j in matched))
-        for j, step in back[1:]:
-            front = front.join(step, [f"m{j}", f"m{i}"], "left_semi")
+        if len(back) > 1 and packed is not None:
+            ends = F.array(*(F.struct(F.col(f"m{j}").alias("v"), F.lit(way).alias("way")) for j, _, way in back[1:]))
+            front = front.join(packed.withColumnRenamed("b", f"m{i}"), f"m{i}").where(F.size(F.array_intersect(ends, "_ends")) == len(back) - 1).drop("_ends")
+        elif len(back) > 1:
+            for j, step, _ in back[1:]:
+                front = front.join(step, [f"m{j}", f"m{i}"], "left_semi")
         if cfg.induced:
             links = g.links()
             for j in matched:
@@ -221,8 +226,16 @@ def match_indexed(g: LabeledGraph, q: QueryGraph, index: DataFrame | None = None
     return finish(front, q, cfg)
 
 
-def _arcs(arcs: DataFrame, q: QueryGraph, j: int, i: int) -> list[tuple[int, DataFrame]]:
-    """(j, arcs (m_j, m_i)) of each query edge between a matched j and the new i, by its label and its direction."""
+def _packed_ends(arcs: DataFrame, directed: bool) -> DataFrame:
+    """(b, _ends): the vertices that each vertex is linked with; way 1 for those that its own arcs lead to."""
+    one = arcs.select("b", F.struct(F.col("a").alias("v"), F.lit(0).alias("way")).alias("e"))
+    if directed:
+        one = one.union(arcs.select(F.col("a").alias("b"), F.struct(F.col("b").alias("v"), F.lit(1).alias("way"))))
+    return one.groupBy("b").agg(F.collect_list("e").alias("_ends"))
+
+
+def _arcs(arcs: DataFrame, q: QueryGraph, j: int, i: int) -> list[tuple[int, DataFrame, int]]:
+    """(j, arcs (m_j, m_i), way) of each query edge between a matched j and the new i, by its label and its direction."""
     out = []
     for x, y in q.edges:
         if {x, y} != {i, j}:
@@ -231,7 +244,7 @@ def _arcs(arcs: DataFrame, q: QueryGraph, j: int, i: int) -> list[tuple[int, Dat
         if "elabel" in arcs.columns:
             one = one.where(F.col("elabel").eqNullSafe(F.lit(q.edge_labels.get((x, y))))).select("a", "b").distinct()
         from_j = not q.directed or x == j
-        out.append((j, one.select(F.col("a" if from_j else "b").alias(f"m{j}"), F.col("b" if from_j else "a").alias(f"m{i}"))))
+        out.append((j, one.select(F.col("a" if from_j else "b").alias(f"m{j}"), F.col("b" if from_j else "a").alias(f"m{i}")), 0 if from_j else 1))
     return out
 
 

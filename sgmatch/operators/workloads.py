@@ -1,12 +1,13 @@
 """Experiment sweeps: one parameter varied, three methods measured against the exact answer.
 
 Each sweep takes its points as a parameter; ``FULL`` are those of the published experiments, which the registered queries
-run, some of them for hours. The driver loops over points only.
+run. The driver loops over points only.
 """
 
 from __future__ import annotations
 
 import time
+import uuid
 from collections.abc import Callable, Iterable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -15,12 +16,12 @@ from sgmatch.operators import baselines, index as ix, match as mt, measures
 from sgmatch.operators.graph import LabeledGraph
 from sgmatch.plans.query import QueryGraph
 from sgmatch.plans.sampler import mean_degree, planted_query, sample_query
-from sgmatch.session import cut
+from sgmatch.session import cut, shared_folder
 from sgmatch.sources import tables as src
 
 SCHEMA = (
     "parameter string, point string, method string, status string, n_vertices long, n_edges long, q_vertices int, q_edges int, q_degree double, "
-    "index_rows long, build_ms long, query_ms long, n_true long, n_found long, n_correct long, precision double, recall double"
+    "index_rows long, index_bytes long, distance_ms long, build_ms long, query_ms long, n_true long, n_found long, n_correct long, precision double, recall double"
 )
 METHODS = ("pair_index", "unit", "paths")
 
@@ -36,6 +37,9 @@ FULL = {
     "match_count": (1, 5, 10, 20),
     "defaults": (5000,),
 }
+#: Rows above which the path index is refused. With paths of 4 edges, as published, that is between 3,000 and 5,000 vertices
+#: of degree 8, or between degrees 7 and 8 of 5,000 vertices: about where the published one ran out of memory.
+PATH_ROWS = 20_000_000
 #: What a sweep over another parameter keeps: vertices, mean degree and labels of the graph, vertices and mean degree of the query.
 VERTICES, DEGREE, N_LABELS, Q_VERTICES, Q_DEGREE = 5000, 8, 250, 20, 4
 
@@ -46,30 +50,40 @@ def _clock(make: Callable[[], DataFrame]) -> tuple[DataFrame, int]:
     return out, round(1000 * (time.perf_counter() - start))
 
 
-def measure(parameter: str, point, g: LabeledGraph, q: QueryGraph, methods: Iterable[str] = METHODS, path_len: int = 4, path_rows: int = 50_000_000) -> list[tuple]:
-    """A row per method. A path index over its row budget is reported as ``too_large``, without an answer."""
+def _stored(index: DataFrame) -> int:
+    """Bytes of the index as Parquet, in a folder that goes again."""
+    spark = index.sparkSession
+    path = f"{shared_folder(spark)}/size-{uuid.uuid4().hex}"
+    index.write.parquet(path)
+    size = measures.index_bytes(spark, path)
+    measures.remove(spark, path)
+    return size
+
+
+def measure(parameter: str, point, g: LabeledGraph, q: QueryGraph, methods: Iterable[str] = METHODS, path_len: int = 4, path_rows: int = PATH_ROWS) -> list[tuple]:
+    """A row per method. A path index over its row budget is reported as ``too_large``, without an answer. Of the pair
+    index's build time, ``distance_ms`` is what distances take; the rest goes to regions and counts."""
     truth = cut(mt.match_raw(g, q))
-    build = {
-        "pair_index": lambda: ix.build_index(g, labels=sorted(set(q.labels))),
-        "unit": lambda: baselines.build_units(g),
-        "paths": lambda: baselines.build_path_index(g, path_len, path_rows),
-    }
-    ask = {
-        "pair_index": lambda i: mt.match_indexed(g, q, i),
-        "unit": lambda i: baselines.match_units(g, q, i),
-        "paths": lambda i: baselines.match_paths(g, q, i, path_len),
-    }
+    labels, distance_ms = sorted(set(q.labels)), {}
+
+    def pairs():
+        near, distance_ms["pair_index"] = _clock(lambda: ix.distances_from(g, 2, labels))
+        return ix.build_index(g, labels=labels, near=near)
+
+    build = {"pair_index": pairs, "unit": lambda: baselines.build_units(g), "paths": lambda: baselines.build_path_index(g, path_len, path_rows)}
+    ask = {"pair_index": lambda i: mt.match_indexed(g, q, i), "unit": lambda i: baselines.match_units(g, q, i), "paths": lambda i: baselines.match_paths(g, q, i, path_len)}
     head = (g.vertices.count(), g.edges.count(), q.n, len(q.edges), mean_degree(q))
     rows = []
     for method in methods:
         try:
             index, build_ms = _clock(build[method])
-        except baselines.IndexTooLarge:
-            rows.append((parameter, str(point), method, "too_large", *head, *[None] * 8))
+        except baselines.IndexTooLarge as e:
+            rows.append((parameter, str(point), method, "too_large", *head, round(e.estimated), *[None] * 9))
             continue
         found, query_ms = _clock(lambda: ask[method](index))
         a = measures.accuracy(found, truth).first()
-        rows.append((parameter, str(point), method, "ok", *head, index.count(), build_ms, query_ms, a["n_true"], a["n_found"], a["n_correct"], float(a["precision"]), float(a["recall"])))
+        cost = (index.count(), _stored(index), distance_ms.get(method), build_ms, query_ms)
+        rows.append((parameter, str(point), method, "ok", *head, *cost, a["n_true"], a["n_found"], a["n_correct"], float(a["precision"]), float(a["recall"])))
     return rows
 
 

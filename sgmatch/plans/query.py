@@ -135,7 +135,8 @@ class QueryGraph:
         return na | nb if union else na & nb
 
     def shape_count(self, members: set[int], shape: str, mappings: bool = False) -> int:
-        return occurrences([e for e in self.skeleton if e[0] in members and e[1] in members], shape, mappings)
+        found = counted([e for e in self.skeleton if e[0] in members and e[1] in members])[shape]
+        return found * shape_automorphisms(shape) if mappings else found
 
     def order(self, strategy: str = "id", frequency: dict[str, int] | None = None) -> list[int]:
         """A matching order whose every prefix is connected."""
@@ -180,6 +181,29 @@ class QueryGraph:
         )
 
 
+def counted(edges: list[tuple[int, int]]) -> dict[str, int]:
+    """Occurrences of every shape of the catalogue among edges, by closed forms over degrees and common neighbours."""
+    near: dict[int, set[int]] = {}
+    for a, b in edges:
+        near.setdefault(a, set()).add(b)
+        near.setdefault(b, set()).add(a)
+    d = {v: len(n) for v, n in near.items()}
+    both = {(a, b): len(near[a] & near[b]) for a, b in edges}
+    ends = {(a, b): len(near[a] & near[b]) for a, b in combinations(sorted(near), 2)}  # ends of two edges in a row
+    turn = [(a, b) for a, b in edges] + [(b, a) for a, b in edges]
+    c = lambda a, b: both[a, b] if (a, b) in both else both[b, a]
+    return {
+        "path3": sum((d[a] - 1) * (d[b] - 1) - both[a, b] for a, b in edges),
+        "star3": sum(comb(x, 3) for x in d.values()),
+        "triangle": sum(both.values()) // 3,
+        "path4": sum(n * ((d[a] - 1 - (b in near[a])) * (d[b] - 1 - (b in near[a])) - (n - 1)) for (a, b), n in ends.items() if n),
+        "star4": sum(comb(x, 4) for x in d.values()),
+        "fork": sum((d[b] - 1 - c(a, b)) * comb(d[a] - 1, 2) + c(a, b) * comb(max(0, d[a] - 2), 2) for a, b in turn),
+        "cycle4": sum(comb(n, 2) for n in ends.values()) // 2,
+        "paw": sum(c(a, b) * (d[a] - 2) for a, b in turn) // 2,
+    }
+
+
 def occurrences(edges: list[tuple[int, int]], shape: str, mappings: bool = False) -> int:
     """Non-induced occurrences of a shape among edges: by distinct edge set, or by mapping."""
     s = CATALOGUE[shape]

@@ -7,7 +7,7 @@ import pytest
 
 from sgmatch.operators import baselines, index as ix, match as mt, measures, shapes as sh
 from sgmatch.operators.graph import LabeledGraph, balls, component_of, pair_distances
-from sgmatch.plans.query import CATALOGUE, QueryGraph, choose_method, disconnected_catalogue, is_contained, is_isomorphic, parse, shape_automorphisms
+from sgmatch.plans.query import CATALOGUE, QueryGraph, choose_method, counted, disconnected_catalogue, is_contained, is_isomorphic, occurrences, parse, shape_automorphisms
 from sgmatch.streaming import new_matches
 
 EDGES = [(1, 2), (2, 3), (1, 3), (3, 4), (4, 5), (5, 6), (3, 6), (2, 4), (6, 7), (7, 8), (2, 7)]
@@ -61,7 +61,7 @@ def test_index_equals_enumeration(g):
 def test_closed_forms(g):
     q = QueryGraph(["x"] * 9, [(a - 1, b - 1) for a, b in EDGES])
     row = sh.graph_shape_counts(g).first()
-    assert {s: row[s] for s in CATALOGUE} == {s: q.shape_count(set(range(9)), s) for s in CATALOGUE}
+    assert {s: row[s] for s in CATALOGUE} == {s: occurrences(q.edges, s) for s in CATALOGUE}
 
 
 @pytest.mark.parametrize("q", [Q, PATH])
@@ -90,6 +90,16 @@ def test_law_of_distances(g):
     assert all(r["violations"] == 0 for r in rows)
 
 
+def test_closed_forms_of_queries():
+    import random
+
+    rng = random.Random(4)
+    for _ in range(12):
+        edges = sorted({tuple(sorted(rng.sample(range(7), 2))) for _ in range(rng.randrange(1, 12))})
+        assert counted(edges) == {s: occurrences(edges, s) for s in CATALOGUE}
+    assert set(counted([]).values()) == {0}
+
+
 def test_queries():
     assert [shape_automorphisms(s) for s in ("triangle", "cycle4", "star3", "star4", "path3")] == [6, 8, 6, 24, 2]
     assert len(CATALOGUE) + len(disconnected_catalogue()) == 16
