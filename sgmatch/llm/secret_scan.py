@@ -27,6 +27,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from sgmatch.llm.common import cut
+
 #: Kinds in their order of listing.
 KINDS = ("assign", "access", "hex", "guess")
 ASSIGN = re.compile(r"""(?ai:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
@@ -279,8 +281,19 @@ def dictionary(docs: DataFrame, size: int = DICTIONARY) -> list[str]:
                     yield flush()
         yield flush()
 
-    counted = docs.select(F.col("text").cast("string").alias("text")).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    return [r["word"] for r in counted.where("n > 1").orderBy(F.desc("n"), "word").select("word").limit(size).collect()]
+    counted = cut(docs.select(F.col("text").cast("string").alias("text")).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")).where("n > 1"))
+    # how many words have each count: the counts that differ are fewer than the root of twice their sum
+    out, least = 0, None
+    for r in sorted(counted.groupBy("n").agg(F.count("*").alias("words")).collect(), key=lambda r: -r["n"]):
+        if out + r["words"] > size:
+            least = r["n"]
+            break
+        out += r["words"]
+    found = counted.where(F.col("n") > least) if least else counted
+    words = [r["word"] for r in sorted(found.collect(), key=lambda r: (-r["n"], r["word"]))]
+    if least and size > out:  # sorted by range, then read from the front: a top-k would send its k rows from each partition
+        words += [r["word"] for r in cut(counted.where(F.col("n") == least).select("word").orderBy("word")).limit(size - out).collect()]
+    return words
 
 
 SCHEMA = "doc_id long, n_assign long, n_access long, n_hex long, n_guess long, base_sha256 string, spans string, max_log10 double"
