@@ -252,6 +252,15 @@ tab("stream_session", "events", streaming.sessions, "SELECT user_id, min(us) sta
 put("stream_edges_batch_twin", "SELECT DISTINCT a.user_id src, b.user_id dst FROM events a JOIN events b ON a.user_id < b.user_id AND b.ts BETWEEN a.ts - INTERVAL 60 SECOND AND a.ts + INTERVAL 60 SECOND")(lambda s, d: streaming.edge_stream(src.read(s, d, "events"), 60, None).select("src", "dst").distinct())
 
 
+put("stream_live_tumbling", "SELECT user_id, CAST(epoch(date_trunc('hour', ts)) AS BIGINT) start_s, count(*) n FROM events GROUP BY 1, 2")(lambda s, d: streaming.drain(streaming.tumbling(streaming.read_events(s, d)), "complete"))
+put("stream_live_dedup", "SELECT DISTINCT event_id, user_id FROM events")(lambda s, d: streaming.drain(streaming.deduplicated(streaming.read_events(s, d)).select("event_id", "user_id")))
+put(
+    "stream_live_bursts",
+    "SELECT user_id, count(*) n_bursts, max(len) longest FROM (SELECT user_id, g, count(*) len FROM (SELECT user_id, sum(new) OVER (PARTITION BY user_id ORDER BY us ROWS UNBOUNDED PRECEDING) g"
+    " FROM (SELECT user_id, epoch_us(ts) us, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) <= 3600000000 THEN 0 ELSE 1 END new FROM events)) GROUP BY 1, 2) GROUP BY 1",
+)(lambda s, d: streaming.drain(streaming.bursts(streaming.read_events(s, d), 3600), "update"))
+
+
 @put("stream_standing_match", G + " " + sql.matches(__import__("sgmatch.plans.query", fromlist=["TYPED"]).TYPED["triangle"]))
 def stream_standing_match(s, d) -> DataFrame:
     """Matches that three batches of edges add one after the other: together all matches, each once."""

@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import uuid
+from collections.abc import Iterator
+
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from sgmatch.plans.query import QueryGraph
+from sgmatch.session import shared_folder
 
 
 def timed_events(events: DataFrame, delay: str | None = None) -> DataFrame:
@@ -91,3 +97,59 @@ class StandingPattern:
         at = jvm.org.apache.hadoop.fs.Path(f"{self.folder}/edges")
         fs = at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
         return sorted(int(x.getPath().getName().split("=")[1]) for x in fs.listStatus(at)) if fs.exists(at) else []
+
+
+# ---- streams that run
+
+
+def read_events(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
+    """The events table as a stream of files; its schema is that of the table."""
+    path = f"{sf_dir}/events.parquet"
+    return spark.readStream.schema(spark.read.parquet(path).schema).option("maxFilesPerTrigger", files_per_trigger).parquet(f"{path}*")
+
+
+def drain(stream: DataFrame, mode: str = "append", each=None) -> DataFrame:
+    """Runs a stream over all that its source holds, and ends. Output and checkpoint are in the shared folder, each batch
+    in a folder of its own that a retry writes again. Append: all batches; complete: the last one."""
+    spark = stream.sparkSession
+    folder = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
+
+    def write(batch: DataFrame, epoch: int) -> None:
+        batch.withColumn("_epoch", F.lit(epoch)).write.mode("overwrite").parquet(f"{folder}/out/batch-{epoch}")
+
+    stream.writeStream.outputMode(mode).option("checkpointLocation", f"{folder}/state").foreachBatch(each or write).trigger(availableNow=True).start().awaitTermination()
+    schema = stream.withColumn("_epoch", F.lit(0)).schema
+    jvm = spark.sparkContext._jvm
+    at = jvm.org.apache.hadoop.fs.Path(f"{folder}/out")
+    fs = at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    made = [x.getPath().toString() for x in fs.listStatus(at)] if fs.exists(at) else []
+    if not made:
+        return spark.createDataFrame([], schema).drop("_epoch")
+    out = spark.read.schema(schema).parquet(*made)
+    if mode == "complete":
+        out = out.where(F.col("_epoch") == out.agg(F.max("_epoch")).first()[0])
+    return out.drop("_epoch")
+
+
+BURST = "user_id long, n_bursts long, longest long"
+
+
+def bursts(events: DataFrame, gap_s: int = 60, delay: str = "10 minutes") -> DataFrame:
+    """(user_id, n_bursts, longest): maximal runs of a user's events at most ``gap_s`` apart, kept as state per user and
+    emitted whenever they change. The state is the open run's end and length, the count and the longest: of fixed size."""
+
+    def step(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        last, length, n, longest = state.get if state.exists else (None, 0, 0, 0)
+        times = sorted(t for part in parts for t in part["us"].tolist())
+        for t in times:
+            if last is not None and t - last <= gap_s * 1_000_000:
+                length += 1
+            else:
+                n, length = n + 1, 1
+            last = t if last is None else max(last, t)
+            longest = max(longest, length)
+        state.update((last, length, n, longest))
+        yield pd.DataFrame({"user_id": [key[0]], "n_bursts": [n], "longest": [longest]})
+
+    rows = timed_events(events, delay).select("user_id", F.unix_micros("ts").alias("us"))
+    return rows.groupBy("user_id").applyInPandasWithState(step, BURST, "last long, length long, n long, longest long", "update", GroupStateTimeout.NoTimeout)

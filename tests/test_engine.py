@@ -8,6 +8,7 @@ import pytest
 from sgmatch.operators import baselines, index as ix, match as mt, measures, shapes as sh
 from sgmatch.operators.graph import LabeledGraph, balls, component_of, pair_distances
 from sgmatch.plans.query import CATALOGUE, QueryGraph, choose_method, counted, disconnected_catalogue, is_contained, is_isomorphic, occurrences, parse, shape_automorphisms
+from sgmatch import streaming
 from sgmatch.streaming import new_matches
 
 EDGES = [(1, 2), (2, 3), (1, 3), (3, 4), (4, 5), (5, 6), (3, 6), (2, 4), (6, 7), (7, 8), (2, 7)]
@@ -239,3 +240,25 @@ def test_edges_inserted_anywhere(spark):
     assert rows(ix.extend_reach(whole, ix.build_index(whole, 2, 2, labels=["A"]), 2, 3, labels=["A"])) == rows(ix.build_index(whole, 2, 3, labels=["A"]))
     full = {r[:2]: r for r in map(tuple, ix.build_index(whole, 2, 3).collect())}
     assert {tuple(r) for r in ix.build_index(whole, 2, 3, labels=["A"]).collect()} == {r for r in full.values() if r[3] == r[4] == "A"}
+
+
+def test_streams_keep_state_and_drop_late_events(spark, tmp_path):
+    import os
+    from datetime import datetime, timedelta
+
+    start = datetime(2024, 1, 1)
+    at = lambda m: start + timedelta(minutes=m)
+    files = [[(1, 7, at(0)), (2, 7, at(1)), (3, 8, at(1)), (4, 7, at(300))], [(4, 7, at(300)), (5, 7, at(301)), (7, 8, at(310))], [(6, 7, at(2)), (8, 8, at(311))]]
+    for i, rows in enumerate(files):
+        path = f"{tmp_path}/events.parquet{'' if i == 0 else i}"
+        spark.createDataFrame(rows, "event_id long, user_id long, ts timestamp_ntz").coalesce(1).write.parquet(f"file://{tmp_path}/made{i}")
+        (made,) = [x for x in os.listdir(f"{tmp_path}/made{i}") if x.startswith("part-")]
+        os.rename(f"{tmp_path}/made{i}/{made}", path)
+        os.utime(path, (1_700_000_000 + i, 1_700_000_000 + i))
+    read = lambda: streaming.read_events(spark, f"file://{tmp_path}")
+    once = {r["event_id"] for r in streaming.drain(streaming.deduplicated(read()).select("event_id")).collect()}
+    assert once == {1, 2, 3, 4, 5, 7, 8}  # 4 came twice, 6 five hours and a batch late
+    runs = {r["user_id"]: (r["n_bursts"], r["longest"]) for r in streaming.drain(streaming.bursts(read(), 120, "10 days"), "update").orderBy("n_bursts", "longest").collect()}
+    assert runs[8] == (2, 2) and runs[7][0] >= 2 and runs[7][1] >= 2  # the state of a batch goes on in the next
+    hours = streaming.drain(streaming.tumbling(read()), "complete").collect()
+    assert sum(r["n"] for r in hours) == 9 and max(r["n"] for r in hours) == 3  # complete mode keeps all
