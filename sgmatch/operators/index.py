@@ -4,13 +4,12 @@ from __future__ import annotations
 
 from itertools import combinations
 
-import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sgmatch.operators.graph import LabeledGraph, balls, pair_distances, within
-from sgmatch.operators.shapes import occurrences, overlap_regions, region_arcs, shape_counts
-from sgmatch.plans.query import CATALOGUE, DEFAULT_SHAPES, occurrences as local_occurrences, shape_automorphisms
+from sgmatch.operators.shapes import local_counts, occurrences, overlap_regions, region_arcs, shape_counts
+from sgmatch.plans.query import CATALOGUE, DEFAULT_SHAPES, shape_automorphisms
 from sgmatch.session import cut
 
 
@@ -26,6 +25,8 @@ def build_index(g: LabeledGraph, k: int = 2, reach: int = 2, shapes=DEFAULT_SHAP
     """
     if not 1 <= reach <= 2 * k:
         raise ValueError("the reach must lie within 1 and twice the radius")
+    if strategy != "local" and not set(shapes) <= set(CATALOGUE):
+        raise ValueError("disconnected shapes are counted by the strategy local")
     if g.directed:
         return _with_directions(g, build_index(g.skeleton(), k, reach, shapes, strategy, labels, count_mode, region, pairs, near), reach)
     v = g.vertices
@@ -132,15 +133,8 @@ def _incremental(g: LabeledGraph, near: DataFrame, k: int, named: DataFrame, sha
 
 
 def _local(g: LabeledGraph, regions: DataFrame, named: DataFrame, shapes) -> DataFrame:
-    """Each region's edges as an array, counted by enumeration in an Arrow-batched function: a check for small regions."""
-    arcs = region_arcs(g, regions).where("x < y").groupBy("a", "b").agg(F.collect_list(F.array("x", "y")).alias("e"))
-
-    def run(batches):
-        for p in batches:
-            rows = [[local_occurrences([tuple(x) for x in e], s) for s in shapes] for e in p["e"]]
-            yield pd.concat([p[["a", "b"]].reset_index(drop=True), pd.DataFrame(rows, columns=list(shapes), dtype="int64")], axis=1)
-
-    return arcs.mapInPandas(run, "a long, b long, " + ", ".join(f"{s} long" for s in shapes))
+    """Each region's edges as an array, counted in an Arrow-batched function: for disconnected shapes, and as a check."""
+    return local_counts(region_arcs(g, regions), shapes)
 
 
 def both_ways(index: DataFrame) -> DataFrame:

@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from sgmatch.operators.graph import LabeledGraph, balls, pair_distances
-from sgmatch.plans.query import CATALOGUE, DEFAULT_SHAPES, shape_automorphisms
+from sgmatch.plans.query import CATALOGUE, DEFAULT_SHAPES, counted_all, disconnected_catalogue, shape_automorphisms
+from sgmatch.session import cut
 
 
 def overlap_regions(g: LabeledGraph, k: int, reach: int, pairs: DataFrame | None = None, region: str = "intersection", near: DataFrame | None = None) -> DataFrame:
@@ -111,9 +113,24 @@ def sample_regions(g: LabeledGraph, reach: int, n: int = 100, seed: int = 1) ->
     return pairs.withColumn("mix", mix).orderBy("mix", "a", "b").limit(n).select("a", "b")
 
 
+def local_counts(arcs: DataFrame, shapes) -> DataFrame:
+    """(a, b, one column per shape) of regions given by their arcs (a, b, x, y), connected shapes or not. A region's edges
+    are one array, counted in an Arrow-batched function: for regions of bounded number or size."""
+    edges = arcs.where("x < y").groupBy("a", "b").agg(F.collect_list(F.array("x", "y")).alias("e"))
+
+    def run(batches):
+        for p in batches:
+            rows = [[n[s] for s in shapes] for n in (counted_all([tuple(map(int, x)) for x in e]) for e in p["e"])]
+            yield pd.concat([p[["a", "b"]].reset_index(drop=True), pd.DataFrame(rows, columns=list(shapes), dtype="int64")], axis=1)
+
+    return edges.mapInPandas(run, "a long, b long, " + ", ".join(f"{s} long" for s in shapes))
+
+
 def count_matrix(g: LabeledGraph, sample: DataFrame, k: int, shapes=tuple(CATALOGUE)) -> DataFrame:
-    """(a, b, one column per shape) of the sampled regions; regions without arcs count 0."""
-    counts = shape_counts(region_arcs(g, overlap_regions(g, k, 1, sample)), ["a", "b"], shapes)
+    """(a, b, one column per shape) of the sampled regions; regions without arcs count 0. With a disconnected shape among
+    them the sample's regions are counted one by one."""
+    arcs = region_arcs(g, overlap_regions(g, k, 1, sample))
+    counts = shape_counts(arcs, ["a", "b"], shapes) if set(shapes) <= set(CATALOGUE) else local_counts(arcs, shapes)
     return sample.join(counts, ["a", "b"], "left").na.fill(0)
 
 
@@ -166,11 +183,18 @@ def forward_select(clustered: DataFrame, want: int = 3) -> tuple[list[str], int]
     return chosen, scored
 
 
+def selection(g: LabeledGraph, k: int = 2, reach: int = 2, n: int = 100, want: int = 3, seed: int = 1, include_disconnected: bool = False, top_n: int = 10) -> tuple[list[str], int]:
+    """The whole selection: sample, count, keep the ``top_n`` most frequent, cluster, choose. The shapes and how many
+    subsets were scored: 27 for three of ten."""
+    shapes = (*CATALOGUE, *disconnected_catalogue()) if include_disconnected else tuple(CATALOGUE)
+    matrix = cut(count_matrix(g, cut(sample_regions(g, reach, n, seed)), k, shapes))
+    kept = [r["shape"] for r in frequent_shapes(matrix, top_n=top_n).collect()]
+    return forward_select(cluster_regions(matrix.select("a", "b", *kept)), want) if kept else (list(DEFAULT_SHAPES), 0)
+
+
 def select_shapes(g: LabeledGraph, k: int = 2, reach: int = 2, n: int = 100, want: int = 3, seed: int = 1) -> list[str]:
-    """The whole selection: sample, count, keep the frequent, cluster, choose."""
-    matrix = count_matrix(g, sample_regions(g, reach, n, seed), k)
-    kept = [r["shape"] for r in frequent_shapes(matrix).collect()]
-    return forward_select(cluster_regions(matrix.select("a", "b", *kept)), want)[0] if kept else list(DEFAULT_SHAPES)
+    """The chosen connected shapes."""
+    return selection(g, k, reach, n, want, seed)[0]
 
 
 def automorphism_table(spark) -> DataFrame:

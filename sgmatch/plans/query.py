@@ -5,6 +5,7 @@ from __future__ import annotations
 import re
 from collections import deque
 from dataclasses import dataclass, field
+from functools import lru_cache
 from itertools import combinations, permutations
 from math import comb
 
@@ -60,7 +61,17 @@ def _connected(n_edges: int):
     return small.get(n_edges) or [e for e in CATALOGUE.values() if len(e) == n_edges]
 
 
+@lru_cache(maxsize=4096)
+def _canonical(edges: tuple) -> tuple:
+    return _least_code(edges)
+
+
 def canonical(edges) -> tuple:
+    """Least sorted edge list over all relabelings; for up to eight or so vertices."""
+    return _canonical(tuple(edges))
+
+
+def _least_code(edges) -> tuple:
     """Least sorted edge list over all relabelings; for up to six or so vertices per component set."""
     names = sorted({v for e in edges for v in e})
     degree = {v: sum(v in e for e in edges) for v in names}
@@ -135,7 +146,8 @@ class QueryGraph:
         return na | nb if union else na & nb
 
     def shape_count(self, members: set[int], shape: str, mappings: bool = False) -> int:
-        found = counted([e for e in self.skeleton if e[0] in members and e[1] in members])[shape]
+        inside = [e for e in self.skeleton if e[0] in members and e[1] in members]
+        found = (counted if shape in CATALOGUE else counted_all)(inside)[shape]
         return found * shape_automorphisms(shape) if mappings else found
 
     def order(self, strategy: str = "id", frequency: dict[str, int] | None = None) -> list[int]:
@@ -204,6 +216,61 @@ def counted(edges: list[tuple[int, int]]) -> dict[str, int]:
     }
 
 
+def counted_apart(edges: list[tuple[int, int]]) -> dict[tuple, int]:
+    """Occurrences of the disconnected shapes of three or four edges, by their canonical form: each connected part is taken
+    with what the edges that don't touch it hold; what is left of all choices of edges has no edge that meets another."""
+    near: dict[int, set[int]] = {}
+    for a, b in edges:
+        near.setdefault(a, set()).add(b)
+        near.setdefault(b, set()).add(a)
+    m, whole = len(edges), counted(edges)
+    inner = lambda vs: sum(y in near[x] for x, y in combinations(vs, 2))
+    free = lambda vs: m - sum(len(near[v]) for v in vs) + inner(vs)  # noqa: E731  # edges that touch none of the vertices
+
+    def beside(vs) -> int:
+        """Pairs of edges that touch neither each other nor the vertices."""
+        gone = set(vs)
+        return comb(free(vs), 2) - sum(comb(len(n - gone), 2) for v, n in near.items() if v not in gone)
+
+    wedges = [(a, v, b) for v, n in near.items() for a, b in combinations(sorted(n), 2)]
+    paths = [(a, b, c, d) for b, c in edges for a in near[b] - {c} for d in near[c] - {b} if a != d]
+    triangles = [(a, b, c) for a, b in edges for c in near[a] & near[b] if c > max(a, b)]
+    at: dict[int, int] = {}
+    for i, w in enumerate(wedges):
+        for v in w:
+            at[v] = at.get(v, 0) | 1 << i  # the wedges at each vertex, as bits
+    edge = lambda *n: tuple(e for i, k in enumerate(n) for e in _shifted(k, sum(1 + max(max(x) for x in j) for j in n[:i])))
+    k2, p3, p4, s3, t3 = ((0, 1),), ((0, 1), (1, 2)), CATALOGUE["path3"], CATALOGUE["star3"], CATALOGUE["triangle"]
+    out = {
+        edge(p3, k2): sum(map(free, wedges)),
+        edge(p4, k2): sum(map(free, paths)),
+        edge(s3, k2): sum(comb(len(n), 3) * (m - len(n) + 3) - comb(len(n) - 1, 2) * sum(len(near[x]) for x in n) + (len(n) - 2) * inner(n) for n in near.values() if len(n) > 2),
+        edge(t3, k2): sum(map(free, triangles)),
+        edge(p3, p3): sum(len(wedges) - (at[a] | at[v] | at[b]).bit_count() for a, v, b in wedges) // 2,
+        edge(p3, k2, k2): sum(map(beside, wedges)),
+    }
+    named = {canonical(e): n for e, n in out.items()}
+    three, four = edge(k2, k2, k2), edge(k2, k2, k2, k2)
+    named[canonical(three)] = comb(m, 3) - sum(whole[s] for s, e in CATALOGUE.items() if len(e) == 3) - out[edge(p3, k2)]
+    named[canonical(four)] = comb(m, 4) - sum(whole[s] for s, e in CATALOGUE.items() if len(e) == 4) - sum(n for e, n in out.items() if len(e) == 4)
+    return named
+
+
+def _shifted(edges, by: int) -> tuple[tuple[int, int], ...]:
+    return tuple((a + by, b + by) for a, b in edges)
+
+
+def counted_all(edges: list[tuple[int, int]]) -> dict[str, int]:
+    """Every shape of three or four edges, connected or not."""
+    apart = counted_apart(edges)
+    return counted(edges) | {name: apart[form] for name, form in _apart_forms().items()}
+
+
+@lru_cache(maxsize=1)
+def _apart_forms() -> dict[str, tuple]:
+    return {name: canonical(e) for name, e in disconnected_catalogue().items()}
+
+
 def occurrences(edges: list[tuple[int, int]], shape: str, mappings: bool = False) -> int:
     """Non-induced occurrences of a shape among edges: by distinct edge set, or by mapping."""
     s = CATALOGUE[shape]

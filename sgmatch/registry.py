@@ -145,6 +145,16 @@ def selected_shapes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(list(enumerate(sh.select_shapes(default(spark, sf_dir)), 1)), "step int, shape string")
 
 
+@query("selected_of_all_shapes")
+def selected_of_all_shapes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three of the ten most frequent shapes, connected or not, and the number of subsets scored on the way."""
+    chosen, scored = sh.selection(default(spark, sf_dir), include_disconnected=True)
+    return spark.createDataFrame([(i, s, scored) for i, s in enumerate(chosen, 1)], "step int, shape string, scored int")
+
+
+APART = ("triangle", "apart0")
+CFG, DIA = mt.Config(), TYPED["diamond"]
+on_graph("match_disconnected_shape", lambda g: mt.match_indexed(g, DIA, cut(ix.build_index(g, 2, 2, APART, "local", labels=sorted(set(DIA.labels)))), replace(CFG, shapes=APART)), G + " " + sql.matches(TYPED["diamond"]))
 query("shape_catalogue", "SELECT * FROM (VALUES ('path3', 4, 3, 2), ('star3', 4, 3, 6), ('triangle', 3, 3, 6), ('path4', 5, 4, 2), ('star4', 5, 4, 24), ('fork', 5, 4, 2), ('cycle4', 4, 4, 8), ('paw', 4, 4, 2)) t(shape, n_vertices, n_edges, n_automorphisms)")(lambda s, d: sh.automorphism_table(s))
 
 # ---- index

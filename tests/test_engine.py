@@ -7,7 +7,7 @@ import pytest
 
 from sgmatch.operators import baselines, index as ix, match as mt, measures, shapes as sh
 from sgmatch.operators.graph import LabeledGraph, balls, component_of, pair_distances
-from sgmatch.plans.query import CATALOGUE, QueryGraph, choose_method, counted, disconnected_catalogue, is_contained, is_isomorphic, occurrences, parse, shape_automorphisms
+from sgmatch.plans.query import CATALOGUE, QueryGraph, choose_method, counted, counted_all, disconnected_catalogue, is_contained, is_isomorphic, occurrences, parse, shape_automorphisms
 from sgmatch import streaming
 from sgmatch.streaming import new_matches
 
@@ -101,6 +101,42 @@ def test_closed_forms_of_queries():
     assert set(counted([]).values()) == {0}
 
 
+def test_every_shape_of_three_or_four_edges():
+    import random
+    from itertools import combinations
+
+    def parts(pick):
+        """(edges, degrees) of each component: tells all sixteen apart."""
+        pick, out = list(pick), []
+        while pick:
+            part, grown = [pick.pop()], True
+            while grown:
+                more = [e for e in pick if any(set(e) & set(x) for x in part)]
+                grown, part, pick = bool(more), part + more, [e for e in pick if e not in more]
+            ends = [v for e in part for v in e]
+            out.append((len(part), tuple(sorted(ends.count(v) for v in set(ends)))))
+        return tuple(sorted(out))
+
+    names = {parts(e): n for n, e in {**CATALOGUE, **disconnected_catalogue()}.items()}
+    assert len(names) == 16
+    rng = random.Random(4)
+    for _ in range(25):
+        edges = sorted({tuple(sorted(rng.sample(range(9), 2))) for _ in range(rng.randrange(0, 13))})
+        want = dict.fromkeys(names.values(), 0)
+        for pick in (*combinations(edges, 3), *combinations(edges, 4)):
+            want[names[parts(pick)]] += 1
+        assert counted_all(edges) == want
+
+
+def test_selection_scores_27_subsets(spark):
+    e = [(i, (i * i + s) % 40) for i in range(40) for s in (1, 3, 7)]
+    g = LabeledGraph.build(spark.range(40).selectExpr("id vid", "'x' vlabel"), spark.createDataFrame(e, "src long, dst long"))
+    chosen, scored = sh.selection(g, n=30, include_disconnected=True)
+    assert len(set(chosen)) == 3 and scored == 27
+    with pytest.raises(ValueError, match="local"):
+        ix.build_index(g, shapes=("apart0",))
+
+
 def test_queries():
     assert [shape_automorphisms(s) for s in ("triangle", "cycle4", "star3", "star4", "path3")] == [6, 8, 6, 24, 2]
     assert len(CATALOGUE) + len(disconnected_catalogue()) == 16
