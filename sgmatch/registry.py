@@ -222,6 +222,10 @@ on_graph("cand_label", lambda g: mt.label_candidates(g, DIA), G + f", ql AS (SEL
 on_graph("cand_degree", lambda g: baselines.candidates_degree(g, DIA), G + f", ql AS (SELECT * FROM {sql.values([(i, x, len(DIA.neighbours(i))) for i, x in enumerate(DIA.labels)], 't(qid, lab, d)')}) SELECT qid, v.vid FROM ql JOIN v ON vlabel = lab JOIN deg ON deg.vid = v.vid WHERE degree >= d")
 VD = G + sql.index() + sql.both() + sql.verdicts(DIA, 2, 2)
 on_graph("misfit_pairs", lambda g: mt.misfits(g, i := cut(ix.build_index(g)), DIA, mt.host_verdicts(g, i, DIA)), VD + sql.fits(DIA, 2, 2) + " SELECT qid, gid, vid FROM mf")
+ZONES = VD + sql.fits(DIA, 2, 2) + f""", hv AS (SELECT DISTINCT vid FROM vd WHERE ok), ha AS (SELECT x.a, x.b FROM x JOIN hv h ON h.vid = x.a JOIN hv k ON k.vid = x.b),
+z(qid, gid, vid, d) AS (SELECT qid, vid, vid, 0 FROM vd WHERE ok UNION SELECT z.qid, z.gid, ha.b, d + 1 FROM z JOIN ha ON ha.a = z.vid LEFT JOIN mf ON mf.qid = z.qid AND mf.gid = z.gid AND mf.vid = ha.b WHERE mf.vid IS NULL AND d < {DIA.n - 1})
+SELECT qid, gid, count(DISTINCT vid) n FROM z GROUP BY 1, 2"""
+on_graph("component_zones", lambda g: mt.zones(g, i := cut(ix.build_index(g)), DIA, mt.host_verdicts(g, i, DIA)).groupBy("qid", "gid").agg(F.count("*").alias("n")), ZONES)
 on_graph("pruning_trace", lambda g: measures.pruning_trace(g, cut(ix.build_index(g)), DIA).select("qid", "n_label", "n_host"), VD + " SELECT qid, count(*) n_label, count(*) FILTER (WHERE ok) n_host FROM vd GROUP BY 1")
 on_graph("inequality_violations", lambda g: measures.check_inequality(cut(ix.build_index(g)), DIA, mt.match_raw(g, DIA), 2, 2, DEFAULT_SHAPES), "SELECT * FROM (VALUES ('distance', 0::BIGINT), ('triangle', 0), ('cycle4', 0), ('star3', 0)) t(measure, violations)")
 
