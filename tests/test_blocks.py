@@ -35,3 +35,25 @@ def test_index_writes_no_regions(ragged, monkeypatch):
         monkeypatch.setattr(shapes, name, None)
         monkeypatch.setattr(ix, name, None)
     assert ix.build_index(ragged, 2, 2).count() > 100
+
+
+def test_all_pairs_by_component(spark, monkeypatch):
+    """Two rings and an edge: a task holds the arcs of one component only."""
+    from sgmatch.operators import graph
+
+    edges = [(i, (i + 1) % 9) for i in range(9)] + [(100 + i, 100 + (i + 1) % 6) for i in range(6)] + [(50, 51)]
+    g = LabeledGraph.build(spark.createDataFrame([(x, "A") for x in {v for e in edges for v in e}], "vid long, vlabel string"), spark.createDataFrame(edges, "src long, dst long"))
+    monkeypatch.setattr(graph, "BLOCK_PAIRS", 20)
+    monkeypatch.setattr(graph, "TURNS", 2)
+    ring = lambda n, base: {(base + i, base + j, min((i - j) % n, (j - i) % n)) for i in range(n) for j in range(n) if i != j}
+    assert {tuple(r) for r in graph.all_pairs_distances(g).collect()} == ring(9, 0) | ring(6, 100) | {(50, 51, 1), (51, 50, 1)}
+    assert {tuple(r) for r in graph.components(g).collect()} == {(v, 50 if 50 <= v < 60 else 0 if v < 50 else 100) for e in edges for v in e}
+
+
+def test_path_sizes_have_no_budget(spark, monkeypatch):
+    """The counts by length need no stored index; 60 copies of the tables were refused."""
+    from sgmatch.operators import baselines
+
+    monkeypatch.setattr(baselines, "path_estimate", lambda g, n: 1e12)
+    g = LabeledGraph.build(spark.createDataFrame([(i, "A") for i in range(4)], "vid long, vlabel string"), spark.createDataFrame([(0, 1), (1, 2), (2, 3)], "src long, dst long"))
+    assert {tuple(r) for r in baselines.build_path_index(g, 3, None).groupBy("len").count().collect()} == {(0, 4), (1, 6), (2, 4), (3, 2)}
