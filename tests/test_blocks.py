@@ -27,6 +27,17 @@ def test_blocks_lose_nothing(ragged, monkeypatch, k, reach):
     assert rows("pair") == rows("local")
 
 
+@pytest.mark.parametrize("strategy", ["occurrence", "incremental"])
+@pytest.mark.parametrize(("k", "reach"), [(2, 3), (3, 1)])
+def test_strategies_by_blocks_lose_nothing(ragged, monkeypatch, strategy, k, reach):
+    """Occurrences and their covers were joined over the whole graph; now a task grows those of its block."""
+    for name, n in (("BLOCK_VERTICES", 11), ("MEMBERS", 50), ("GROWTH", 60)):
+        monkeypatch.setattr(local, name, n)
+    rows = lambda s, **kw: sorted(map(tuple, ix.build_index(ragged, k, reach, tuple(CATALOGUE), strategy=s, **kw).collect()))
+    assert rows(strategy) == rows("local")
+    assert rows(strategy, labels=["A"]) == rows("local", labels=["A"])
+
+
 def test_index_writes_no_regions(ragged, monkeypatch):
     """Regions outnumber pairs by far; on 60 copies of the tables they filled the disk."""
     from sgmatch.operators import shapes
