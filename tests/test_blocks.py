@@ -3,6 +3,7 @@
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
 from sgmatch.operators import index as ix, local
 from sgmatch.operators.graph import LabeledGraph
@@ -68,3 +69,30 @@ def test_path_sizes_have_no_budget(spark, monkeypatch):
     monkeypatch.setattr(baselines, "path_estimate", lambda g, n: 1e12)
     g = LabeledGraph.build(spark.createDataFrame([(i, "A") for i in range(4)], "vid long, vlabel string"), spark.createDataFrame([(0, 1), (1, 2), (2, 3)], "src long, dst long"))
     assert {tuple(r) for r in baselines.build_path_index(g, 3, None).groupBy("len").count().collect()} == {(0, 4), (1, 6), (2, 4), (3, 2)}
+
+
+def _copies(spark, path, n):
+    """``n`` copies of the parts and lines of a small table with shifted keys."""
+    for name, keys in (("part", ["p_partkey"]), ("lineitem", ["l_orderkey", "l_partkey"])):
+        t = spark.read.parquet(f"/root/testdata/sf0.001/{name}.parquet")
+        more = t.crossJoin(spark.range(n))
+        more.select(*((t[c] + F.col("id") * 1_000_000).alias(c) if c in keys else t[c] for c in t.columns)).write.parquet(f"{path}/{name}.parquet")
+    return str(path)
+
+
+def test_made_up_graphs_read_the_tables(spark, tmp_path):
+    """They came from constants and numbers of the driver's: the same whatever the tables held."""
+    from sgmatch.operators import workloads
+    from sgmatch.registry import QUERIES
+
+    one, two = "/root/testdata/sf0.001", _copies(spark, tmp_path, 2)
+    parts = {r[0] for r in spark.read.parquet(f"{two}/part.parquet").select("p_partkey").collect()}
+    edges = [tuple(r) for r in QUERIES["graph_synthetic"](spark, two).collect()]
+    ordered = sorted(parts)
+    assert {x for e in edges for x in e} == parts and set(zip(ordered, ordered[1:])) <= set(edges)
+    assert 5.5 < 2 * len(edges) / len(parts) < 6.5
+    maps = lambda d: {r["shape"]: r["n_mappings"] for r in QUERIES["shape_catalogue"](spark, d).collect()}
+    small = maps(one)
+    assert max(small.values()) > 0 and maps(two) == {s: 2 * n for s, n in small.items()}
+    sizes = [workloads.src.part_coorder(spark, d, 25, None, "brand_size10", every=4).vertices.count() for d in (one, two)]
+    assert sizes[0] > 0 and sizes[1] == 2 * sizes[0]

@@ -92,11 +92,11 @@ def test_sweeps_run_the_published_points(spark, monkeypatch, parameter):
     monkeypatch.setattr(workloads, "measure", lambda p, point, g, q, methods: seen.append(point) or [])
     monkeypatch.setattr(workloads, "sample_query", lambda g, size, degree=None: asked.append(size))
     monkeypatch.setattr(workloads.src, "synth_graph", lambda spark, n, degree, labels, **kw: graphs.append((n, degree, labels)))
-    for name in ("part_coorder", "user_cooccur"):
+    for name in ("part_coorder", "user_cooccur"):  # of the defaults too, as their graph is made from the tables
         monkeypatch.setattr(workloads.src, name, lambda *a, **kw: None)
     assert QUERIES[f"bench_{parameter}"](spark, "/root/testdata/sf0.001").count() == 0
     assert tuple(seen) == workloads.FULL[parameter]
-    if parameter not in ("protein", "social", "labels"):
+    if parameter not in ("protein", "social", "labels", "defaults"):
         want = {"vertices": [(n, 8, 250) for n in seen], "degree": [(5000, d, 250) for d in seen]}.get(parameter, [(5000, 8, 250)] * len(seen))
         assert graphs == want
     assert set(asked) <= (set(seen) if parameter in ("query_size", "protein", "social") else {20})
