@@ -49,6 +49,21 @@ def test_index_writes_no_regions(ragged, monkeypatch):
     assert ix.build_index(ragged, 2, 2).count() > 100
 
 
+def test_adaptive_index_stops_at_the_query(ragged, monkeypatch):
+    """Pairs farther than any two query vertices change no verdict; on 60 copies of the tables they took most of the time."""
+    from sgmatch.operators import match as mt
+    from sgmatch.plans.query import QueryGraph
+
+    q, asked, build = QueryGraph.of(list("ABA"), [(0, 1), (1, 2)]), [], ix.build_index
+    far = [host for reach in range(1, 5) for host in mt.host_verdicts(ragged, ix.build_index(ragged, 2, reach), q, mt.Config(reach=reach)).where("ok").groupBy("qid").count().withColumn("reach", F.lit(reach)).collect()]
+    note = lambda g, k, reach, *a, **kw: asked.append(reach) or build(g, k, reach, *a, **kw)
+    monkeypatch.setattr(mt, "build_index", note)
+    monkeypatch.setattr(ix, "build_index", note)
+    _, trace, index, grown = mt.adaptive_candidates(ragged, q, 2, 0)
+    assert asked == [1, 2] and grown == 2 and index.agg(F.max("dist")).first()[0] == 2
+    assert sorted(trace) == sorted((r["qid"], r["reach"], r["count"]) for r in far)
+
+
 def test_all_pairs_by_component(spark, monkeypatch):
     """Two rings and an edge: a task holds the arcs of one component only."""
     from sgmatch.operators import graph
