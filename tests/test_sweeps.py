@@ -64,3 +64,15 @@ def test_distances_alone_by_blocks(spark):
     around = local.blocks_around(g, 2, 2, ["L0", "L1"])
     bare, full = (ix.build_index(g, labels=["L0", "L1"], shapes=s, around=around) for s in ((), ("triangle",)))
     assert sorted(map(tuple, bare.collect())) == sorted(map(tuple, full.drop("oc_triangle").collect()))
+
+
+def test_label_schemes_share_their_edges(spark, monkeypatch):
+    """Each of the seven points read and joined the lines again."""
+    made, seen, real = [], [], src.coorder_edges
+    monkeypatch.setattr(src, "coorder_edges", lambda *a, **kw: made.append(1) or real(*a, **kw))
+    facts = lambda g: (sorted(map(tuple, g.vertices.collect())), sorted((r["src"], r["dst"]) for r in g.edges.collect()))
+    monkeypatch.setattr(workloads, "measure", lambda p, point, g, q, methods: seen.append((point, facts(g))) or [])
+    d = "/root/testdata/sf0.001"
+    assert workloads.sweep(spark, d, "labels", ("type", "brand_size10")).count() == 0
+    assert len(made) == 1
+    assert seen == [(s, facts(src.part_coorder(spark, d, label=s))) for s in ("type", "brand_size10")]
