@@ -77,6 +77,29 @@ def test_all_pairs_by_component(spark, monkeypatch):
     assert {tuple(r) for r in graph.components(g).collect()} == {(v, 50 if 50 <= v < 60 else 0 if v < 50 else 100) for e in edges for v in e}
 
 
+def test_all_pairs_makes_each_pair_once(spark, monkeypatch):
+    """Both directions of each pair went from Python to the JVM, where half of the rows were dropped: on six copies of the
+    tables that took too long. A ring of more sources than two words mark, with long ways, and a path."""
+    from sgmatch import registry
+    from sgmatch.operators import graph
+
+    n, base = 150, 10**12
+    edges = [(base + i, base + (i + 1) % n) for i in range(n)] + [(1, 2), (2, 3)]
+    g = LabeledGraph.build(spark.createDataFrame([(x, "A") for x in {v for e in edges for v in e}], "vid long, vlabel string"), spark.createDataFrame(edges, "src long, dst long"))
+    want = {(base + i, base + j, min(j - i, n - j + i)) for i in range(n) for j in range(i + 1, n)} | {(1, 2, 1), (2, 3, 1), (1, 3, 2)}
+    for pairs, rows in ((n * 130, 1 << 16), (n * 7, 1000)):
+        monkeypatch.setattr(graph, "BLOCK_PAIRS", pairs)
+        monkeypatch.setattr(graph, "BATCH_ROWS", rows)
+        got = [tuple(r) for r in graph.all_pairs_distances(g, once=True).collect()]
+        assert len(got) == len(set(got)) and set(got) == want
+        both = [tuple(r) for r in graph.all_pairs_distances(g).collect()]
+        assert len(both) == 2 * len(got) and set(both) == want | {(b, a, d) for a, b, d in want}
+    asked = []
+    monkeypatch.setattr(registry, "all_pairs_distances", lambda g, once=False: asked.append(once) or graph.all_pairs_distances(g, once))
+    registry.QUERIES["all_pairs"](spark, "/root/testdata/sf0.001")
+    assert asked == [True]
+
+
 def test_path_sizes_have_no_budget(spark, monkeypatch):
     """The counts by length need no stored index; 60 copies of the tables were refused."""
     from sgmatch.operators import baselines
