@@ -1,7 +1,9 @@
 """Counts by blocks of vertices, against regions counted one by one; queries on several copies of a small table."""
 
 import random
+from collections import Counter
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -100,6 +102,60 @@ def test_all_pairs_makes_each_pair_once(spark, monkeypatch):
     assert asked == [True]
 
 
+@pytest.mark.parametrize("dense", [0, 10**9])
+def test_large_regions_list_no_wedges(ragged, monkeypatch, dense):
+    """All wedges of some regions at once took 12 GB where everybody has met everybody. Both ways of counting without them:
+    by products of tiles and by few rows at once, in chunks and with regions that are forgotten."""
+    for name, n in (("BLOCK_VERTICES", 23), ("MEMBERS", 50), ("GROWTH", 20), ("DENSE", dense), ("KEPT_REGIONS", 2)):
+        monkeypatch.setattr(local, name, n, raising=False)
+    alone, whole = [], local._large_region if hasattr(local, "_large_region") else None
+    ids = sorted(r[0] for r in ragged.vertices.collect())
+    place = {v: i for i, v in enumerate(ids)}
+    near = {i: set() for i in range(len(ids))}
+    for r in ragged.edges.collect():
+        near[place[r["src"]]].add(place[r["dst"]])
+        near[place[r["dst"]]].add(place[r["src"]])
+    first = np.r_[0, np.cumsum([len(near[i]) for i in range(len(ids))])]
+    ends = np.array([x for i in range(len(ids)) for x in sorted(near[i])])
+    monkeypatch.setattr(local, "_large_region", lambda *a: alone.append(1) or whole(*a))
+    for region in ("intersection", "union"):
+        far, dist = local._balls(np.arange(len(ids)), first, ends, len(ids), 2, 20)
+        a, b = far[dist > 0] // len(ids), far[dist > 0] % len(ids)
+        a, b = a[a < b], b[a < b]
+        got = local._by_region(a, b, far, len(ids), first, ends, tuple(CATALOGUE), region, 50, 20)
+        want = local._by_region(a, b, far, len(ids), first, ends, tuple(CATALOGUE), region, 50, 1 << 40)
+        assert all((np.concatenate(got[s]) == np.concatenate(want[s])).all() for s in CATALOGUE)
+    assert alone
+    rows = lambda s, r: sorted(map(tuple, ix.build_index(ragged, 2, 2, tuple(CATALOGUE), strategy=s, region=r).collect()))
+    assert rows("pair", "intersection") == rows("local", "intersection")
+
+
+def test_units_by_blocks(spark, ragged, monkeypatch):
+    """Wedges were joined over the whole graph. Ids far apart and below zero, a hub, a vertex without edges, a double label."""
+    from sgmatch.operators import baselines
+
+    moved = ragged.vertices.select((F.col("vid") - 50).alias("vid"), "vlabel")
+    g = LabeledGraph.build(moved, ragged.edges.select((F.col("src") - 50).alias("src"), (F.col("dst") - 50).alias("dst")))
+    label = {r["vid"]: r["vlabel"] for r in g.vertices.collect()}
+    edges = [(r["src"], r["dst"]) for r in g.edges.collect()]
+    near = {v: {y for e in edges for x, y in (e, e[::-1]) if x == v} for v in label}
+    want = {(v, label[v], len(near[v]), sum(a in near[v] and b in near[v] for a, b in edges), tuple(sorted(Counter(label[w] for w in near[v]).items()))) for v in label}
+    for blocks, dense in ((11, 0), (50, 10**9)):
+        monkeypatch.setattr(local, "BLOCK_VERTICES", blocks)
+        monkeypatch.setattr(local, "DENSE", dense, raising=False)
+        monkeypatch.setattr(local, "GROWTH", 20)
+        assert {(r["vid"], r["vlabel"], r["degree"], r["nbr_edges"], tuple(sorted(r["nbr_labels"].items()))) for r in baselines.build_units(g).collect()} == want
+
+
+def test_packed_neighbours_come_back():
+    import pyarrow as pa
+
+    lists = [[5], [-7, 0, 254, 255, 10**15], list(range(-300, 700, 3)), [0, 255, 510, 764]]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(4)), pa.array(lists, pa.list_(pa.int64()))], ["vid", "nbrs"])
+    (out,) = local._packed([batch.slice(1)])
+    assert list(local._unpacked(out["degree"].to_numpy(), out["near"].to_pylist())) == sum(lists[1:], [])
+
+
 def test_path_sizes_have_no_budget(spark, monkeypatch):
     """The counts by length need no stored index; 60 copies of the tables were refused."""
     from sgmatch.operators import baselines
